@@ -19,12 +19,13 @@ def _large_star(edges: DataFrame) -> DataFrame:
     """Every neighbour larger than a vertex is tied to the least of the vertex and its neighbours."""
     near = _both_ways(edges)
     least = near.groupBy("n").agg(F.min("m").alias("least")).select("n", F.least("n", "least").alias("least"))
+    least = materialise(least, "least")  # a join of plain exchanges: a vertex with very many edges can be split
     return near.where("m > n").join(least, "n").select(F.col("m").alias("a"), F.col("least").alias("b"))
 
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """A vertex and its smaller neighbours are tied to the least of those neighbours."""
-    least = edges.groupBy("a").agg(F.min("b").alias("least"))
+    least = materialise(edges.groupBy("a").agg(F.min("b").alias("least")), "least")
     moved = edges.join(least, "a").select(F.col("b").alias("a"), F.col("least").alias("b"))
     return moved.unionByName(least.select("a", F.col("least").alias("b")))
 
