@@ -7,12 +7,13 @@
 2.  Texts with equal sets are collapsed first, whatever their number.
 3.  In each bucket every member is compared with the least one: signatures first, then
     the full sets of the whole texts.  That is one candidate per row, never all pairs.
-4.  Components of the confirmed links.  A bucket that still spans several components is
-    searched in blocks of members: signatures are compared inside the block, and only
-    likely pairs of different components leave it for confirmation on the full sets.
+4.  Components of the confirmed links.  In a bucket that still spans several components
+    the members outside the component of the least one meet all members, in blocks of
+    bounded size: signatures first, then full sets, each pair once, and only confirmed
+    links that join components leave the block.
 
-All steps are linear in rows but for step 4, which is bounded by blocks.  Nothing is
-capped or sampled.
+Rows grow linearly but for step 4, where they grow with outsiders times members over the
+block size.  Nothing is capped or sampled.
 """
 
 from __future__ import annotations
@@ -27,6 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from cohesion.llm import wordhash
+from cohesion.llm.columns import arrow_map
 from cohesion.operators.components import connected_components
 from cohesion.session import materialise, release
 
@@ -35,8 +37,8 @@ THRESHOLD_PERCENT = 75
 ROWS_PER_BAND = 4
 BANDS = 32
 N_HASH = ROWS_PER_BAND * BANDS
-#: Agreeing minima out of N_HASH below which a pair at 75 % similarity is not to be expected (six deviations).
-LEAST_AGREEING = 66
+#: Agreeing minima out of N_HASH below which a pair at 75 % similarity is not to be expected (4.6 deviations, 2e-6).
+LEAST_AGREEING = 74
 BLOCK = 512
 
 _SEEDS = np.random.default_rng(20240229).integers(0, 1 << 32, size=(2, N_HASH), dtype=np.uint64).astype(np.uint32)
@@ -115,7 +117,7 @@ def signatures(docs: DataFrame) -> DataFrame:
             if batch.num_rows:
                 yield from _signature_batch(batch.column(0), batch.column(1))
 
-    return docs.mapInArrow(run, SIGNATURE)
+    return arrow_map(docs, run, SIGNATURE)
 
 
 def _similar(a: np.ndarray, b: np.ndarray) -> bool:
@@ -143,7 +145,7 @@ def _confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
 
     one = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
     two = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
-    return pairs.join(two, "b").join(one, "a").select("a", "b", "text_a", "text_b").mapInArrow(run, schema)
+    return arrow_map(pairs.join(two, "b").join(one, "a").select("a", "b", "text_a", "text_b"), run, schema)
 
 
 def _agreeing(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
@@ -160,36 +162,76 @@ def _agreeing(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
 
     one = sketches.select(F.col("doc_id").alias("a"), F.col("sketch").alias("sketch_a"))
     two = sketches.select(F.col("doc_id").alias("b"), F.col("sketch").alias("sketch_b"))
-    return pairs.join(two, "b").join(one, "a").select("a", "b", "sketch_a", "sketch_b").mapInArrow(run, schema)
-
-
-def _block_pairs(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Likely pairs of different components between (or within) the two blocks of a group."""
-    out_a, out_b = [], []
-    first, second = int(pdf["lo"].iloc[0]), int(pdf["hi"].iloc[0])
-    left = pdf[pdf["block"] == first]
-    right = left if first == second else pdf[pdf["block"] == second]
-    if len(left) and len(right):
-        x = np.frombuffer(b"".join(left["sketch"]), dtype=np.uint16).reshape(-1, N_HASH)
-        y = np.frombuffer(b"".join(right["sketch"]), dtype=np.uint16).reshape(-1, N_HASH)
-        ids, comps = left["id"].to_numpy(), left["comp"].to_numpy()
-        other, other_comps = right["id"].to_numpy(), right["comp"].to_numpy()
-        for i in range(len(x)):
-            rest = np.flatnonzero(other_comps != comps[i])
-            if len(rest):
-                near = rest[(y[rest] == x[i]).sum(axis=1) >= LEAST_AGREEING]
-                out_a += np.minimum(other[near], ids[i]).tolist()
-                out_b += np.maximum(other[near], ids[i]).tolist()
-    return pd.DataFrame({"a": np.array(out_b, dtype=np.int64), "b": np.array(out_a, dtype=np.int64)}).drop_duplicates()
-
-
-def _cross_pairs(open_members: DataFrame) -> DataFrame:
-    """Likely pairs in the rows (key, id, comp, size, sketch) of buckets with several components."""
-    blocks = F.ceil(F.col("size") / BLOCK).cast("int")
-    placed = open_members.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("id"), F.col("blocks")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    spread = placed.select("key", "id", "comp", "sketch", "block", other).select("key", "id", "comp", "sketch", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
-    return spread.groupBy("key", "lo", "hi").applyInPandas(_block_pairs, "a long, b long").distinct()
+    return arrow_map(pairs.join(two, "b").join(one, "a").select("a", "b", "sketch_a", "sketch_b"), run, schema)
+
+
+def _agreement(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    return (y == x).sum(axis=1)
+
+
+def _first_band(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """First band in which a sketch agrees with each of others that agree in some band."""
+    return (y.reshape(-1, BANDS, ROWS_PER_BAND) == x.reshape(BANDS, ROWS_PER_BAND)).all(axis=2).argmax(axis=1)
+
+
+def _block_links(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Confirmed links that join different components between (or within) the two blocks of a group.
+
+    A pair is looked at only in the bucket of the first band it shares, so once in all.
+    Components that a link has joined count as one from then on.
+    """
+    band, head = int(pdf["band"].iloc[0]), int(pdf["head"].iloc[0])
+    one_block = int(pdf["lo"].iloc[0]) == int(pdf["hi"].iloc[0])
+    pdf = pdf.sort_values(["block", "id"]).reset_index(drop=True)
+    sketch = np.frombuffer(b"".join(pdf["sketch"]), dtype=np.uint16).reshape(-1, N_HASH)
+    ids, block = pdf["id"].to_numpy(), pdf["block"].to_numpy()
+    comp = pdf["comp"].to_numpy().copy()
+    sets: list[np.ndarray] | None = None
+    out = []
+    for i in range(len(ids)):
+        later = np.arange(i + 1, len(ids))
+        later = later[(comp[later] != comp[i]) & (one_block | (block[later] != block[i]))]
+        if ids[i] == head:
+            continue
+        later = later[ids[later] != head]
+        if not len(later):
+            continue
+        agree = _agreement(sketch[i], sketch[later])
+        order = np.argsort(-agree, kind="stable")
+        later = later[order[agree[order] >= LEAST_AGREEING]]
+        if not len(later):
+            continue
+        for j in later[_first_band(sketch[i], sketch[later]) == band].tolist():
+            if comp[i] == comp[j]:
+                continue
+            if sets is None:
+                sets = [s for _, part in shingle_sets(pa.array(pdf["text"], type=pa.string())) for s in part]
+            if _similar(sets[i], sets[j]):
+                out.append((max(ids[i], ids[j]), min(ids[i], ids[j])))
+                comp[comp == comp[j]] = comp[i]
+    return pd.DataFrame({"a": np.array([a for a, _ in out], dtype=np.int64), "b": np.array([b for _, b in out], dtype=np.int64)})
+
+
+def _cross_links(members: DataFrame, texts: DataFrame) -> DataFrame:
+    """Links between components that share a bucket, from rows (key, band, id, head, comp).
+
+    Members outside the component of the bucket's least one (outsiders) meet all members,
+    in blocks; members of that component do not meet each other.
+    """
+    inner = F.col("comp") == F.col("head_comp")
+    heads = members.where("id = head").select("key", F.col("comp").alias("head_comp")).dropDuplicates(["key"])
+    heads = materialise(heads, "head-components")
+    placed = members.join(heads, "key")
+    sizes = placed.groupBy("key").agg(F.count_if(~inner).alias("n_out"), F.count_if(inner).alias("n_in")).where("n_out > 0")
+    sizes = sizes.select("key", F.ceil(F.col("n_out") / BLOCK).cast("int").alias("out_blocks"), F.ceil(F.col("n_in") / BLOCK).cast("int").alias("in_blocks"))
+    placed = placed.join(materialise(sizes, "bucket-sizes"), "key")
+    own = F.when(inner, F.col("out_blocks") + F.pmod(F.xxhash64("id"), F.col("in_blocks"))).otherwise(F.pmod(F.xxhash64("id"), F.col("out_blocks"))).cast("int")
+    others = F.sequence(F.lit(0), F.when(inner, F.col("out_blocks")).otherwise(F.col("out_blocks") + F.col("in_blocks")) - 1)
+    spread = placed.withColumn("block", own).withColumn("other", F.explode(others))
+    spread = spread.select("key", "band", "id", "head", "comp", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
+    spread = materialise(spread, "spread")
+    full = spread.join(texts.hint("merge"), F.col("id") == F.col("doc_id")).drop("doc_id")
+    return full.groupBy("key", "lo", "hi").applyInPandas(_block_links, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -223,27 +265,25 @@ def near_links(rows: DataFrame, sig: DataFrame) -> DataFrame:
     tagged = some.select("doc_id", *same_set).join(groups, same_set, "left")
     copies = materialise(tagged.where("rep IS NOT NULL AND rep != doc_id").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"), *same_set).distinct(), "copies")
     reps = some.join(copies.select(F.col("a").alias("doc_id"), *same_set), ["doc_id", *same_set], "left_anti").dropDuplicates(["doc_id", *same_set])
-    buckets = reps.select(F.col("doc_id").alias("id"), F.explode("bands").alias("key"))
+    buckets = reps.select(F.col("doc_id").alias("id"), F.posexplode("bands").alias("band", "key"))
     heads = buckets.groupBy("key").agg(F.min("id").alias("head"), F.count("*").alias("size")).where("size > 1")
     heads = materialise(heads, "heads")
     members = materialise(buckets.join(heads, "key"), "members")
     release(spark)
 
-    touched = members.select(F.col("id").alias("doc_id")).distinct()
+    touched = materialise(members.select(F.col("id").alias("doc_id")).distinct(), "touched")
     sketches = materialise(reps.select("doc_id", "sketch").join(touched, "doc_id", "left_semi"), "sketches")
-    texts = materialise(rows.join(sketches.select("doc_id"), "doc_id", "left_semi"), "texts")
+    texts = materialise(rows.hint("merge").join(touched.hint("merge"), "doc_id", "left_semi"), "texts")
     release(spark)
     pairs = members.where("id != head").select(F.col("id").alias("a"), F.col("head").alias("b")).distinct()
     likely = materialise(_agreeing(materialise(pairs, "pairs"), sketches), "likely")
     confirmed = materialise(_confirm(likely, texts), "confirmed")
+    release(spark)
 
     component = materialise(connected_components(confirmed), "first-components")
-    placed = members.where("size > 2").join(component, F.col("id") == F.col("vertex"), "left").select("key", "id", "size", F.coalesce("component", "id").alias("comp"))
-    placed = materialise(placed, "placed")
-    mixed = placed.groupBy("key").agg(F.min("comp").alias("lo"), F.max("comp").alias("hi")).where("lo != hi").select("key")
-    open_members = placed.join(materialise(mixed, "mixed"), "key", "left_semi").join(sketches, F.col("id") == F.col("doc_id")).drop("doc_id")
-    further = materialise(_cross_pairs(open_members).join(likely, ["a", "b"], "left_anti"), "further")
-    confirmed = confirmed.unionByName(materialise(_confirm(further, texts), "confirmed-further"))
+    placed = members.where("size > 2").join(component, F.col("id") == F.col("vertex"), "left").select("key", "band", "id", "head", F.coalesce("component", "id").alias("comp"))
+    full_texts = texts.join(sketches, "doc_id")
+    confirmed = confirmed.unionByName(materialise(_cross_links(materialise(placed, "placed"), full_texts), "cross-links"))
     release(spark)
     return copies.select("a", "b").unionByName(confirmed)
 
