@@ -9,6 +9,18 @@ from pyspark.sql import DataFrame
 from pyspark.sql.types import StructField, StructType
 
 
+#: Rows of an Arrow batch at most, so that a Python worker holds a few MB of text at a time.
+BATCH_ROWS = 1000
+
+
+def arrow_map(df: DataFrame, step: Callable, schema: StructType | str) -> DataFrame:
+    """``mapInArrow`` with batches of at most BATCH_ROWS rows, a session setting that may change at run time."""
+    conf, name = df.sparkSession.conf, "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(conf.get(name)) <= BATCH_ROWS:
+        conf.set(name, str(BATCH_ROWS))
+    return df.mapInArrow(step, schema)
+
+
 def kept_names(df: DataFrame, added: list[str]) -> list[str]:
     """Columns that stay beside the added ones; one of the same name (any case) is replaced."""
     taken = {name.lower() for name in added}
@@ -34,4 +46,4 @@ def add_columns(df: DataFrame, added: StructType, make: Callable[[], Callable[[p
             arrays = [batch.column(i) for i in picked] + step(batch)
             yield pa.RecordBatch.from_arrays(arrays, names=names + added.names)
 
-    return df.mapInArrow(run, schema)
+    return arrow_map(df, run, schema)

@@ -23,7 +23,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from cohesion.llm import wordhash
-from cohesion.llm.columns import add_columns
+from cohesion.llm.columns import add_columns, arrow_map
 
 WINDOW = 13
 BLOCK_BYTES = 16 << 20
@@ -172,7 +172,7 @@ def _word_counts(docs: DataFrame, text_col: str, vocabulary: np.ndarray) -> dict
         some = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(some.astype(np.int32)), pa.array(total[some])], names=["word", "n"])
 
-    counted = docs.select(F.col(f"`{text_col}`").alias("text")).mapInArrow(run, "word int, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    counted = arrow_map(docs.select(F.col(f"`{text_col}`").alias("text")), run, "word int, n long").groupBy("word").agg(F.sum("n").alias("n"))
     return {int(vocabulary[r["word"]]): r["n"] for r in counted.collect()}
 
 

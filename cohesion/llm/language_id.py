@@ -23,7 +23,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from cohesion.llm.columns import add_columns
+from cohesion.llm.columns import add_columns, arrow_map
 
 DIMENSIONS = 512
 SYMBOLS = 64
@@ -129,7 +129,7 @@ def fit_prototypes(train: DataFrame, lang_col: str = "lang", text_col: str = "te
         for lang, total in sums.items():
             yield pa.RecordBatch.from_arrays([pa.array([lang] * DIMENSIONS), pa.array(at), pa.array(np.round(total * 1e6).astype(np.int64))], names=["lang", "at", "x"])
 
-    sums = chosen.mapInArrow(bundle, "lang string, at int, x long").groupBy("lang", "at").agg(F.sum("x").alias("x")).collect()
+    sums = arrow_map(chosen, bundle, "lang string, at int, x long").groupBy("lang", "at").agg(F.sum("x").alias("x")).collect()
     names = sorted({r["lang"] for r in sums})
     out = np.zeros((len(names), DIMENSIONS), dtype=np.float32)
     place = {name: i for i, name in enumerate(names)}

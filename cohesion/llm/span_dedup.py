@@ -27,6 +27,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cohesion.llm import wordhash
+from cohesion.llm.columns import arrow_map
 from cohesion.session import materialise, release
 
 WINDOW = 35
@@ -75,7 +76,7 @@ def _anchor_rows(docs: DataFrame) -> DataFrame:
                     [pa.array(grams[at].view(np.int64)), *(pa.array(k[words.first_row + doc]) for k in keys), pa.array((at - words.bounds[doc]).astype(np.int32))], names=["anchor", *KEY, "at"]
                 )
 
-    return docs.select(*KEY, "text").mapInArrow(run, "anchor long, key_a long, key_b long, at int")
+    return arrow_map(docs.select(*KEY, "text"), run, "anchor long, key_a long, key_b long, at int")
 
 
 def _window_rows(texts: DataFrame) -> DataFrame:
@@ -105,7 +106,7 @@ def _window_rows(texts: DataFrame) -> DataFrame:
                     names=["print_a", "print_b", *KEY, "at"],
                 )
 
-    return texts.select(*KEY, "text", "places").mapInArrow(run, "print_a long, print_b int, key_a long, key_b long, at int")
+    return arrow_map(texts.select(*KEY, "text", "places"), run, "print_a long, print_b int, key_a long, key_b long, at int")
 
 
 def parse_factors(starts: np.ndarray, window: int = WINDOW) -> list[tuple[int, int]]:
@@ -162,7 +163,7 @@ def repeated_spans(docs: DataFrame, text_col: str = "text") -> DataFrame:
             spans = [[x for f in parse_factors(np.unique(np.array(row, dtype=np.int64))) for x in f] for row in batch.column(3).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(spans, type=pa.list_(pa.int32()))], names=["key_a", "key_b", "text", "spans"])
 
-    return texts.join(starts, KEY).select(*KEY, "text", "starts").mapInArrow(run, "key_a long, key_b long, text string, spans array<int>")
+    return arrow_map(texts.join(starts, KEY).select(*KEY, "text", "starts"), run, "key_a long, key_b long, text string, spans array<int>")
 
 
 def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -186,7 +187,7 @@ def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), batch.column(2), pa.array(counts, type=pa.int64()), pa.array(shas)], names=["doc_id", "key_a", "key_b", "n_words", "full_sha256"])
 
     kinds = f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, key_a long, key_b long, n_words long, full_sha256 string"
-    summary = materialise(rows.mapInArrow(summarise, kinds), "summary")
+    summary = materialise(arrow_map(rows, summarise, kinds), "summary")
     copied = materialise(summary.groupBy("key_a", "key_b").agg(F.count("*").alias("copies")).where("copies > 1"), "copied")
 
     def cut(batches):
@@ -198,7 +199,7 @@ def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
                 shas.append(hashlib.sha256(b" ".join(kept)).hexdigest())
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(removed, type=pa.int64()), pa.array(shas)], names=["key_a", "key_b", "removed", "sha"])
 
-    cuts = materialise(repeated_spans(docs, text_col).mapInArrow(cut, "key_a long, key_b long, removed long, sha string"), "cuts")
+    cuts = materialise(arrow_map(repeated_spans(docs, text_col), cut, "key_a long, key_b long, removed long, sha string"), "cuts")
     out = summary.join(copied, ["key_a", "key_b"], "left").join(cuts, ["key_a", "key_b"], "left")
     whole = F.col("copies").isNotNull() & (F.col("n_words") >= WINDOW)
     return out.select(

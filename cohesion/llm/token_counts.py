@@ -15,6 +15,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from cohesion.llm.columns import arrow_map
 from cohesion.llm.word_cache import PartCounter
 from cohesion.session import fresh_path, materialise
 
@@ -47,7 +48,7 @@ def _counted(misses: DataFrame, tokenizer_path: str) -> DataFrame:
             counts = [counter.count(column[i].as_py()) for i in range(batch.num_rows)]
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(counts, type=pa.int64())], names=["digest", "n_tokens"])
 
-    return misses.mapInArrow(run, "digest binary, n_tokens long")
+    return arrow_map(misses, run, "digest binary, n_tokens long")
 
 
 def count_tokens(docs: DataFrame, tokenizer_path: str, cache_path: str | None = None, id_col: str = "doc_id", text_col: str = "text", limit: int = LIMIT) -> DataFrame:

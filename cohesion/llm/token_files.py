@@ -26,10 +26,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from cohesion.llm.columns import arrow_map
 from cohesion.llm.word_cache import PartEncoder
 
 END_ID = 1
-SHARD_TOKENS = 1 << 20
+SHARD_TOKENS = 1 << 18
 ROUNDS = 4
 PAIRS_A_ROUND = 512
 LEAST_COUNT = 16
@@ -162,7 +163,7 @@ def write_token_files(docs: DataFrame, path: str, tokenizer_path: str, id_col: s
 
     rows = docs.select(F.col(f"`{id_col}`").cast("long").alias("doc_id"), F.col(f"`{text_col}`").alias("text"))
     ordered = rows.repartitionByRange("doc_id").sortWithinPartitions("doc_id", "text")
-    ordered.mapInArrow(run, FILE_SCHEMA).write.parquet(path)
+    arrow_map(ordered, run, FILE_SCHEMA).write.parquet(path)
 
 
 def read_token_files(spark, path: str) -> DataFrame:
@@ -183,7 +184,7 @@ def read_token_files(spark, path: str) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in (batch.slice(i, 1).to_pylist()[0] for i in range(batch.num_rows)):
                 shard = Shard(row)
                 ids = expand(shard.symbols, shard.rules, shard.rounds).astype("<u4").tobytes()
                 ends = np.cumsum(shard.lengths)
@@ -194,5 +195,5 @@ def read_token_files(spark, path: str) -> DataFrame:
                     names=["part", "shard", "doc_id", "inner", "n_tokens", "ids_crc32"],
                 )
 
-    decoded = files.mapInArrow(run, "part int, shard int, doc_id long, inner long, n_tokens long, ids_crc32 long")
+    decoded = arrow_map(files, run, "part int, shard int, doc_id long, inner long, n_tokens long, ids_crc32 long")
     return decoded.join(starts, ["part", "shard"]).select("doc_id", (F.col("first") + F.col("inner")).alias("start"), "n_tokens", "ids_crc32")

@@ -15,7 +15,7 @@ from dataclasses import dataclass
 import numpy as np
 import pyarrow as pa
 
-CHUNK_BYTES = 2 << 20
+CHUNK_BYTES = 1 << 20
 _GROW = 1 << 16
 _SPACES = (0x20, *range(0x09, 0x0E))
 
