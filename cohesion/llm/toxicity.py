@@ -1,15 +1,16 @@
 """Toxicity by a bidirectional gated recurrent network with attention pooling.
 
 Inputs of a step are word inputs and character inputs: how far the word, and the
-character n-grams inside it, lean to the toxic label in the training texts (hashed
-tables learned from them), and the length of the word.  The network reads overlapping
+character n-grams inside it (their mean and their largest), lean to the toxic label in
+the training texts (hashed tables learned from them), and the length of the word.  The network reads overlapping
 windows of ``WINDOW`` words in both directions, an attention layer pools the states, and
 a text's score is that of its worst window.  Whole texts are scored.
 
 Training is plain numpy on at most ``TRAIN_TEXTS`` labelled texts a label, chosen by a
 hash of the identifier; both figures are parameters of the fit.  The inputs of a
 training text come from tables learned without it (two halves cross over), and since
-labels mark texts, not windows, the network is trained on each text's worst windows.
+labels mark texts, not windows, the network is trained on the worst windows of toxic texts
+and on worst and random windows of clean ones.
 """
 
 from __future__ import annotations
@@ -28,9 +29,11 @@ from cohesion.llm.language_id import fold
 
 WINDOW, STRIDE = 32, 16
 HIDDEN = 8
-INPUTS = 6
-NGRAMS = (3, 4, 5, 6)
+NGRAMS = (3, 4, 5)
+INPUTS = 2 + 2 * len(NGRAMS)
 WORD_BITS, GRAM_BITS = 19, 18
+#: Buckets within so many deviations of no lean are taken for chance.
+NOISE = 4.0
 TRAIN_TEXTS = 1500
 TRAIN_CHARS = 12_000_000
 EPOCHS = 40
@@ -82,13 +85,15 @@ def _features(text: _Text, word_table: np.ndarray, gram_table: np.ndarray) -> np
     for j, (gram, home) in enumerate(zip(text.gram, text.home)):
         if len(gram):
             edge = np.flatnonzero(np.diff(home, prepend=-1))
-            out[home[edge], 1 + j] = np.maximum.reduceat(gram_table[gram], edge)
-    out[:, 5] = np.minimum(text.length, 20) * 0.05
+            lean = gram_table[gram]
+            out[home[edge], 1 + 2 * j] = np.add.reduceat(lean, edge) / np.diff(np.append(edge, len(home)))
+            out[home[edge], 2 + 2 * j] = np.maximum.reduceat(lean, edge)
+    out[:, -1] = np.minimum(text.length, 20) * 0.05
     return out
 
 
 def _lean(present: list[np.ndarray], labels: np.ndarray, bits: int) -> np.ndarray:
-    """How strongly each bucket leans to label 1, as a bounded z value of document shares."""
+    """How strongly each bucket leans to a label: the z value of its document shares beyond NOISE, bounded."""
     hit = np.zeros((2, 1 << bits))
     for buckets, label in zip(present, labels):
         hit[label, buckets] += 1
@@ -96,7 +101,7 @@ def _lean(present: list[np.ndarray], labels: np.ndarray, bits: int) -> np.ndarra
     share = hit.sum(axis=0) / n.sum()
     spread = np.sqrt(np.maximum(share * (1 - share), 1e-12) * (1 / n[0] + 1 / n[1]))
     z = (hit[1] / n[1] - hit[0] / n[0]) / spread
-    return np.tanh(np.where(hit.sum(axis=0) > 1, z, 0) / 6).astype(np.float32)
+    return np.tanh(np.sign(z) * np.maximum(np.abs(z) - NOISE, 0) / 6).astype(np.float32)
 
 
 def _tables(docs: list[_Text], labels: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -211,7 +216,7 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
     for label in (0, 1):
         own = np.flatnonzero(labels == label)
         half[own[1::2]] = 1
-    xs, masks, owner = [], [], []
+    xs, masks, owner, whole = [], [], [], []
     for side in (0, 1):
         others = np.flatnonzero(half != side)
         tables = _tables([docs[i] for i in others], labels[others])
@@ -219,9 +224,12 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
             if not len(docs[i].word):
                 continue
             features = _features(docs[i], *tables)
+            whole.append((i, features))
             starts = window_starts(len(features))
             x, mask = _windows(features, starts, np.full(len(starts), len(features)))
-            worst = np.argsort(-np.sort(x[:, :, 0] + x[:, :, 1:5].max(axis=2), axis=0)[-3:].sum(axis=0))[:4]
+            worst = np.argsort(-np.sort(x[:, :, :-1].sum(axis=2), axis=0)[-3:].sum(axis=0), kind="stable")[: 8 if labels[i] == 0 else 2]
+            if labels[i] == 0:  # clean texts are clean throughout: plain windows of theirs count as well
+                worst = np.union1d(worst, rng.choice(len(starts), min(6, len(starts)), replace=False))
             xs.append(x[:, worst])
             masks.append(mask[:, worst])
             owner += [i] * len(worst)
@@ -247,9 +255,35 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
                 second[k] = 0.99 * second[k] + 0.01 * g * g
                 rate = 0.02 * (0.1 if epoch > 0.8 * epochs else 1)
                 weights[k] = (weights[k] - rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.99**step)) + 1e-6)).astype(np.float32)
+    worst = np.array([_worst(features, weights) for _, features in whole])
+    scale, shift = _calibration(worst, labels[[i for i, _ in whole]])
+    weights |= {"v": (weights["v"] * scale).astype(np.float32), "o": (weights["o"] * scale + shift).astype(np.float32)}
     return Model(words, grams, weights)
 
 
+def _worst(features: np.ndarray, weights: dict[str, np.ndarray]) -> float:
+    starts = window_starts(len(features))
+    return max(float(_forward(*_windows(features, part, np.full(len(part), len(features))), weights)[0].max()) for part in np.array_split(starts, -(-len(starts) // 4096)))
+
+
+def _calibration(worst: np.ndarray, labels: np.ndarray, odds: float = 20.0) -> tuple[float, float]:
+    """Scale and shift that turn the worst window's logit into a text's logit (logistic fit).
+
+    Clean texts weigh ``odds`` times as much as toxic ones together.
+    """
+    n = np.maximum(1, np.bincount(labels, minlength=2))
+    weight = np.where(labels == 1, 1.0 / n[1], odds / n[0])
+    x = np.stack([worst / 5, np.ones_like(worst)], axis=1)
+    theta = np.array([1.0, -1.0])
+    for _ in range(60):
+        p = _sigmoid(x @ theta)
+        gradient = x.T @ (weight * (p - labels)) + 0.01 * np.array([theta[0], 0.0])
+        hessian = (x * (weight * p * (1 - p))[:, None]).T @ x + np.diag([0.01, 1e-6])
+        step = np.linalg.solve(hessian, gradient)
+        theta = theta - step / max(1.0, np.abs(step).max())
+    return max(theta[0], 0.05) / 5, theta[1]
+
+
 def score_column(column: pa.Array, model: Model) -> np.ndarray:
     """Worst-window score of every text of a column; a text without words scores 0."""
     out = np.zeros(len(column))
