@@ -25,35 +25,33 @@ def _large_star(edges: DataFrame) -> DataFrame:
 
 def _small_star(edges: DataFrame) -> DataFrame:
     """A vertex and its smaller neighbours are tied to the least of those neighbours."""
-    least = materialise(edges.groupBy("a").agg(F.min("b").alias("least")), "least")
+    least = edges.groupBy("a").agg(F.min("b").alias("least"))
     moved = edges.join(least, "a").select(F.col("b").alias("a"), F.col("least").alias("b"))
     return moved.unionByName(least.select("a", F.col("least").alias("b")))
 
 
-def _state(edges: DataFrame) -> tuple:
-    row = edges.agg(F.count("*").alias("n"), F.sum(F.xxhash64("a", "b").cast("decimal(20,0)")).alias("s")).first()
-    return row["n"], row["s"]
+def _settled(edges: DataFrame) -> bool:
+    """Whether every vertex is tied to one root that is tied to nothing itself."""
+    ties = edges.groupBy("a").agg(F.count("*").alias("n"))
+    roots = edges.select(F.col("b").alias("root")).distinct()
+    return not ties.join(roots, F.col("a") == F.col("root"), "left").where("n > 1 OR root IS NOT NULL").head(1)
 
 
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
     """(vertex, component) of every vertex with an edge to another; component is its least vertex.
 
-    Rows are pre-aggregated before each exchange, every step is written to the shared
+    Rows are pre-aggregated before each exchange, every round is written to the shared
     folder, and loops and repeated edges are ignored.  The number of rows never grows
     beyond that of the edges, so a star of any size stays a star.
     """
     low, high = F.least(F.col(a), F.col(b)), F.greatest(F.col(a), F.col(b))
     current = edges.where(F.col(a) != F.col(b)).select(high.alias("a"), low.alias("b")).distinct()
     current = materialise(current, "edges")
-    state = _state(current)
     for _ in range(MAX_ROUNDS):
-        if not state[0]:
-            break
-        wide = materialise(_large_star(current).where("a != b").distinct(), "large-star")
-        current = materialise(_small_star(wide).where("a != b").distinct(), "small-star")
-        before, state = state, _state(current)
-        if state == before:
+        if _settled(current):
             break
+        wide = _large_star(current).where("a != b").distinct()
+        current = materialise(_small_star(wide).where("a != b").distinct(), "stars")
     else:
         raise RuntimeError(f"components did not settle in {MAX_ROUNDS} rounds")
     roots = current.select(F.col("b").alias("vertex")).distinct().select("vertex", F.col("vertex").alias("component"))
