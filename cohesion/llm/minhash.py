@@ -276,14 +276,16 @@ def near_links(rows: DataFrame, sig: DataFrame) -> DataFrame:
     texts = materialise(rows.hint("merge").join(touched.hint("merge"), "doc_id", "left_semi"), "texts")
     release(spark)
     pairs = members.where("id != head").select(F.col("id").alias("a"), F.col("head").alias("b")).distinct()
-    likely = materialise(_agreeing(materialise(pairs, "pairs"), sketches), "likely")
+    likely = materialise(_agreeing(pairs, sketches), "likely")
     confirmed = materialise(_confirm(likely, texts), "confirmed")
     release(spark)
 
-    component = materialise(connected_components(confirmed), "first-components")
+    component = connected_components(confirmed)
     placed = members.where("size > 2").join(component, F.col("id") == F.col("vertex"), "left").select("key", "band", "id", "head", F.coalesce("component", "id").alias("comp"))
     full_texts = texts.join(sketches, "doc_id")
-    confirmed = confirmed.unionByName(materialise(_cross_links(materialise(placed, "placed"), full_texts), "cross-links"))
+    # The stars found so far stand for the links that made them.
+    stars = component.where("vertex != component").select(F.col("vertex").alias("a"), F.col("component").alias("b"))
+    confirmed = stars.unionByName(materialise(_cross_links(materialise(placed, "placed"), full_texts), "cross-links"))
     release(spark)
     return copies.select("a", "b").unionByName(confirmed)
 
