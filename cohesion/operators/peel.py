@@ -75,7 +75,7 @@ def overlap(edges: DataFrame, first: tuple[int, int], second: tuple[int, int]) -
     one, two = (component_labels(bicore(edges, *p)).select("vid") for p in (first, second))
     sides = one.withColumn("a", F.lit(1)).join(two.withColumn("b", F.lit(1)), "vid", "full_outer")
     return sides.agg(
-        F.count_if(F.col("a").isNotNull() & F.col("b").isNotNull()).alias("both"),
+        F.count_if(F.col("a").isNotNull() & F.col("b").isNotNull()).alias("in_both"),
         F.count_if(F.col("b").isNull()).alias("first_only"),
         F.count_if(F.col("a").isNull()).alias("second_only"),
     )
