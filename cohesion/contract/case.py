@@ -13,7 +13,7 @@ _KINDS = {"": ("bigint", "BIGINT"), "*": ("string", "VARCHAR"), "?": ("boolean",
 
 @dataclass
 class Case:
-    """columns: names, by default 64-bit integers; * string, ? boolean, . double rounded to 4 places."""
+    """columns: names, by default 64-bit integers; * string, ? boolean, . double rounded to 6 places."""
 
     query: Callable[[SparkSession, str], DataFrame]
     columns: str
@@ -27,7 +27,7 @@ class Case:
         out = []
         for name, kind in self._columns():
             column = F.col(name).cast(_KINDS[kind][0])
-            out.append((F.round(column, 4) if kind == "." else column).alias(name))
+            out.append((F.round(column, 6) if kind == "." else column).alias(name))
         return df.select(*out)
 
     def oracle(self) -> str | None:
@@ -36,5 +36,5 @@ class Case:
         out = []
         for name, kind in self._columns():
             cast = f"CAST({name} AS {_KINDS[kind][1]})"
-            out.append(f"{f'round({cast}, 4)' if kind == '.' else cast} AS {name}")
+            out.append(f"{f'round({cast}, 6)' if kind == '.' else cast} AS {name}")
         return f"SELECT {', '.join(out)} FROM ({self.sql})"
