@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cohesion.llm.columns import arrow_map
-from cohesion.llm.word_cache import PartCounter
+from cohesion.llm.word_cache import shared_counter
 from cohesion.session import fresh_path, materialise
 
 CACHE_SCHEMA = "digest binary, version string, n_tokens long"
@@ -42,7 +42,7 @@ def read_cache(spark, path: str) -> DataFrame:
 
 def _counted(misses: DataFrame, tokenizer_path: str) -> DataFrame:
     def run(batches):
-        counter = PartCounter(tokenizer_path)
+        counter = shared_counter(tokenizer_path)
         for batch in batches:
             column = batch.column(1)
             counts = [counter.count(column[i].as_py()) for i in range(batch.num_rows)]

@@ -27,28 +27,38 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from cohesion.llm.columns import arrow_map
-from cohesion.llm.word_cache import PartEncoder
+from cohesion.llm.word_cache import shared_encoder
 
 END_ID = 1
 SHARD_TOKENS = 1 << 18
-ROUNDS = 4
+ROUNDS = 3
 PAIRS_A_ROUND = 512
 LEAST_COUNT = 16
 FIRST_RULE = 1 << 16
-_BUCKET_BITS = 20
+_BUCKET_BITS = 16
 
 FILE_SCHEMA = "part int, shard int, doc_ids array<long>, lengths array<int>, n_tokens long, rules binary, expansions binary, rounds array<int>, symbols binary"
 
 
-def _frequent_pairs(key: np.ndarray, pair_ok: np.ndarray) -> np.ndarray:
-    """Most frequent pair keys, at most PAIRS_A_ROUND of at least LEAST_COUNT occurrences."""
+def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(pairs, places, pair at each place): the most frequent pairs and all their occurrences.
+
+    Pairs are counted exactly, but only those whose hash bucket is among the fullest.
+    """
+    key = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
     bucket = ((key * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - _BUCKET_BITS)).astype(np.int32)
-    count = np.bincount(bucket[pair_ok], minlength=1 << _BUCKET_BITS)
+    ends = seq == end_id
+    inside = ~(ends[:-1] | ends[1:])
+    count = np.bincount(bucket, weights=inside, minlength=1 << _BUCKET_BITS)
     least = max(LEAST_COUNT, int(np.partition(count, -PAIRS_A_ROUND)[-PAIRS_A_ROUND]))
-    some = key[pair_ok & (count >= least)[bucket]]
-    pairs, n = np.unique(some, return_counts=True)
-    order = np.lexsort((pairs, -n))[:PAIRS_A_ROUND]
-    return np.sort(pairs[order[n[order] >= LEAST_COUNT]])
+    places = np.flatnonzero((count >= least)[bucket] & inside)
+    found, which, n = np.unique(key[places], return_inverse=True, return_counts=True)
+    order = np.lexsort((found, -n))[:PAIRS_A_ROUND]
+    number = np.full(len(found), -1)
+    chosen = np.sort(order[n[order] >= LEAST_COUNT])
+    number[chosen] = np.arange(len(chosen))
+    which = number[which]
+    return found[chosen], places[which >= 0], which[which >= 0]
 
 
 def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndarray, list[int], np.ndarray]:
@@ -59,19 +69,18 @@ def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndar
     for _ in range(ROUNDS):
         if len(seq) < 2:
             break
-        key = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
-        pairs = _frequent_pairs(key, (seq[:-1] != end_id) & (seq[1:] != end_id))
+        pairs, places, which = _frequent_pairs(seq, end_id)
         if not len(pairs):
             break
-        at = np.searchsorted(pairs, key)
-        at[at == len(pairs)] = 0
-        places = np.flatnonzero(pairs[at] == key)
         # Of overlapping occurrences every second one, from the left of each run, is replaced.
         breaks = np.flatnonzero(np.diff(places, prepend=-2) > 1)
         first = places[breaks][np.repeat(np.arange(len(breaks)), np.diff(np.append(breaks, len(places))))]
-        places = places[(places - first) % 2 == 0]
-        seq[places] = FIRST_RULE + len(rules) + at[places]
-        seq = np.delete(seq, places + 1)
+        even = (places - first) % 2 == 0
+        places, which = places[even], which[even]
+        seq[places] = FIRST_RULE + len(rules) + which
+        stays = np.ones(len(seq), dtype=bool)
+        stays[places + 1] = False
+        seq = seq[stays]
         new = np.stack([pairs >> np.uint64(32), pairs & np.uint64(0xFFFFFFFF)], axis=1).astype(np.uint32)
         rules = np.concatenate([rules, new])
         lengths = np.concatenate([lengths, symbol_lengths(new, lengths).sum(axis=1, dtype=np.uint32)])
@@ -147,7 +156,7 @@ def write_token_files(docs: DataFrame, path: str, tokenizer_path: str, id_col: s
     def run(batches):
         from pyspark import TaskContext
 
-        encoder, end = PartEncoder(tokenizer_path), np.array([end_id], dtype="<u4").tobytes()
+        encoder, end = shared_encoder(tokenizer_path), np.array([end_id], dtype="<u4").tobytes()
         part, shard, ids, encoded, size = TaskContext.get().partitionId(), 0, [], [], 0
         for batch in batches:
             for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1)):
