@@ -67,8 +67,8 @@ def ditruss(arcs: DataFrame, kc: int, kf: int) -> DataFrame:
 class TwoParamModel:
     """What the index machinery needs of a model.
 
-    items: the (item) ids.  core(a, b): the items of the core.  adjacency: (x, y) pairs of
-    items that count as connected if both are in a core.  Parameters start at 1.
+    core(a, b): the ids (item) of the core.  adjacency: rows (item, joint); items of a
+    core that share a joint count as connected.  Parameters start at 1.
     """
 
     core: Callable[[int, int], DataFrame]
@@ -92,9 +92,9 @@ class ModelIndex:
     def community(self, q: int, a: int, b: int) -> DataFrame:
         """Items connected to item q inside the core; empty if q is not in it."""
         core = materialise(self.core(a, b), "model-core")
-        inside = self.adjacency.join(core.select(F.col("item").alias("x")), "x", "left_semi").join(core.select(F.col("item").alias("y")), "y", "left_semi")
+        inside = self.adjacency.join(core, "item", "left_semi").select((F.col("item") * 2).alias("x"), (F.col("joint") * 2 + 1).alias("y"))
         labels = connected_components(inside, "x", "y")
-        named = core.join(labels, F.col("item") == F.col("vertex"), "left").select("item", F.coalesce("component", "item").alias("comp"))
+        named = core.join(labels, F.col("item") * 2 == F.col("vertex"), "left").select("item", F.coalesce(F.col("component"), F.col("item") * 2).alias("comp"))
         named = materialise(named, "model-labels")
         return named.join(named.where(F.col("item") == q).select("comp"), "comp", "left_semi").select("item")
 
@@ -129,9 +129,8 @@ def build_model_index(model: TwoParamModel, gamma_mode: str = "bridged") -> Mode
 
 
 def arc_adjacency(arcs: DataFrame) -> DataFrame:
-    """(x, y) arc ids that share a vertex, each arc tied to its vertex by the least arc there (a star per vertex)."""
-    ends = arcs.select("arc", F.explode(F.array("src", "dst")).alias("n"))
-    return ends.join(ends.groupBy("n").agg(F.min("arc").alias("hub")), "n").where("arc != hub").select(F.col("arc").alias("x"), F.col("hub").alias("y")).distinct()
+    """(item, joint): arcs meet at the vertices they share (weak connectivity)."""
+    return arcs.select(F.col("arc").alias("item"), F.explode(F.array("src", "dst")).alias("joint"))
 
 
 def numbered_arcs(arcs: DataFrame) -> DataFrame:
@@ -234,7 +233,8 @@ def undirected_core_model(edges: DataFrame) -> TwoParamModel:
                 break
         return current.select(F.explode(F.array("x", "y")).alias("item")).distinct()
 
-    return TwoParamModel(core, both)
+    edge = F.col("x") * (1 << 31) + F.col("y")
+    return TwoParamModel(core, both.select(F.explode(F.array("x", "y")).alias("item"), edge.alias("joint")))
 
 
 __all__ = ["arc_support", "ditruss", "TwoParamModel", "ModelIndex", "build_model_index", "ArcFrontierIndex", "ArcClassIndex", "truss_index", "truss_community", "undirected_core_model", "node_name"]
