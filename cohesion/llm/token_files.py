@@ -10,7 +10,7 @@ nonterminals, a batch of pairs in each round.  A file row holds a shard:
     rules         pairs of symbols (32-bit), rule i defines symbol 65536 + i
     expansions    how many ids rule i stands for (32-bit)
     rounds        number of rules after each round
-    symbols       the compressed sequence (32-bit, deflated)
+    symbols       the compressed sequence (32-bit; the file format compresses pages further)
 
 A pair never contains the end id, so a document begins at a symbol, and the running sum
 of expansions finds the symbols of any slice: one document, or any range of ids, is
@@ -48,10 +48,11 @@ def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarra
     key = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
     bucket = ((key * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - _BUCKET_BITS)).astype(np.int32)
     ends = seq == end_id
-    inside = ~(ends[:-1] | ends[1:])
-    count = np.bincount(bucket, weights=inside, minlength=1 << _BUCKET_BITS)
+    bucket[ends[:-1] | ends[1:]] = 1 << _BUCKET_BITS  # pairs with the end id do not count
+    count = np.bincount(bucket, minlength=(1 << _BUCKET_BITS) + 1)
+    count[-1] = 0
     least = max(LEAST_COUNT, int(np.partition(count, -PAIRS_A_ROUND)[-PAIRS_A_ROUND]))
-    places = np.flatnonzero((count >= least)[bucket] & inside)
+    places = np.flatnonzero((count >= least)[bucket])
     found, which, n = np.unique(key[places], return_inverse=True, return_counts=True)
     order = np.lexsort((found, -n))[:PAIRS_A_ROUND]
     number = np.full(len(found), -1)
@@ -118,7 +119,7 @@ class Shard:
         self.rules = np.frombuffer(row["rules"], dtype="<u4").reshape(-1, 2)
         self.expansions = np.frombuffer(row["expansions"], dtype="<u4")
         self.rounds = list(row["rounds"])
-        self.symbols = np.frombuffer(zlib.decompress(row["symbols"]), dtype="<u4")
+        self.symbols = np.frombuffer(row["symbols"], dtype="<u4")
         self.ends = np.cumsum(symbol_lengths(self.symbols, self.expansions))
 
     def slice(self, begin: int, end: int) -> np.ndarray:
@@ -140,7 +141,7 @@ def _shard_batch(part: int, shard: int, doc_ids: list, encoded: list[bytes]) ->
     rules, expansions, rounds, symbols = compress(ids)
     row = {
         "part": part, "shard": shard, "doc_ids": doc_ids, "lengths": [len(e) // 4 for e in encoded], "n_tokens": len(ids), "rules": rules.astype("<u4").tobytes(),
-        "expansions": expansions.astype("<u4").tobytes(), "rounds": rounds, "symbols": zlib.compress(symbols.astype("<u4").tobytes(), 1),
+        "expansions": expansions.astype("<u4").tobytes(), "rounds": rounds, "symbols": symbols.astype("<u4").tobytes(),
     }
     types = [pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.binary()]
     return pa.RecordBatch.from_arrays([pa.array([v], type=t) for v, t in zip(row.values(), types)], names=list(row))
