@@ -18,6 +18,7 @@ import base64
 import hashlib
 import re
 from collections.abc import Callable
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -215,7 +216,7 @@ class ByteBPE:
 
 
 class TextEncoder:
-    """Encodes texts through a bounded cache of their parts.
+    """Encodes texts through a cache of their parts, in two generations of bounded weight.
 
     A part runs from one space to the next.  Where each space stands alone between two
     characters that are no white space, pre-tokens never cross parts; other texts are
@@ -228,6 +229,7 @@ class TextEncoder:
         self.bpe = ByteBPE.from_file(ranks_path)
         self.pattern = regex.compile(pattern)
         self.cache: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
         self.weight, self.capacity = 0, capacity
 
     def parts(self, text: str) -> list[str]:
@@ -237,14 +239,18 @@ class TextEncoder:
         return [first, *[" " + r for r in rest]] if text else []
 
     def learn(self, parts: set[str]) -> None:
-        """Make sure the cache holds these parts."""
-        missing = [p for p in parts if p not in self.cache]
-        weight = len(missing) + sum(map(len, missing)) // 64
-        if self.weight + weight > self.capacity:
-            self.cache.clear()
-            missing, self.weight = list(parts), 0
-            weight = len(missing) + sum(map(len, missing)) // 64
-        self.weight += weight
+        """Make sure the newer generation of the cache holds these parts."""
+        if self.weight > self.capacity:
+            self.older, self.cache, self.weight = self.cache, {}, 0
+        missing = []
+        for part in parts.difference(self.cache):
+            ids = self.older.get(part)
+            if ids is None:
+                missing.append(part)
+            else:
+                self.cache[part] = ids
+                self.weight += 1 + len(part) // 64
+        self.weight += len(missing) + sum(map(len, missing)) // 64
         split = [self.pattern.findall(p) for p in missing]
         distinct = list(dict.fromkeys(x for pieces in split for x in pieces))
         ids = {p: i.astype("<u4").tobytes() for p, i in zip(distinct, self.bpe.encode_pieces([d.encode() for d in distinct]))} if distinct else {}
@@ -268,6 +274,12 @@ class TextEncoder:
         return [b"".join(map(self.cache.__getitem__, parts)) for parts in split]
 
 
+@lru_cache(1)
+def shared_encoder(ranks_path: str, pattern: str) -> TextEncoder:
+    """One encoder for all tasks that a Python worker runs."""
+    return TextEncoder(ranks_path, pattern)
+
+
 def _slices(batch: pa.RecordBatch, column: int):
     """The texts of a batch in runs of bounded size."""
     run, size = [], 0
@@ -286,7 +298,7 @@ def _with(docs: DataFrame, added: T.StructType, text_col: str, ranks_path: str,
     column = docs.columns.index(text_col)
 
     def make():
-        encoder = TextEncoder(ranks_path, pattern)
+        encoder = shared_encoder(ranks_path, pattern)
 
         def step(batch: pa.RecordBatch) -> list[pa.Array]:
             values = [row for texts in _slices(batch, column) for row in rows(encoder, encoder.encode(texts))]
