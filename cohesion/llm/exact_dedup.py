@@ -80,5 +80,5 @@ def distinct_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     """
     drop = exact_dedup(docs, id_col, text_col, keep).where("NOT kept").select(F.col("doc_id").alias("__drop"), F.col("text_sha256").alias("__sha")).distinct()
     marked = docs.withColumn("__sha256", text_sha256(F.col(f"`{text_col}`")))
-    left = marked.join(drop, (F.col(f"`{id_col}`") == F.col("__drop")) & (F.col("__sha256") == F.col("__sha")), "left_anti")
+    left = marked.join(drop, F.col(f"`{id_col}`").eqNullSafe(F.col("__drop")) & (F.col("__sha256") == F.col("__sha")), "left_anti")
     return left.dropDuplicates([id_col, "__sha256"]).drop("__sha256")

@@ -97,6 +97,8 @@ def test_exact_dedup_repeats_and_null_ids(spark):
     df = spark.createDataFrame([(5, "a"), (5, "a"), (None, "a"), (None, "b"), (7, None), (2, "")], "doc_id long, text string")
     out = {(r.doc_id, r.keep_id, r.group_size, r.kept) for r in exact_dedup.exact_dedup(df).collect()}
     assert out == {(5, 5, 3, True), (None, 5, 3, False), (None, None, 1, True), (7, 7, 2, True), (2, 7, 2, False)}
+    left = exact_dedup.distinct_documents(df).collect()
+    assert sorted(map(str, left)) == sorted(map(str, [r for r in df.distinct().collect() if r.doc_id != 2 and (r.doc_id, r.text) != (None, "a")]))
 
 
 @pytest.mark.parametrize("runs, fan_in", [(1, 2), (8, 2), (256, 16)])
