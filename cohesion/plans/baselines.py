@@ -6,7 +6,7 @@ vid, side, key), ``stored()`` (vertex entries) and ``fetched(q, alpha, beta)``.
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cohesion.operators.frontier import frontier
@@ -76,12 +76,11 @@ def _inner_edges(edges: DataFrame, answer: DataFrame) -> int:
 
 
 class LevelTreeIndex(_Searcher):
-    """For each fixed parameter a tree of components by falling level, as nested intervals.
+    """For each fixed parameter a tree of components by falling level.
 
-    Vertices are ordered by (component at the lowest level, ..., own level), so that the
-    subtree of a component at any level is one interval: a search finds the interval that
-    holds q and reads it.  Kept as (dim, k, level, comp) rows for every distinct level a
-    component changes at.
+    nodes has each vertex once a tree, at the component of its own level; parents links
+    components of different levels that meet.  A search takes the part of one tree above
+    its threshold and joins it along those links.
     """
 
     def __init__(self, edges: DataFrame):
@@ -121,12 +120,6 @@ class LevelTreeIndex(_Searcher):
         rows = materialise(rows, "subtree")
         return rows.join(rows.groupBy("label").agg(F.min("vid").alias("comp")), "label").select("vid", "comp")
 
-    def intervals(self, dim: str, k: int) -> DataFrame:
-        """Nested intervals of one tree over vertices in (comp at level 1, level) order: (comp, level, lo, hi)."""
-        order = Window.orderBy("comp", "level", "vid")
-        part = self.nodes.where((F.col("dim") == dim) & (F.col("k") == k)).withColumn("at", F.row_number().over(order))
-        return part.groupBy("comp", "level").agg(F.min("at").alias("lo"), F.max("at").alias("hi"))
-
     def stored(self) -> int:
         return self.nodes.count()
 
