@@ -311,7 +311,7 @@ CASES["arc_support_d3"] = Case(
     lambda s, d: md.arc_support(gr.arc_view(s, d, "d3")), "src dst cyclic flow",
     f"WITH {_TRI.format(arcs=S.arcs('d3'))} SELECT arc.src, arc.dst, coalesce(cyc.n, 0) AS cyclic, coalesce(flow.n, 0) AS flow FROM arc LEFT JOIN cyc ON cyc.src = arc.src AND cyc.dst = arc.dst LEFT JOIN flow ON flow.s = arc.src AND flow.t = arc.dst",
 )
-CASES["ditruss_d3"] = Case(lambda s, d: md.ditruss(gr.arc_view(s, d, "d3"), 4, 12), "src dst")
+CASES["ditruss_d3"] = Case(lambda s, d: md.ditruss(gr.arc_view(s, d, "d3"), 2, 4), "src dst")
 _DICORE = """WITH RECURSIVE p AS (
       SELECT 0 AS r, src, dst FROM ({arcs})
       UNION ALL SELECT r + 1, src, dst FROM ({judged}) WHERE bad = 0 AND worst = 1
