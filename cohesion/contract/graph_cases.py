@@ -326,7 +326,7 @@ CASES["dicore_d1"] = Case(lambda s, d: peel.dicore(gr.arc_view(s, d, "d1"), 10,
 
 
 def _trusses(spark: SparkSession, d: str) -> md.ArcFrontierIndex:
-    return kept(spark, ("trusses", d), lambda: md.ArcFrontierIndex(gr.arc_view(spark, d, "d3"), 2, 4))
+    return kept(spark, ("trusses", d), lambda: md.ArcFrontierIndex(gr.arc_view(spark, d, "d3")))
 
 
 def _truss_vertex(spark: SparkSession, d: str) -> int:

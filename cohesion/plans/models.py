@@ -2,23 +2,27 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 from dataclasses import dataclass
+from itertools import permutations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cohesion.functions.columns import node_name, takes_member
 from cohesion.operators.components import connected_components
 from cohesion.operators.frontier import frontier, predecessors
+from cohesion.operators.levels import LOCAL_EDGES, Adjacency
 from cohesion.session import materialise
 
 
-def arc_support(arcs: DataFrame) -> DataFrame:
-    """(src, dst, cyclic, flow): 3-cycles and transitive triangles that hold each arc.
+def triangles(arcs: DataFrame) -> DataFrame:
+    """(kind, parts): every 3-cycle (cyclic) and transitive triangle (flow) with its three arcs (src, dst).
 
     Triangles are listed once from the undirected edges, each wedge at its end of lowest
-    degree, so hubs do not blow up; each triangle then counts for its arcs by kind.
+    degree, so hubs do not blow up; the arcs between its corners then give its forms.
     """
     both = materialise(arcs.select(F.least("src", "dst").alias("x"), F.greatest("src", "dst").alias("y")).distinct(), "undirected")
     degree = both.select(F.explode(F.array("x", "y")).alias("n")).groupBy("n").agg(F.count("*").alias("d"))
@@ -31,22 +35,20 @@ def arc_support(arcs: DataFrame) -> DataFrame:
     sides = corners.select("t", F.explode(F.array(*[F.struct(F.col("t")[i].alias("src"), F.col("t")[j].alias("dst")) for i in range(3) for j in range(3) if i != j])).alias("s")).select("t", "s.src", "s.dst")
     present = sides.join(arcs.select("src", "dst"), ["src", "dst"]).groupBy("t").agg(F.collect_set(F.struct("src", "dst")).alias("arcs"))
 
-    def has(i: int, j: int):
-        return F.array_contains("arcs", F.struct(F.col("t")[i].alias("src"), F.col("t")[j].alias("dst")))
-
-    forms = []
-    for i, j, k in ((0, 1, 2), (0, 2, 1)):
-        forms.append((has(i, j) & has(j, k) & has(k, i), "cyclic", ((i, j), (j, k), (k, i))))
-    for i in range(3):
-        for j in range(3):
-            for k in range(3):
-                if len({i, j, k}) == 3:
-                    forms.append((has(i, j) & has(j, k) & has(i, k), "flow", ((i, j), (j, k), (i, k))))
-    made = F.flatten(F.array(*[
-        F.when(ok, F.array(*[F.struct(F.col("t")[i].alias("src"), F.col("t")[j].alias("dst"), F.lit(kind).alias("kind")) for i, j in parts])).otherwise(F.array().cast("array<struct<src:bigint,dst:bigint,kind:string>>"))
-        for ok, kind, parts in forms
-    ]))
-    counted = present.select(F.explode(made).alias("m")).groupBy("m.src", "m.dst").agg(F.count_if(F.col("m.kind") == "cyclic").alias("cyclic"), F.count_if(F.col("m.kind") == "flow").alias("flow"))
+    def arc(i: int, j: int):
+        return F.struct(F.col("t")[i].alias("src"), F.col("t")[j].alias("dst"))
+
+    forms = [("cyclic", ((i, j), (j, k), (k, i))) for i, j, k in ((0, 1, 2), (0, 2, 1))]
+    forms += [("flow", ((i, j), (j, k), (i, k))) for i, j, k in permutations(range(3))]
+    made = F.array(*[F.struct(F.lit(kind).alias("kind"), F.array(*[arc(*p) for p in parts]).alias("parts")) for kind, parts in forms])
+    whole = F.filter(made, lambda m: F.forall(m["parts"], lambda p: F.array_contains("arcs", p)))
+    return present.select(F.explode(whole).alias("m")).select("m.kind", "m.parts")
+
+
+def arc_support(arcs: DataFrame) -> DataFrame:
+    """(src, dst, cyclic, flow): 3-cycles and transitive triangles that hold each arc."""
+    each = triangles(arcs).select("kind", F.explode("parts").alias("p"))
+    counted = each.groupBy("p.src", "p.dst").agg(F.count_if(F.col("kind") == "cyclic").alias("cyclic"), F.count_if(F.col("kind") == "flow").alias("flow"))
     return arcs.select("src", "dst").join(counted, ["src", "dst"], "left").fillna(0, ["cyclic", "flow"])
 
 
@@ -138,26 +140,103 @@ def numbered_arcs(arcs: DataFrame) -> DataFrame:
     return arcs.select("src", "dst", (F.col("src") * (1 << 31) + F.col("dst")).alias("arc"))
 
 
+def peel_truss(corners: np.ndarray, cyclic: np.ndarray, n: int, kc: int) -> np.ndarray:
+    """Largest kf of each of n arcs at cyclic parameter kc; -1: in no truss.  corners: the arcs of each triangle."""
+    order, start = Adjacency._lists(corners.ravel(), n)
+    count_c, count_f = (np.bincount(corners[kind].ravel(), minlength=n) for kind in (cyclic, ~cyclic))
+    whole = np.ones(len(corners), dtype=bool)
+    alive, level = np.ones(n, dtype=bool), np.full(n, -1)
+    kf = 0
+    while True:
+        gone = np.flatnonzero(alive & ((count_c < kc) | (count_f < kf)))
+        if not len(gone):
+            rest = count_f[alive]
+            if not len(rest):
+                return level
+            kf = int(rest.min()) + 1
+            continue
+        level[gone] = kf - 1
+        alive[gone] = False
+        cut = np.unique(Adjacency.edges_of(order, start, gone) // 3)
+        cut = cut[whole[cut]]
+        whole[cut] = False
+        count_c = count_c - np.bincount(corners[cut[cyclic[cut]]].ravel(), minlength=n)
+        count_f = count_f - np.bincount(corners[cut[~cyclic[cut]]].ravel(), minlength=n)
+
+
+def local_truss_levels(arcs: DataFrame, listed: DataFrame) -> DataFrame:
+    """(arc, kc, kf): the largest kf of each arc at every kc, by tasks of one kc each."""
+    spark = arcs.sparkSession
+    ids = np.sort(arcs.select("arc").toArrow()["arc"].to_numpy())
+    found = listed.select((F.col("kind") == "cyclic").alias("cyclic"), *[F.expr(f"parts[{i}].src * {1 << 31} + parts[{i}].dst").alias(f"p{i}") for i in range(3)]).toArrow()
+    corners = np.stack([np.searchsorted(ids, found[f"p{i}"].to_numpy()) for i in range(3)], axis=1)
+    cyclic = found["cyclic"].to_numpy().astype(bool)
+    top = int(peel_truss(corners, ~cyclic, len(ids), 0).max(initial=-1))
+    shared = spark.sparkContext.broadcast((ids, corners, cyclic))
+
+    def run(parts: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for part in parts:
+            ids, corners, cyclic = shared.value
+            for kc in part["kc"].tolist():
+                level = peel_truss(corners, cyclic, len(ids), kc)
+                some = level >= 0
+                yield pd.DataFrame({"arc": ids[some], "kc": np.int32(kc), "kf": level[some].astype(np.int32)})
+
+    numbers = spark.range(0, top + 1, 1, top + 1 or 1).select(F.col("id").cast("int").alias("kc"))
+    return numbers.mapInPandas(run, "arc long, kc int, kf int")
+
+
+def fixpoint_truss_levels(arcs: DataFrame) -> DataFrame:
+    """The same table by distributed peeling inside the truss before; a value of kf that drops no arc is passed over."""
+    spark = arcs.sparkSession
+    rows, kc, outer = spark.createDataFrame([], "arc long, kc int, kf int"), 0, arcs
+    while True:
+        outer = core = ditruss(outer, kc, 0)
+        if not core.head(1):
+            return rows.groupBy("arc", "kc").agg(F.max("kf").alias("kf"))
+        while core.head(1):
+            kf = arc_support(core).agg(F.min("flow")).first()[0]
+            rows = rows.unionByName(numbered_arcs(core).select("arc", F.lit(kc).alias("kc"), F.lit(kf).cast("int").alias("kf")))
+            core = ditruss(core, kc, kf + 1)
+        kc += 1
+
+
+def truss_levels(arcs: DataFrame, method: str = "auto") -> DataFrame:
+    """(arc, kc, kf) of numbered arcs, both parameters growing until the truss is empty."""
+    if method == "fixpoint":
+        return fixpoint_truss_levels(arcs)
+    listed = materialise(triangles(arcs), "triangle-arcs")
+    if method == "local" or max(arcs.count(), listed.count()) <= LOCAL_EDGES:
+        return local_truss_levels(arcs, listed)
+    return fixpoint_truss_levels(arcs)
+
+
 class ArcFrontierIndex:
-    """Arc frontiers of the directed truss; a search walks arcs that pass the membership test."""
+    """Arc frontiers of the directed truss; a search walks arcs that pass the membership test.
+
+    Frontiers are whole.  A caller that needs small parameters only may name kc_max and
+    kf_max; a query beyond them then raises.
+    """
 
-    def __init__(self, arcs: DataFrame, kc_max: int, kf_max: int):
+    def __init__(self, arcs: DataFrame, kc_max: int | None = None, kf_max: int | None = None):
         self.arcs = materialise(numbered_arcs(arcs.distinct()), "arcs")
-        rows = None
-        for kc in range(kc_max + 1):
-            core = self.arcs
-            for kf in range(kf_max + 1):
-                core = materialise(numbered_arcs(ditruss(core.select("src", "dst"), kc, kf)), "truss-core")
-                if not core.head(1):
-                    break
-                part = core.select("arc", F.lit(kc).alias("kc"), F.lit(kf).alias("kf"))
-                rows = part if rows is None else rows.unionByName(part)
-        levels = materialise(rows.groupBy("arc", "kc").agg(F.max("kf").alias("kf")), "truss-levels")
-        self.levels = levels
-        self.pairs = materialise(levels.groupBy("arc").agg(F.array_sort(F.collect_list(F.struct("kc", "kf"))).alias("pairs")), "arc-frontiers")
+        self.kc_max, self.kf_max = kc_max, kf_max
+        levels = truss_levels(self.arcs)
+        if kc_max is not None:
+            levels = levels.where(F.col("kc") <= kc_max)
+        if kf_max is not None:
+            levels = levels.withColumn("kf", F.least("kf", F.lit(kf_max)))
+        self.levels = materialise(levels, "truss-levels")
+        self.pairs = materialise(self.levels.groupBy("arc").agg(F.array_sort(F.collect_list(F.struct("kc", "kf"))).alias("pairs")), "arc-frontiers")
+
+    def check(self, kc: int, kf: int) -> None:
+        for name, k, most in (("kc", kc, self.kc_max), ("kf", kf, self.kf_max)):
+            if most is not None and k > most:
+                raise ValueError(f"{name}={k} is beyond {most}, to which this index was built")
 
     def core(self, kc: int, kf: int) -> DataFrame:
         """(src, dst, arc) of the truss."""
+        self.check(kc, kf)
         member = self.pairs.where(F.exists("pairs", lambda p: (p["kc"] >= kc) & (p["kf"] >= kf))).select("arc")
         return self.arcs.join(member, "arc", "left_semi").select("src", "dst", "arc")
 
@@ -186,6 +265,7 @@ class ArcClassIndex:
         self.classes = materialise(self.members.groupBy("class").agg(F.first("pairs").alias("pairs"), F.count("*").alias("n_arcs")), "classes")
 
     def community(self, vertex: int, kc: int, kf: int) -> DataFrame:
+        self.base.check(kc, kf)
         member = self.classes.where(F.exists("pairs", lambda p: (p["kc"] >= kc) & (p["kf"] >= kf))).select("class")
         inside = materialise(self.touch.join(member, "class", "left_semi"), "touch")
         labels = materialise(connected_components(inside.select((F.col("class") * 2).alias("x"), (F.col("n") * 2 + 1).alias("y")), "x", "y"), "labels")
@@ -204,6 +284,7 @@ def truss_index(frontiers: ArcFrontierIndex, gamma_mode: str = "bridged") -> Mod
 
 def truss_community(index: ModelIndex, frontiers: ArcFrontierIndex, vertex: int, kc: int, kf: int) -> DataFrame:
     """(src, dst) of the piece of the (kc, kf)-truss at a vertex, through the summary."""
+    frontiers.check(kc, kf)
     core = index.core(kc + 1, kf + 1)
     arcs = frontiers.arcs.join(core.select(F.col("item").alias("arc")), "arc", "left_semi")
     start = arcs.where((F.col("src") == vertex) | (F.col("dst") == vertex)).select("arc").head(1)
@@ -237,4 +318,4 @@ def undirected_core_model(edges: DataFrame) -> TwoParamModel:
     return TwoParamModel(core, both.select(F.explode(F.array("x", "y")).alias("item"), edge.alias("joint")))
 
 
-__all__ = ["arc_support", "ditruss", "TwoParamModel", "ModelIndex", "build_model_index", "ArcFrontierIndex", "ArcClassIndex", "truss_index", "truss_community", "undirected_core_model", "node_name"]
+__all__ = ["triangles", "arc_support", "ditruss", "truss_levels", "TwoParamModel", "ModelIndex", "build_model_index", "ArcFrontierIndex", "ArcClassIndex", "truss_index", "truss_community", "undirected_core_model", "node_name"]
