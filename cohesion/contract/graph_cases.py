@@ -153,10 +153,11 @@ CASES["nodes_g4"] = Case(lambda s, d: index(s, d, "g4").nodes(), "node_id* alpha
 CASES["index_nodes_g4"] = Case(lambda s, d: index(s, d, "g4").members, "vid alpha beta pos comp node_id* gamma bar", f"{_IX4} SELECT vid, a AS alpha, b AS beta, pos, comp, node_id, gamma, bar FROM members")
 CASES["groups_g4"] = Case(lambda s, d: index(s, d, "g4").groups(), "node_id* gamma bar n", f"{_IX4} SELECT node_id, gamma, bar, count(*) AS n FROM members GROUP BY ALL")
 CASES["component_from_groups_g4"] = Case(lambda s, d: index(s, d, "g4").core_search(2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
-CASES["group_counts_g2"] = Case(
-    lambda s, d: fr.group_counts(index(s, d, "g4", "alpha").members, 10**9), "node_id* alpha beta n_groups bound",
-    S.with_(S.index("g4", "alpha")) + " SELECT node_id, a AS alpha, b AS beta, count(DISTINCT gamma) AS n_groups, a AS bound FROM members GROUP BY node_id, a, b",
-)
+for _view in ("g2", "g4"):
+    CASES[f"group_counts_{_view}"] = Case(
+        lambda s, d, v=_view: fr.group_counts(index(s, d, v, "alpha").members, 10**9), "node_id* alpha beta n_groups bound",
+        S.with_(S.index(_view, "alpha")) + " SELECT node_id, a AS alpha, b AS beta, count(DISTINCT gamma) AS n_groups, a AS bound FROM members GROUP BY node_id, a, b",
+    )
 _NAMED = "SELECT least(n, m) AS src, greatest(n, m) AS dst, least(na, ma) AS mq_alpha, least(nb, mb) AS mq_beta, CASE WHEN (na >= ma AND nb >= mb) OR (na <= ma AND nb <= mb) THEN 'direct' ELSE 'co' END AS relation FROM"
 _SAME = f"same AS (SELECT DISTINCT * FROM ({_NAMED} (SELECT node_id AS n, a AS na, b AS nb, lead(node_id) OVER w AS m, lead(a) OVER w AS ma, lead(b) OVER w AS mb FROM members WINDOW w AS (PARTITION BY vid ORDER BY a)) WHERE m IS NOT NULL AND n != m))"
 _PAIRS = """ends AS (SELECT 2 * u AS x, 2 * v + 1 AS y FROM e),
@@ -233,11 +234,12 @@ def _access(spark: SparkSession, d: str, view: str, a: int, b: int) -> DataFrame
 
 _SIZE = f"(SELECT count(*) FROM lab WHERE comp = {_FIRST})"
 _FETCHED = "(SELECT count(*) FROM thr JOIN (SELECT vid FROM lab WHERE comp = {first}) USING (vid) WHERE a >= {a} AND b >= {b} AND ((a <= delta AND gamma < {a}) OR (a > delta AND gamma < {b})))"
-CASES["access_counts_g2"] = Case(
-    lambda s, d: _access(s, d, "g4", 2, 3), "mode* fetched answer",
-    S.with_(S.all_cores(S.edges("g4")), S.FRONTIER, S.GAMMA["threshold"].replace("pred AS", "thr0 AS"), "thr AS (SELECT * FROM thr0, dl)", S.core(S.edges("g4"), 2, 3, "c23"), S.labelled("lab", "c23"))
-    + f" SELECT mode, CASE WHEN mode = 'threshold' THEN {_FETCHED.format(first=_FIRST, a=2, b=3)} ELSE {_SIZE} END AS fetched, {_SIZE} AS answer FROM (VALUES ('alpha'), ('threshold'), ('bridged')) t(mode)",
-)
+for _view in ("g2", "g4"):
+    CASES[f"access_counts_{_view}"] = Case(
+        lambda s, d, v=_view: _access(s, d, v, 2, 3), "mode* fetched answer",
+        S.with_(S.all_cores(S.edges(_view)), S.FRONTIER, S.GAMMA["threshold"].replace("pred AS", "thr0 AS"), "thr AS (SELECT * FROM thr0, dl)", S.core(S.edges(_view), 2, 3, "c23"), S.labelled("lab", "c23"))
+        + f" SELECT mode, CASE WHEN mode = 'threshold' THEN {_FETCHED.format(first=_FIRST, a=2, b=3)} ELSE {_SIZE} END AS fetched, {_SIZE} AS answer FROM (VALUES ('alpha'), ('threshold'), ('bridged')) t(mode)",
+    )
 
 # -- baselines ---------------------------------------------------------------------
 
@@ -393,20 +395,25 @@ CASES["exp7_core_search_g4"] = Case(
 )
 
 
-def _index_sizes(spark: SparkSession, d: str) -> DataFrame:
+_SIZED = {"levellist": bl.LevelListIndex, "frontier": bl.FrontierIndex, "nestedtree": bl.NestedTreeIndex}
+
+
+def _index_sizes(spark: SparkSession, d: str, view: str, kinds: dict) -> DataFrame:
     """Stored vertex entries of each index on the same graph."""
-    e = edges(spark, d, "g4")
-    made = {k: kept(spark, ("base", d, k), lambda m=m: m(e)) for k, m in (("levellist", bl.LevelListIndex), ("frontier", bl.FrontierIndex), ("nestedtree", bl.NestedTreeIndex))}
-    rows = [(k, int(x.stored())) for k, x in made.items()] + [("summary", index(spark, d, "g4").members.count())]
+    e = edges(spark, d, view)
+    made = {k: kept(spark, ("base", d, k) if view == "g4" else ("base", d, view, k), lambda m=m: m(e)) for k, m in kinds.items()}
+    rows = [(k, int(x.stored())) for k, x in made.items()] + [("summary", index(spark, d, view).members.count())]
     return spark.createDataFrame(rows, "name string, stored long")
 
 
-CASES["exp2_index_size_g4"] = Case(
-    _index_sizes, "name* stored",
-    f"{_LEV4}, n AS (SELECT count(*) AS entries FROM front), l AS (SELECT count(*) AS c FROM lev, dl WHERE a <= delta), r AS (SELECT count(*) AS c FROM (SELECT DISTINCT b, 2 * u AS vid FROM core UNION SELECT DISTINCT b, 2 * v + 1 FROM core), dl WHERE b <= delta) "
-    "SELECT 'levellist' AS name, (SELECT c FROM l) + (SELECT c FROM r) AS stored UNION ALL SELECT x, (SELECT entries FROM n) FROM (VALUES ('frontier'), ('nestedtree'), ('summary')) t(x)",
-)
-CASES["exp2_index_size_g2"] = CASES.pop("exp2_index_size_g4")
+_STORED = (
+    ", n AS (SELECT count(*) AS entries FROM front), l AS (SELECT count(*) AS c FROM lev, dl WHERE a <= delta), r AS (SELECT count(*) AS c FROM (SELECT DISTINCT b, 2 * u AS vid FROM core UNION SELECT DISTINCT b, 2 * v + 1 FROM core), dl WHERE b <= delta) "
+    "SELECT 'levellist' AS name, (SELECT c FROM l) + (SELECT c FROM r) AS stored UNION ALL SELECT x, (SELECT entries FROM n) FROM (VALUES ('frontier'), ('nestedtree'), ('summary')) t(x)"
+)
+CASES["exp2_index_size_g4"] = Case(lambda s, d: _index_sizes(s, d, "g4", _SIZED), "name* stored", f"{_LEV4}{_STORED}")
+CASES["exp2_index_size_g2"] = Case(
+    lambda s, d: _index_sizes(s, d, "g2", _SIZED | {"leveltree": bl.LevelTreeIndex}), "name* stored", f"{_LEV}{_STORED} UNION ALL SELECT 'leveltree', (SELECT c FROM l) + (SELECT c FROM r)"
+)
 
 # -- applications ---------------------------------------------------------------------
 
