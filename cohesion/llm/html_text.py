@@ -24,6 +24,9 @@ from cohesion.llm.columns import add_columns
 
 # Element and class vocabularies of HTML.
 _SKIPPED = {"script", "style", "noscript", "template", "svg", "math", "iframe", "object", "canvas", "head", "select", "textarea", "button", "audio", "video"}
+#: Their text is not markup, so without an end tag they take the rest of the page.
+_RAW = {"script", "style", "textarea", "iframe"}
+_NOT_NESTED = {"button", "select"}
 _VOID = {"area", "base", "br", "col", "embed", "hr", "img", "input", "link", "meta", "param", "source", "track", "wbr"}
 _INLINE = {"a", "abbr", "b", "bdi", "bdo", "big", "cite", "code", "data", "del", "dfn", "em", "font", "i", "ins", "kbd", "label", "mark", "q", "s", "samp", "small", "span", "strike", "strong", "sub", "sup", "time", "tt", "u", "var", "wbr"}
 _BOILER_TAGS = {"nav", "footer", "aside", "form", "header", "menu", "dialog", "fieldset"}
@@ -36,6 +39,8 @@ _CONTENT_WORDS = {"article", "articlebody", "body", "content", "entry", "main",
 _BOILER_ROLES = {"banner", "navigation", "complementary", "contentinfo", "search", "dialog", "alert", "form"}
 _CLOSES_P = {"address", "article", "aside", "blockquote", "div", "dl", "fieldset", "footer", "form", "h1", "h2", "h3", "h4", "h5", "h6", "header", "hr", "main", "menu", "nav", "ol", "p", "pre", "section", "table", "ul"}
 
+#: Where a skipped element whose end tag is missing ends at the latest.
+_BLOCK_TAG = re.compile(rf"</?(?:{'|'.join(sorted(_CLOSES_P | {'body', 'html', 'li', 'td', 'th', 'tr', 'dt', 'dd'}))})\b", re.I)
 _TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
 _ATTRIBUTE = re.compile(r"\b(class|id|role|hidden|style)\b(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+)))?", re.I)
 _NAME_WORD = re.compile(r"[A-Z]?[a-z]+|[A-Z]+|\d+")
@@ -142,7 +147,12 @@ def blocks_of(page: str) -> list[Block]:
                 node = node
             elif not match[3].rstrip().endswith("/"):
                 end = re.compile(rf"</{re.escape(tag)}\s*>", re.I).search(page, at)
-                at = end.end() if end else size
+                again = re.compile(rf"<{tag}\b", re.I).search(page, at) if tag in _NOT_NESTED else None
+                if tag not in _RAW and (end is None or again and again.start() < end.start()):  # its end is missing
+                    end = _BLOCK_TAG.search(page, at, again.start() if again else size) or again
+                    at = end.start() if end else size
+                else:
+                    at = end.end() if end else size
             continue
         if tag == "br" or tag == "hr":
             if current is not None:
