@@ -308,22 +308,24 @@ def score_column(column: pa.Array, model: Model) -> np.ndarray:
 def fit(labelled: DataFrame, per_label: int = TRAIN_TEXTS, max_chars: int = TRAIN_CHARS) -> Model:
     """Model from rows (id, text, label): per label the ``per_label`` texts whose identifiers hash lowest.
 
-    The driver gets at most ``max_chars`` characters of each label (a bound of the fit:
-    texts beyond it, in hash order, are not learned from).
+    The driver gets at most ``max_chars`` characters of each label: in hash order a text
+    that would pass the bound is left out and later ones that fit are still taken.  A first
+    text that is longer than the bound by itself is learned from up to the bound.
     """
     texts, labels = [], []
     for label in (0, 1):
         rows = labelled.where((F.col("label") == label) & F.col("text").isNotNull())
         ids = rows.select("id", F.length("text").alias("n")).orderBy(F.xxhash64("id"), "id").limit(per_label)
-        chosen, size = [], 0
-        for r in ids.collect():
-            size += r["n"]
-            if size <= max_chars:
+        chosen, size, listed = [], 0, ids.collect()
+        for r in listed:
+            if size + r["n"] <= max_chars:
+                size += r["n"]
                 chosen.append(r["id"])
+        chosen = chosen or [r["id"] for r in listed[:1]]
         if not chosen:
             continue
         wanted = F.broadcast(labelled.sparkSession.createDataFrame([(i,) for i in chosen], "id long"))
-        for r in sorted(rows.join(wanted, "id", "left_semi").select("id", "text").collect()):
+        for r in sorted(rows.join(wanted, "id", "left_semi").select("id", F.left("text", F.lit(max_chars)).alias("text")).collect()):
             texts.append(r["text"])
             labels.append(label)
     return train(texts, labels)
