@@ -3,7 +3,7 @@
 Documents are range-partitioned by identifier; each partition is cut into shards of
 whole documents with up to ``SHARD_TOKENS`` ids (one longer document is a shard of its
 own).  A shard's ids are compressed by repeatedly replacing frequent pairs of symbols by
-nonterminals, a batch of pairs in each round.  A file row holds a shard:
+nonterminals, a batch of pairs in each round, until no pair occurs ``LEAST_COUNT`` times.  A file row holds a shard:
 
     part, shard   position in ascending identifier order
     doc_ids, lengths   the shard's documents and how many ids each has
@@ -31,7 +31,6 @@ from cohesion.llm.word_cache import shared_encoder
 
 END_ID = 1
 SHARD_TOKENS = 1 << 18
-ROUNDS = 3
 PAIRS_A_ROUND = 512
 LEAST_COUNT = 16
 FIRST_RULE = 1 << 16
@@ -43,7 +42,8 @@ FILE_SCHEMA = "part int, shard int, doc_ids array<long>, lengths array<int>, n_t
 def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """(pairs, places, pair at each place): the most frequent pairs and all their occurrences.
 
-    Pairs are counted exactly, but only those whose hash bucket is among the fullest.
+    Pairs are counted exactly, but only those whose hash bucket is among the fullest, unless
+    none of these is frequent.
     """
     key = (seq[:-1].astype(np.uint64) << np.uint64(32)) | seq[1:]
     bucket = ((key * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(64 - _BUCKET_BITS)).astype(np.int32)
@@ -51,9 +51,12 @@ def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarra
     bucket[ends[:-1] | ends[1:]] = 1 << _BUCKET_BITS  # pairs with the end id do not count
     count = np.bincount(bucket, minlength=(1 << _BUCKET_BITS) + 1)
     count[-1] = 0
-    least = max(LEAST_COUNT, int(np.partition(count, -PAIRS_A_ROUND)[-PAIRS_A_ROUND]))
-    places = np.flatnonzero((count >= least)[bucket])
-    found, which, n = np.unique(key[places], return_inverse=True, return_counts=True)
+    full = int(np.partition(count, -PAIRS_A_ROUND)[-PAIRS_A_ROUND])
+    for least in sorted({LEAST_COUNT, max(LEAST_COUNT, full)}, reverse=True):
+        places = np.flatnonzero((count >= least)[bucket])
+        found, which, n = np.unique(key[places], return_inverse=True, return_counts=True)
+        if (n >= LEAST_COUNT).any():
+            break
     order = np.lexsort((found, -n))[:PAIRS_A_ROUND]
     number = np.full(len(found), -1)
     chosen = np.sort(order[n[order] >= LEAST_COUNT])
@@ -67,9 +70,7 @@ def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndar
     seq = ids.astype(np.uint32)
     rules, rounds = np.zeros((0, 2), dtype=np.uint32), []
     lengths = np.zeros(0, dtype=np.uint32)
-    for _ in range(ROUNDS):
-        if len(seq) < 2:
-            break
+    while len(seq) > 1:
         pairs, places, which = _frequent_pairs(seq, end_id)
         if not len(pairs):
             break
