@@ -79,7 +79,7 @@ class TwoParamModel:
 
 @dataclass
 class ModelIndex:
-    """Frontier, nodes and adjacency of the items of a two-parameter model."""
+    """Frontier, gamma and adjacency (no nodes or links) of the items of a two-parameter model."""
 
     members: DataFrame
     adjacency: DataFrame
@@ -275,7 +275,7 @@ class ArcClassIndex:
 
 
 def truss_index(frontiers: ArcFrontierIndex, gamma_mode: str = "bridged") -> ModelIndex:
-    """Summary of the truss with items = arcs: frontier over (kc, kf), both shifted by one so that 0 is a parameter."""
+    """Gamma index of the truss with items = arcs: frontier over (kc, kf), both shifted by one so that 0 is a parameter."""
     levels = frontiers.levels.select((F.col("kc") + 1).alias("k"), F.lit("U").alias("side"), F.col("arc").alias("key"), (F.col("kf") + 1).alias("level"))
     pairs = materialise(frontier(levels, levels.limit(0)).withColumn("vid", F.floor(F.col("vid") / 2).cast("long")), "truss-frontier")
     delta = pairs.agg(F.max(F.least("alpha", "beta"))).first()[0] or 0
@@ -283,7 +283,7 @@ def truss_index(frontiers: ArcFrontierIndex, gamma_mode: str = "bridged") -> Mod
 
 
 def truss_community(index: ModelIndex, frontiers: ArcFrontierIndex, vertex: int, kc: int, kf: int) -> DataFrame:
-    """(src, dst) of the piece of the (kc, kf)-truss at a vertex, through the summary."""
+    """(src, dst) of the piece of the (kc, kf)-truss at a vertex: gamma test, then labels of the core."""
     frontiers.check(kc, kf)
     core = index.core(kc + 1, kf + 1)
     arcs = frontiers.arcs.join(core.select(F.col("item").alias("arc")), "arc", "left_semi")
