@@ -60,6 +60,7 @@ _CORES = S.with_(S.core(_E2, 3, 8, "c1"), S.core(_E2, 8, 3, "c2"), "x AS (SELECT
 # -- sources -----------------------------------------------------------------------
 
 _case("io_parquet_scan", "o_orderkey o_custkey", "SELECT o_orderkey, o_custkey FROM orders WHERE o_custkey < 50")(lambda s, d: _t(s, d, "orders").where("o_custkey < 50").select("o_orderkey", "o_custkey"))
+_case("io_parquet_scan_whole", "o_orderkey o_custkey", "SELECT o_orderkey, o_custkey FROM orders")(lambda s, d: _t(s, d, "orders").select("o_orderkey", "o_custkey"))
 
 
 def _roundtrip(fmt: str):
