@@ -1,14 +1,16 @@
 """Exact duplicates by a tree merge of sorted digest runs (DataFrame functions only).
 
-The input partitions form the first runs: within each, equal digests are combined and
-the result is ordered by digest.  In binomial rounds neighbouring runs exchange rows
-and merge, several at a time, until one run is left; every level keeps, for each digest,
-how many rows it stands for and the identifier that stays.  A run is spread over
-partitions by digest, so no task ever holds a whole run, and a group with a third of all
-rows reaches an exchange as one row per run.
-
-Digests are verified at every level: rows merge only if SHA-256, byte length and an
-independent 64-bit hash of the text all agree.
+Every input partition is sorted by digest and becomes a run in which equal digests are
+combined.  In binomial rounds runs exchange their rows: ``FAN_IN`` runs become one, and
+the rows of a run are dealt by (run, slice), a slice being the range of digests that share
+their first byte.  A task puts the arriving pieces of its runs in digest order and merges
+neighbours, so a round is a sort-based multiway merge (SortAggregate over a Sort, never a
+hash table), its memory does not grow with the number of distinct texts, and no task holds
+a whole run.  A text with a third of all rows reaches each exchange as one row per run.
+
+Every level keeps, for each digest, how many rows it stands for and the identifier that
+stays.  Rows merge only if SHA-256, byte length and an independent 64-bit hash of the text
+all agree.
 """
 
 from __future__ import annotations
@@ -17,8 +19,9 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Runs merged into one in a round, and runs at the lowest level.
-FAN_IN = 16
-RUNS = 256
+FAN_IN = 4
+RUNS = 64
+KEY = ["digest", "size", "check"]
 
 
 def text_sha256(text: Column) -> Column:
@@ -26,28 +29,39 @@ def text_sha256(text: Column) -> Column:
     return F.sha2(F.coalesce(text, F.lit("")).cast("binary"), 256)
 
 
-def _digested(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+def _key_columns(text_col: str) -> list[Column]:
     text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
-    return docs.select(
-        F.col(f"`{id_col}`").alias("doc_id"),
-        F.unhex(text_sha256(text)).alias("digest"),
-        F.octet_length(text).alias("size"),
-        F.xxhash64(text).alias("check"),
-    )
+    return [F.unhex(text_sha256(text)).alias("digest"), F.octet_length(text).alias("size"), F.xxhash64(text).alias("check")]
+
+
+def _digested(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    return docs.select(F.col(f"`{id_col}`").alias("doc_id"), *_key_columns(text_col))
+
+
+def _rank(identifier: Column, keep: str) -> Column:
+    """What the maximum is taken of: null identifiers lose; a struct makes the aggregate a sorted one."""
+    if keep not in ("max", "min"):
+        raise ValueError(f"unknown choice {keep}")
+    known = identifier.isNotNull() if keep == "max" else identifier.isNull()
+    return F.struct(known.alias("known"), identifier.alias("id"))
 
 
 def merge_runs(digests: DataFrame, keep: str = "max", runs: int = RUNS, fan_in: int = FAN_IN) -> DataFrame:
-    """(digest, size, check, keep_id, group_size) of every distinct text."""
+    """(digest, size, check, keep_id, group_size) of every distinct text of rows (doc_id, digest, size, check)."""
     pick = {"max": F.max, "min": F.min}[keep]
-    key = ["digest", "size", "check"]
-    level = digests.select(*key, F.pmod(F.spark_partition_id(), F.lit(runs)).alias("run"), F.col("doc_id").alias("keep_id"), F.lit(1).cast("long").alias("group_size"))
+    level = digests.select(
+        F.pmod(F.spark_partition_id(), F.lit(runs)).alias("run"), F.substring("digest", 1, 1).alias("slice"), *KEY, _rank(F.col("doc_id"), keep).alias("best"), F.lit(1).cast("long").alias("group_size")
+    )
+    place = ["run", "slice"]
     while True:
-        level = level.groupBy("run", *key).agg(pick("keep_id").alias("keep_id"), F.sum("group_size").alias("group_size"))
+        if runs > 1:
+            runs = -(-runs // fan_in)
+            level = level.withColumn("run", F.floor(F.col("run") / fan_in).cast("int"))
+        # Pieces of runs are merged before they travel, and again where they meet.
+        level = level.groupBy(*place, *KEY).agg(pick("best").alias("best"), F.sum("group_size").alias("group_size"))
+        level = level.repartition(*place).groupBy(*place, *KEY).agg(pick("best").alias("best"), F.sum("group_size").alias("group_size"))
         if runs == 1:
-            return level.drop("run")
-        runs = -(-runs // fan_in)
-        # The rows of a run lie in digest order, as the merge of the next round wants them.
-        level = level.sortWithinPartitions("digest").withColumn("run", F.floor(F.col("run") / fan_in).cast("int"))
+            return level.select(*KEY, F.col("best.id").alias("keep_id"), "group_size")
 
 
 def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "max") -> DataFrame:
@@ -61,8 +75,7 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
     """
     rows = _digested(docs, id_col, text_col)
     groups = merge_runs(rows, keep).where("group_size > 1")
-    key = ["digest", "size", "check"]
-    out = rows.join(groups, key, "left")
+    out = rows.join(groups, KEY, "left")
     keep_id = F.when(F.col("group_size").isNull(), F.col("doc_id")).otherwise(F.col("keep_id"))
     return out.select(
         "doc_id",
@@ -76,9 +89,12 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def distinct_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "max") -> DataFrame:
     """The rows that ``exact_dedup`` keeps, with all their columns.
 
+    The last round of the merge with whole rows as its load: every partition's run is
+    merged before it travels, so texts cross one exchange, each at most once a partition.
     Of rows that repeat both identifier and text one stays, whichever the merge meets.
     """
-    drop = exact_dedup(docs, id_col, text_col, keep).where("NOT kept").select(F.col("doc_id").alias("__drop"), F.col("text_sha256").alias("__sha")).distinct()
-    marked = docs.withColumn("__sha256", text_sha256(F.col(f"`{text_col}`")))
-    left = marked.join(drop, F.col(f"`{id_col}`").eqNullSafe(F.col("__drop")) & (F.col("__sha256") == F.col("__sha")), "left_anti")
-    return left.dropDuplicates([id_col, "__sha256"]).drop("__sha256")
+    pick = {"max": F.max_by, "min": F.min_by}[keep]
+    whole = F.struct(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)])
+    rows = docs.select(*_key_columns(text_col), _rank(F.col(f"`{id_col}`"), keep).alias("rank"), whole.alias("row"))
+    kept = rows.groupBy(*KEY).agg(pick("row", "rank").alias("row"))
+    return kept.select(*[F.col(f"row.c{i}").alias(c) for i, c in enumerate(docs.columns)])
