@@ -62,17 +62,13 @@ def _buckets(words: wordhash.Words) -> _Text:
     """Buckets of the words of a chunk and of the byte n-grams inside them."""
     word = (words.hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32)
     size = words.end - words.begin
-    data = words.data
-    up, down = wordhash._BYTE_POWERS.get(len(data) + 1)
-    total = np.empty(len(data) + 1, dtype=np.uint64)
-    total[0] = 0
-    np.cumsum(wordhash._VALUES[True][data] * up[: len(data)], out=total[1:])
+    by_eight = wordhash.lanes(words.folded)
     grams, homes = [], []
     for n in NGRAMS:
         count = np.maximum(size - n + 1, 0)
         home = np.repeat(np.arange(len(size), dtype=np.int32), count)
         start = words.begin[home] + np.arange(len(home)) - np.repeat(np.cumsum(count) - count, count)
-        raw = ((total[start + n] - total[start]) * down[start] + np.uint64(n)) * np.uint64(0xD6E8FEB86659FD93)
+        raw = ((by_eight[start] & wordhash.LANE_MASK[n]) + np.uint64(n << 56)) * np.uint64(0xD6E8FEB86659FD93)
         grams.append(((raw ^ (raw >> np.uint64(29))) * np.uint64(0x9FB21C651E98DF25) >> np.uint64(64 - GRAM_BITS)).astype(np.int32))
         homes.append(home)
     return _Text(words.bounds, size, word, grams, homes)

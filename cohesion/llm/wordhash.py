@@ -3,12 +3,15 @@
 A column is cut into chunks of whole documents (``CHUNK_BYTES`` of text, or one
 longer document), so that memory stays bounded whatever the batch holds.  Words
 are maximal runs of bytes accepted by a 256-entry table; a word never crosses a
-document.  All hashes are polynomial prefix hashes modulo 2**64 with an odd base
-followed by a finaliser, so any run of words can be hashed by one subtraction.
+document.  A word's 64-bit hash chains its bytes, eight at a time, through a non-linear
+permutation (words beyond ``LONG_WORD`` bytes: keyed BLAKE2), so no pattern of letters
+makes words meet.  Short runs of words are hashed by polynomial sums of word hashes, one
+subtraction a run.  Operators that must be exact compare words, or digests of words, as well.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from dataclasses import dataclass
 
@@ -16,6 +19,7 @@ import numpy as np
 import pyarrow as pa
 
 CHUNK_BYTES = 1 << 20
+LONG_WORD = 64
 _GROW = 1 << 16
 _SPACES = (0x20, *range(0x09, 0x0E))
 
@@ -55,23 +59,40 @@ class _Powers:
         return self.up[:n], self.down[:n]
 
 
-_BYTE_POWERS = _Powers(0x2545F4914F6CDD1D)
 _WORD_POWERS = (_Powers(0x9E3779B97F4A7C15), _Powers(0xBF58476D1CE4E5BD))
 
+LOWER = np.arange(256, dtype=np.uint8)
+LOWER[0x41:0x5B] += 32
+#: Masks that keep the first n bytes of a little-endian lane of eight.
+LANE_MASK = np.array([(1 << 8 * n) - 1 for n in range(9)], dtype=np.uint64)
 
-def _byte_values(fold: bool) -> np.ndarray:
-    values = mix(np.arange(1, 257, dtype=np.uint64) * np.uint64(0x632BE59BD9B4E019)) | np.uint64(1)
-    if fold:
-        values[0x41:0x5B] = values[0x61:0x7B]
-    return values
 
+def lanes(data: np.ndarray) -> np.ndarray:
+    """The eight bytes from each position of a byte array on, as integers; zeros follow its end."""
+    padded = np.concatenate([data, np.zeros(8, dtype=np.uint8)])
+    return np.ndarray(len(data) + 1, dtype="<u8", buffer=padded, strides=(1,))
 
-_VALUES = {fold: _byte_values(fold) for fold in (False, True)}
+
+def hash_words(data: np.ndarray, begin: np.ndarray, end: np.ndarray, salt: int = 0) -> np.ndarray:
+    """64-bit hash of the bytes of each word; another salt gives an unrelated function."""
+    size = end - begin
+    by_eight = lanes(data)
+    state = mix(size.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(0x632BE59BD9B4E019 + salt))
+    state = mix(state ^ (by_eight[begin] & LANE_MASK[np.minimum(size, 8)]))
+    rest, done = np.flatnonzero((size > 8) & (size <= LONG_WORD)), 8
+    while len(rest):
+        state[rest] = mix(state[rest] ^ (by_eight[begin[rest] + done] & LANE_MASK[np.minimum(size[rest] - done, 8)]))
+        done += 8
+        rest = rest[size[rest] > done]
+    for i in np.flatnonzero(size > LONG_WORD).tolist():
+        digest = hashlib.blake2b(data[begin[i] : end[i]].tobytes(), digest_size=8, salt=salt.to_bytes(8, "little")).digest()
+        state[i] = np.uint64(int.from_bytes(digest, "little"))
+    return state
 
 
 @dataclass
 class Words:
-    """Words of a chunk: byte bounds in ``data``, hashes, and first word of each document."""
+    """Words of a chunk: byte bounds in ``data``, hashes, and first word of each document; ``folded`` is what is hashed."""
 
     first_row: int
     data: np.ndarray
@@ -79,6 +100,7 @@ class Words:
     end: np.ndarray
     hashes: np.ndarray
     bounds: np.ndarray
+    folded: np.ndarray | None = None
 
     @property
     def n_docs(self) -> int:
@@ -119,8 +141,8 @@ def _text_buffers(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return (np.frombuffer(raw, dtype=np.uint8) if raw is not None else np.zeros(0, np.uint8)), offsets
 
 
-def chunks(column: pa.Array, accept: np.ndarray = NON_SPACE, fold: bool = False) -> Iterator[Words]:
-    """Words of every document of an Arrow string column; null counts as empty."""
+def chunks(column: pa.Array, accept: np.ndarray = NON_SPACE, fold: bool = False, salt: int | None = 0) -> Iterator[Words]:
+    """Words of every document of an Arrow string column; null counts as empty, salt None leaves the hashes out."""
     if not len(column):
         return
     data, offsets = _text_buffers(column)
@@ -129,11 +151,11 @@ def chunks(column: pa.Array, accept: np.ndarray = NON_SPACE, fold: bool = False)
         stop = int(np.searchsorted(offsets, offsets[row] + CHUNK_BYTES, side="right")) - 1
         stop = min(n, max(stop, row + 1))
         low = offsets[row]
-        yield _split(row, data[low : offsets[stop]], offsets[row : stop + 1] - low, accept, fold)
+        yield _split(row, data[low : offsets[stop]], offsets[row : stop + 1] - low, accept, fold, salt)
         row = stop
 
 
-def _split(first_row: int, data: np.ndarray, offsets: np.ndarray, accept: np.ndarray, fold: bool) -> Words:
+def _split(first_row: int, data: np.ndarray, offsets: np.ndarray, accept: np.ndarray, fold: bool, salt: int | None) -> Words:
     size = len(data)
     inside = accept[data]
     edges = offsets[:-1][offsets[:-1] < size]
@@ -145,9 +167,6 @@ def _split(first_row: int, data: np.ndarray, offsets: np.ndarray, accept: np.nda
     last = edges[edges > 0] - 1
     closes[last] = inside[last]
     begin, end = np.flatnonzero(opens), np.flatnonzero(closes) + 1
-    up, down = _BYTE_POWERS.get(size + 1)
-    total = np.empty(size + 1, dtype=np.uint64)
-    total[0] = 0
-    np.cumsum(_VALUES[fold][data] * up[:size], out=total[1:])
-    hashes = mix((total[end] - total[begin]) * down[begin] + (end - begin).astype(np.uint64))
-    return Words(first_row, data, begin, end, hashes, np.searchsorted(begin, offsets))
+    folded = LOWER[data] if fold else data
+    hashes = np.zeros(0, dtype=np.uint64) if salt is None else hash_words(folded, begin, end, salt)
+    return Words(first_row, data, begin, end, hashes, np.searchsorted(begin, offsets), folded)

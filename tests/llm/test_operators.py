@@ -125,7 +125,9 @@ def test_repeated_spans_random(spark):
 
 
 def test_factors_cover_the_windows():
-    assert span_dedup.parse_factors(np.array([0, 1, 5, 40, 100]), 35) == [(0, 75), (100, 135)]
+    matches = span_dedup.matches_of(7, np.array([0, 1, 5, 40, 100]), 35)
+    assert matches == [(0, 36, 7), (5, 40, 7), (40, 75, 7), (100, 135, 7)]
+    assert [f[:2] for f in span_dedup.parse_factors(matches)] == [(0, 36), (5, 40), (40, 75), (100, 135)]
     values = np.array([5, 3, 3, 9, 1, 1, 7], dtype=np.uint64)
     assert span_dedup._least_in_window(values, 3).tolist() == [2, 2, 4, 5, 5]
 
