@@ -21,6 +21,14 @@ def arrow_map(df: DataFrame, step: Callable, schema: StructType | str) -> DataFr
     return df.mapInArrow(step, schema)
 
 
+def unused_name(df: DataFrame, name: str) -> str:
+    """A column name that df does not have."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def kept_names(df: DataFrame, added: list[str]) -> list[str]:
     """Columns that stay beside the added ones; one of the same name (any case) is replaced."""
     taken = {name.lower() for name in added}

@@ -1,23 +1,26 @@
 """Near-duplicate components: universal hash minima, banding, verified links, star components.
 
-1.  Every text becomes the set of its distinct shingles (64-bit hashes of whole word
-    runs).  ``N_HASH`` functions of the universal family ``a*x + b mod 2**32`` give its
+1.  Every text becomes the set of its distinct shingles (as 64-bit hashes of word runs).  ``N_HASH`` functions of the universal family ``a*x + b mod 2**32`` give its
     minima; ``BANDS`` bands of four minima are the bucket keys.  A pair at the least
     similarity misses all buckets with probability (1 - 0.75**4)**32 < 1e-5.
-2.  Texts with equal sets are collapsed first, whatever their number.
+2.  Texts with equal sets (128-bit BLAKE2 digests) are collapsed first, whatever their
+    number, by stars of two levels: ``STARS`` local ones for each set, then one over these.
 3.  In each bucket every member is compared with the least one: signatures first, then
-    the full sets of the whole texts.  That is one candidate per row, never all pairs.
+    the shingles of the whole texts, word for word.  That is one candidate per row, never
+    all pairs.
 4.  Components of the confirmed links.  In a bucket that still spans several components
     the members outside the component of the least one meet all members, in blocks of
-    bounded size: signatures first, then full sets, each pair once, and only confirmed
-    links that join components leave the block.
+    bounded size.  Blocks hold signatures; only members with an agreeing signature in their
+    block get their texts, each pair is compared once, in the first bucket it shares, and
+    only confirmed links that join components leave the block.
 
-Rows grow linearly but for step 4, where they grow with outsiders times members over the
-block size.  Nothing is capped or sampled.
+Rows grow linearly but for step 4, where signatures grow with outsiders times members over
+the block size.  Nothing is capped or sampled.
 """
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 
 import numpy as np
@@ -28,9 +31,9 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from cohesion.llm import wordhash
-from cohesion.llm.columns import arrow_map
+from cohesion.llm.columns import arrow_map, unused_name
 from cohesion.operators.components import connected_components
-from cohesion.session import materialise, release
+from cohesion.session import discard, materialise, release
 
 SHINGLE = 5
 THRESHOLD_PERCENT = 75
@@ -40,6 +43,7 @@ N_HASH = ROWS_PER_BAND * BANDS
 #: Agreeing minima out of N_HASH below which a pair at 75 % similarity is not to be expected (4.6 deviations, 2e-6).
 LEAST_AGREEING = 74
 BLOCK = 512
+STARS = 64
 
 _SEEDS = np.random.default_rng(20240229).integers(0, 1 << 32, size=(2, N_HASH), dtype=np.uint64).astype(np.uint32)
 _A, _B = _SEEDS[0] | np.uint32(1), _SEEDS[1]
@@ -92,9 +96,8 @@ def _signature_batch(ids: pa.Array, texts: pa.Array) -> Iterator[pa.RecordBatch]
         bands, sketch = [None] * len(sets), [None] * len(sets)
         if len(some):
             full = [sets[i] for i in some]
-            flat, starts = np.concatenate(full), np.cumsum([0] + [len(s) for s in full[:-1]])
-            set_a[some] = np.add.reduceat(flat, starts).view(np.int64)
-            set_b[some] = np.add.reduceat(wordhash.mix(flat ^ np.uint64(0xA5A5A5A5DEADBEEF)), starts).view(np.int64)
+            digests = np.frombuffer(b"".join(hashlib.blake2b(s.tobytes(), digest_size=16).digest() for s in full), dtype=np.int64).reshape(-1, 2)
+            set_a[some], set_b[some] = digests[:, 0], digests[:, 1]
             least = minima(full)
             keys = np.zeros((len(full), BANDS), dtype=np.uint64)
             for r in range(ROWS_PER_BAND):
@@ -120,28 +123,26 @@ def signatures(docs: DataFrame) -> DataFrame:
     return arrow_map(docs, run, SIGNATURE)
 
 
-def _similar(a: np.ndarray, b: np.ndarray) -> bool:
-    """100 * |a and b| >= 75 * |a or b| for sorted distinct arrays."""
-    if not len(a) or not len(b):
-        return False
-    at = np.searchsorted(b, a)
-    at[at == len(b)] = 0
-    common = int(np.count_nonzero(b[at] == a))
-    return 100 * common >= THRESHOLD_PERCENT * (len(a) + len(b) - common)
+def word_shingles(text: str | None, k: int = SHINGLE) -> set[tuple[bytes, ...]]:
+    """The shingles of a text as words; the whole text if it has fewer than k."""
+    words = (text or "").encode().lower().split()
+    return set(zip(*[words[i:] for i in range(k)])) if len(words) >= k else {tuple(words)} if words else set()
+
+
+def _similar(a: set, b: set) -> bool:
+    """100 * |a and b| >= 75 * |a or b|; nothing is similar to the empty set."""
+    common = len(a & b)
+    return common > 0 and 100 * common >= THRESHOLD_PERCENT * (len(a) + len(b) - common)
 
 
 def _confirm(pairs: DataFrame, texts: DataFrame) -> DataFrame:
-    """Pairs (a, b) whose full shingle sets are similar enough."""
+    """Pairs (a, b) whose full shingle sets, compared word for word, are similar enough."""
     schema = T.StructType([T.StructField("a", T.LongType()), T.StructField("b", T.LongType())])
 
     def run(batches):
         for batch in batches:
-            for low in range(0, batch.num_rows, 256):
-                part = batch.slice(low, 256)
-                left = [s for _, sets in shingle_sets(part.column(2)) for s in sets]
-                right = [s for _, sets in shingle_sets(part.column(3)) for s in sets]
-                good = pa.array([_similar(x, y) for x, y in zip(left, right)], type=pa.bool_())
-                yield pa.RecordBatch.from_arrays([part.column(0).filter(good), part.column(1).filter(good)], names=["a", "b"])
+            good = pa.array([_similar(word_shingles(x.as_py()), word_shingles(y.as_py())) for x, y in zip(batch.column(2), batch.column(3))], type=pa.bool_())
+            yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], names=["a", "b"])
 
     one = texts.select(F.col("doc_id").alias("a"), F.col("text").alias("text_a"))
     two = texts.select(F.col("doc_id").alias("b"), F.col("text").alias("text_b"))
@@ -165,54 +166,72 @@ def _agreeing(pairs: DataFrame, sketches: DataFrame) -> DataFrame:
     return arrow_map(pairs.join(two, "b").join(one, "a").select("a", "b", "sketch_a", "sketch_b"), run, schema)
 
 
-def _agreement(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    return (y == x).sum(axis=1)
+def _first_band(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """First band whose key a row shares with each of others that share some."""
+    return (y == x).argmax(axis=1)
 
 
-def _first_band(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """First band in which a sketch agrees with each of others that agree in some band."""
-    return (y.reshape(-1, BANDS, ROWS_PER_BAND) == x.reshape(BANDS, ROWS_PER_BAND)).all(axis=2).argmax(axis=1)
+def _members(pdf: pd.DataFrame) -> tuple[pd.DataFrame, np.ndarray, np.ndarray]:
+    """The members of a group in order, their sketches and band keys."""
+    pdf = pdf.sort_values(["block", "id"]).reset_index(drop=True)
+    return pdf, np.frombuffer(b"".join(pdf["sketch"]), dtype=np.uint16).reshape(-1, N_HASH), np.stack(pdf["bands"].to_list())
 
 
-def _block_links(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Confirmed links that join different components between (or within) the two blocks of a group.
+def _candidates(pdf: pd.DataFrame, sketch: np.ndarray, bands: np.ndarray, comp: np.ndarray) -> Iterator[tuple[int, np.ndarray]]:
+    """(i, later members to compare it with, likeliest first) between, or within, the blocks of a group.
 
     A pair is looked at only in the bucket of the first band it shares, so once in all.
-    Components that a link has joined count as one from then on.
+    ``comp`` may change between steps: members of one component are not compared.
     """
     band, head = int(pdf["band"].iloc[0]), int(pdf["head"].iloc[0])
     one_block = int(pdf["lo"].iloc[0]) == int(pdf["hi"].iloc[0])
-    pdf = pdf.sort_values(["block", "id"]).reset_index(drop=True)
-    sketch = np.frombuffer(b"".join(pdf["sketch"]), dtype=np.uint16).reshape(-1, N_HASH)
     ids, block = pdf["id"].to_numpy(), pdf["block"].to_numpy()
-    comp = pdf["comp"].to_numpy().copy()
-    sets: list[np.ndarray] | None = None
-    out = []
     for i in range(len(ids)):
-        later = np.arange(i + 1, len(ids))
-        later = later[(comp[later] != comp[i]) & (one_block | (block[later] != block[i]))]
         if ids[i] == head:
             continue
-        later = later[ids[later] != head]
-        if not len(later):
-            continue
-        agree = _agreement(sketch[i], sketch[later])
+        later = np.arange(i + 1, len(ids))
+        later = later[(comp[later] != comp[i]) & (one_block | (block[later] != block[i])) & (ids[later] != head)]
+        agree = (sketch[later] == sketch[i]).sum(axis=1)
         order = np.argsort(-agree, kind="stable")
         later = later[order[agree[order] >= LEAST_AGREEING]]
-        if not len(later):
-            continue
-        for j in later[_first_band(sketch[i], sketch[later]) == band].tolist():
+        if len(later):
+            later = later[_first_band(bands[i], bands[later]) == band]
+        if len(later):
+            yield i, later
+
+
+def _block_likely(pdf: pd.DataFrame) -> pd.DataFrame:
+    """The members of a group that have someone to be compared with."""
+    pdf, sketch, bands = _members(pdf)
+    some = np.zeros(len(pdf), dtype=bool)
+    for i, later in _candidates(pdf, sketch, bands, pdf["comp"].to_numpy()):
+        some[i] = some[later] = True
+    return pdf[some]
+
+
+def _block_links(pdf: pd.DataFrame) -> pd.DataFrame:
+    """Confirmed links that join different components; those a link has joined count as one from then on."""
+    pdf, sketch, bands = _members(pdf)
+    ids, texts, comp = pdf["id"].to_numpy(), pdf["text"].to_list(), pdf["comp"].to_numpy().copy()
+    sets: dict[int, set] = {}
+    out = []
+    for i, later in _candidates(pdf, sketch, bands, comp):
+        for j in later.tolist():
             if comp[i] == comp[j]:
                 continue
-            if sets is None:
-                sets = [s for _, part in shingle_sets(pa.array(pdf["text"], type=pa.string())) for s in part]
+            for x in (i, j):
+                if x not in sets:
+                    sets[x] = word_shingles(texts[x])
             if _similar(sets[i], sets[j]):
                 out.append((max(ids[i], ids[j]), min(ids[i], ids[j])))
                 comp[comp == comp[j]] = comp[i]
     return pd.DataFrame({"a": np.array([a for a, _ in out], dtype=np.int64), "b": np.array([b for _, b in out], dtype=np.int64)})
 
 
-def _cross_links(members: DataFrame, texts: DataFrame) -> DataFrame:
+_SPREAD = "key long, band int, id long, head long, comp long, block int, lo int, hi int, sketch binary, bands array<long>"
+
+
+def _cross_links(members: DataFrame, sketches: DataFrame, texts: DataFrame) -> DataFrame:
     """Links between components that share a bucket, from rows (key, band, id, head, comp).
 
     Members outside the component of the bucket's least one (outsiders) meet all members,
@@ -230,8 +249,11 @@ def _cross_links(members: DataFrame, texts: DataFrame) -> DataFrame:
     spread = placed.withColumn("block", own).withColumn("other", F.explode(others))
     spread = spread.select("key", "band", "id", "head", "comp", "block", F.least("block", "other").alias("lo"), F.greatest("block", "other").alias("hi"))
     spread = materialise(spread, "spread")
-    full = spread.join(texts.hint("merge"), F.col("id") == F.col("doc_id")).drop("doc_id")
-    return full.groupBy("key", "lo", "hi").applyInPandas(_block_links, "a long, b long").distinct()
+    full = spread.join(sketches.withColumnRenamed("doc_id", "id"), "id").select(*[c.split()[0] for c in _SPREAD.split(", ")])
+    likely = materialise(full.groupBy("key", "lo", "hi").applyInPandas(_block_likely, _SPREAD), "likely-members")
+    discard(spread)
+    told = likely.join(texts.hint("merge"), F.col("id") == F.col("doc_id")).drop("doc_id")
+    return told.groupBy("key", "lo", "hi").applyInPandas(_block_links, "a long, b long").distinct()
 
 
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -260,10 +282,13 @@ def near_links(rows: DataFrame, sig: DataFrame) -> DataFrame:
     spark = rows.sparkSession
     some = sig.where("n_shingles > 0 AND doc_id IS NOT NULL")
     same_set = ["set_a", "set_b", "n_shingles"]
-    groups = some.groupBy(*same_set).agg(F.min("doc_id").alias("rep"), F.count("*").alias("n")).where("n > 1").drop("n")
-    groups = materialise(groups, "equal-sets")
-    tagged = some.select("doc_id", *same_set).join(groups, same_set, "left")
-    copies = materialise(tagged.where("rep IS NOT NULL AND rep != doc_id").select(F.col("doc_id").alias("a"), F.col("rep").alias("b"), *same_set).distinct(), "copies")
+    star = F.pmod(F.xxhash64("doc_id"), F.lit(STARS)).alias("star")
+    local = some.groupBy(*same_set, star).agg(F.min("doc_id").alias("near"), F.count("*").alias("n"))
+    whole = materialise(local.groupBy(*same_set).agg(F.min("near").alias("rep"), F.sum("n").alias("n")).where("n > 1").drop("n"), "equal-sets")
+    local = materialise(local.join(whole, same_set).drop("n"), "local-stars")
+    tied = some.select("doc_id", *same_set, star).join(local, [*same_set, "star"]).select(F.col("doc_id").alias("a"), F.col("near").alias("b"), *same_set)
+    copies = tied.unionByName(local.select(F.col("near").alias("a"), F.col("rep").alias("b"), *same_set)).where("a != b").distinct()
+    copies = materialise(copies, "copies")
     reps = some.join(copies.select(F.col("a").alias("doc_id"), *same_set), ["doc_id", *same_set], "left_anti").dropDuplicates(["doc_id", *same_set])
     buckets = reps.select(F.col("doc_id").alias("id"), F.posexplode("bands").alias("band", "key"))
     heads = buckets.groupBy("key").agg(F.min("id").alias("head"), F.count("*").alias("size")).where("size > 1")
@@ -272,7 +297,7 @@ def near_links(rows: DataFrame, sig: DataFrame) -> DataFrame:
     release(spark)
 
     touched = materialise(members.select(F.col("id").alias("doc_id")).distinct(), "touched")
-    sketches = materialise(reps.select("doc_id", "sketch").join(touched, "doc_id", "left_semi"), "sketches")
+    sketches = materialise(reps.select("doc_id", "sketch", "bands").join(touched, "doc_id", "left_semi"), "sketches")
     texts = materialise(rows.hint("merge").join(touched.hint("merge"), "doc_id", "left_semi"), "texts")
     release(spark)
     pairs = members.where("id != head").select(F.col("id").alias("a"), F.col("head").alias("b")).distinct()
@@ -282,15 +307,15 @@ def near_links(rows: DataFrame, sig: DataFrame) -> DataFrame:
 
     component = connected_components(confirmed)
     placed = members.where("size > 2").join(component, F.col("id") == F.col("vertex"), "left").select("key", "band", "id", "head", F.coalesce("component", "id").alias("comp"))
-    full_texts = texts.join(sketches, "doc_id")
     # The stars found so far stand for the links that made them.
     stars = component.where("vertex != component").select(F.col("vertex").alias("a"), F.col("component").alias("b"))
-    confirmed = stars.unionByName(materialise(_cross_links(materialise(placed, "placed"), full_texts), "cross-links"))
+    confirmed = stars.unionByName(materialise(_cross_links(materialise(placed, "placed"), sketches, texts), "cross-links"))
     release(spark)
     return copies.select("a", "b").unionByName(confirmed)
 
 
 def keep_one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows whose identifier is the least of its component, with all their columns."""
-    drop = near_duplicates(docs, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias("__drop")).distinct()
-    return docs.join(drop, F.col(f"`{id_col}`") == F.col("__drop"), "left_anti")
+    name = unused_name(docs, "dropped_id")
+    drop = near_duplicates(docs, id_col, text_col).where("NOT kept").select(F.col("doc_id").alias(name)).distinct()
+    return docs.join(drop, F.col(f"`{id_col}`") == F.col(name), "left_anti")
