@@ -82,7 +82,11 @@ for _view, _a, _b in (("g1", 20, 20), ("g2", 5, 5)):
     CASES[f"bicore_{_view}_{_a}_{_b}"] = Case(lambda s, d, v=_view, a=_a, b=_b: peel.bicore(edges(s, d, v), a, b), "u v", S.with_(S.core(S.edges(_view), _a, _b)) + " SELECT u, v FROM core")
 _G4_23 = S.with_(S.core(S.edges("g4"), 2, 3), S.labelled("lab"))
 CASES["bicomponents_g4_2_3"] = Case(lambda s, d: peel.bicomponents(edges(s, d, "g4"), 2, 3), "comp vid side* key", f"{_G4_23} SELECT comp, vid, {S.SIDE} FROM lab")
-CASES["core_search_online_g4"] = CASES["bicomponents_g4_2_3"]
+CASES["core_search_online_g4"] = Case(
+    lambda s, d: peel.core_search_online(edges(s, d, "g4"), 2, 2), "comp n_u n_v n_edges",
+    S.with_(S.core(S.edges("g4"), 2, 2), S.labelled("lab"))
+    + " SELECT comp, count(*) FILTER (vid % 2 = 0) AS n_u, count(*) FILTER (vid % 2 = 1) AS n_v, (SELECT count(*) FROM core JOIN lab l ON l.vid = 2 * core.u WHERE l.comp = lab.comp) AS n_edges FROM lab GROUP BY comp",
+)
 _FIRST = "(SELECT comp FROM lab WHERE vid = (SELECT min(vid) FROM lab))"
 _COMMUNITY = f"{_G4_23} SELECT vid, {S.SIDE} FROM lab WHERE comp = {_FIRST}"
 
@@ -122,6 +126,7 @@ CASES["alpha_levels_g2"] = Case(
     lambda s, d: _fixpoint(s, d, True), "k side* key level",
     f"{_LEV} SELECT b AS k, {S.SIDE}, level FROM (SELECT b, vid, max(a) AS level FROM (SELECT b, a, 2 * u AS vid FROM core UNION ALL SELECT b, a, 2 * v + 1 FROM core) GROUP BY b, vid) WHERE b <= (SELECT delta FROM dl)",
 )
+CASES["beta_levels_peel_g2"] = Case(lambda s, d: lv.beta_levels_peel(edges(s, d, "g2"), 3), "side* key level", f"{_LEV} SELECT {S.SIDE}, b AS level FROM lev WHERE a = 3")
 _CATALOG = "SELECT a AS alpha, b AS beta, count(DISTINCT u) AS n_u, count(DISTINCT v) AS n_v FROM core GROUP BY a, b"
 CASES["core_catalog_g2"] = Case(lambda s, d: lv.core_catalog(*levels(s, d, "g2")), "alpha beta n_u n_v", f"{_LEV} {_CATALOG}")
 
@@ -152,7 +157,19 @@ _NODES = "SELECT node_id, a AS alpha, b AS beta, comp, count(*) AS n_members FRO
 CASES["nodes_g4"] = Case(lambda s, d: index(s, d, "g4").nodes(), "node_id* alpha beta comp n_members", f"{_IX4} {_NODES}")
 CASES["index_nodes_g4"] = Case(lambda s, d: index(s, d, "g4").members, "vid alpha beta pos comp node_id* gamma bar", f"{_IX4} SELECT vid, a AS alpha, b AS beta, pos, comp, node_id, gamma, bar FROM members")
 CASES["groups_g4"] = Case(lambda s, d: index(s, d, "g4").groups(), "node_id* gamma bar n", f"{_IX4} SELECT node_id, gamma, bar, count(*) AS n FROM members GROUP BY ALL")
-CASES["component_from_groups_g4"] = Case(lambda s, d: index(s, d, "g4").core_search(2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
+
+
+def _from_groups(spark: SparkSession, d: str, view: str, a: int, b: int) -> DataFrame:
+    ix = index(spark, d, view)
+    labels = peel.bicomponents(edges(spark, d, view), a, b).select("vid", "comp")
+    return gr.decode(fr.component_from_groups(ix.members, labels, a, b, ix.gamma_mode, ix.delta))
+
+
+CASES["component_from_groups_g4"] = Case(lambda s, d: _from_groups(s, d, "g4", 2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
+CASES["group_counts_threshold_g2"] = Case(
+    lambda s, d: fr.group_counts(index(s, d, "g2", "threshold").members, index(s, d, "g2", "threshold").delta), "node_id* alpha beta n_groups bound",
+    S.with_(S.index("g2", "threshold")) + " SELECT node_id, a AS alpha, b AS beta, count(DISTINCT gamma) AS n_groups, CASE WHEN a <= (SELECT delta FROM dl) THEN a ELSE b END AS bound FROM members GROUP BY node_id, a, b",
+)
 for _view in ("g2", "g4"):
     CASES[f"group_counts_{_view}"] = Case(
         lambda s, d, v=_view: fr.group_counts(index(s, d, v, "alpha").members, 10**9), "node_id* alpha beta n_groups bound",
@@ -195,7 +212,7 @@ _G2_55 = S.with_(S.core(S.edges("g2"), 5, 5), S.labelled("lab"))
 CASES["community_g2_5_5"] = Case(lambda s, d: index(s, d, "g2").community(_least_vertex(s, d, "g2", 5, 5), 5, 5), "vid side* key", f"{_G2_55} SELECT vid, {S.SIDE} FROM lab WHERE comp = {_FIRST}")
 CASES["community_empty"] = Case(lambda s, d: index(s, d, "g4").community(0, 999, 999), "vid side* key", "SELECT 0 AS vid, '' AS side, 0 AS key WHERE false")
 CASES["core_search_g4"] = Case(lambda s, d: index(s, d, "g4").core_search(2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
-CASES["core_search_planar_g4"] = Case(lambda s, d: PlanarIndex.build(index(s, d, "g4")).core_search(2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
+CASES["core_search_planar_g4"] = Case(lambda s, d: _planar(s, d, "g4").core_search(2, 3), "comp vid side* key", CASES["bicomponents_g4_2_3"].sql)
 CASES["undominated_g4"] = Case(
     lambda s, d: undominated_nodes(index(s, d, "g4")), "node_id* alpha beta comp",
     f"""{_IX4}, {_SAME}, {_PAIRS}, {_FIRST_PAIR}, {_EDGE}, nd AS (SELECT DISTINCT node_id, a AS alpha, b AS beta, comp FROM members),
@@ -313,33 +330,57 @@ CASES["arc_support_d3"] = Case(
     lambda s, d: md.arc_support(gr.arc_view(s, d, "d3")), "src dst cyclic flow",
     f"WITH {_TRI.format(arcs=S.arcs('d3'))} SELECT arc.src, arc.dst, coalesce(cyc.n, 0) AS cyclic, coalesce(flow.n, 0) AS flow FROM arc LEFT JOIN cyc ON cyc.src = arc.src AND cyc.dst = arc.dst LEFT JOIN flow ON flow.s = arc.src AND flow.t = arc.dst",
 )
-CASES["ditruss_d3"] = Case(lambda s, d: md.ditruss(gr.arc_view(s, d, "d3"), 2, 4), "src dst")
-_DICORE = """WITH RECURSIVE p AS (
-      SELECT 0 AS r, src, dst FROM ({arcs})
-      UNION ALL SELECT r + 1, src, dst FROM ({judged}) WHERE bad = 0 AND worst = 1
-    ) SELECT src, dst FROM ({judged}) WHERE worst = 0"""
-_JUDGED = """SELECT *, max(bad) OVER (PARTITION BY r) AS worst FROM (
-      SELECT r, src, dst, CAST(out_s < {l} OR in_s < {k} OR out_d < {l} OR in_d < {k} AS INT) AS bad FROM (
-        SELECT q.r, q.src, q.dst, count(*) FILTER (w.src = q.src) AS out_s, count(*) FILTER (w.dst = q.src) AS in_s, count(*) FILTER (w.src = q.dst) AS out_d, count(*) FILTER (w.dst = q.dst) AS in_d
-        FROM p q JOIN p w ON w.r = q.r AND (w.src IN (q.src, q.dst) OR w.dst IN (q.src, q.dst)) GROUP BY q.r, q.src, q.dst))"""
-_D = _JUDGED.format(k=20, l=20)
-CASES["dicore_d3"] = Case(lambda s, d: peel.dicore(gr.arc_view(s, d, "d3"), 20, 20), "src dst", _DICORE.format(arcs=S.arcs("d3"), judged=_D))
-CASES["dicore_d1"] = Case(lambda s, d: peel.dicore(gr.arc_view(s, d, "d1"), 10, 10), "src dst")
-
-
-def _trusses(spark: SparkSession, d: str) -> md.ArcFrontierIndex:
-    return kept(spark, ("trusses", d), lambda: md.ArcFrontierIndex(gr.arc_view(spark, d, "d3")))
-
-
-def _truss_vertex(spark: SparkSession, d: str) -> int:
-    row = _trusses(spark, d).core(1, 2).agg(F.min("src").alias("x")).first()
+CASES["ditruss_d3"] = Case(lambda s, d: md.ditruss(gr.arc_view(s, d, "d3"), 2, 8), "src dst", S.with_(S.triangles(S.arcs("d3")), S.ditruss(2, 8)) + " SELECT src, dst FROM truss")
+for _view, _k in (("d3", 18), ("d1", 8)):
+    CASES[f"dicore_{_view}"] = Case(lambda s, d, v=_view, k=_k: peel.dicore(gr.arc_view(s, d, v), k, k), "src dst", S.with_(S.dicore(S.arcs(_view), _k, _k)) + " SELECT src, dst FROM core")
+#: A truss of each directed view that is a proper part of it: (k_c, k_f).
+_TRUSS = {"d1": (1, 0), "d3": (3, 10)}
+
+
+def _trusses(spark: SparkSession, d: str, view: str) -> md.ArcFrontierIndex:
+    return kept(spark, ("trusses", d, view), lambda: md.ArcFrontierIndex(gr.arc_view(spark, d, view)))
+
+
+def _truss_summary(spark: SparkSession, d: str, view: str) -> md.TrussIndex:
+    return kept(spark, ("truss-summary", d, view), lambda: md.truss_index(_trusses(spark, d, view)))
+
+
+def _truss_vertex(spark: SparkSession, d: str, view: str) -> int:
+    row = _trusses(spark, d, view).core(*_TRUSS[view]).agg(F.min("src").alias("x")).first()
     return -1 if row.x is None else row.x
 
 
-CASES["b_arcfrontier_d3"] = Case(lambda s, d: _trusses(s, d).community(_truss_vertex(s, d), 1, 2), "src dst")
-CASES["b_arcclass_d3"] = Case(lambda s, d: md.ArcClassIndex(_trusses(s, d)).community(_truss_vertex(s, d), 1, 2), "src dst")
-CASES["truss_community_d3"] = Case(lambda s, d: md.truss_community(kept(s, ("tix", d), lambda: md.truss_index(_trusses(s, d))), _trusses(s, d), _truss_vertex(s, d), 1, 2), "src dst")
-CASES["exp12_truss_sizes_d3"] = Case(lambda s, d: _trusses(s, d).levels.groupBy("kc", "kf").agg(F.count("*").alias("n_arcs")), "kc kf n_arcs")
+_SEARCH = {
+    "b_arcfrontier": lambda s, d, v: _trusses(s, d, v),
+    "b_arcclass": lambda s, d, v: kept(s, ("truss-classes", d, v), lambda: md.ArcClassIndex(_trusses(s, d, v))),
+    "truss_community": _truss_summary,
+}
+for _view, _pair in _TRUSS.items():
+    _tsql = S.with_(S.triangles(S.arcs(_view)), S.ditruss(*_pair), S.weakly_labelled("lab", "truss"))
+    for _key, _make in _SEARCH.items():
+        CASES[f"{_key}_{_view}"] = Case(
+            lambda s, d, v=_view, m=_make, p=_pair: m(s, d, v).community(_truss_vertex(s, d, v), *p), "src dst", f"{_tsql} SELECT truss.src, truss.dst FROM truss JOIN lab ON lab.x = truss.src WHERE lab.comp = (SELECT comp FROM lab WHERE x = (SELECT min(src) FROM truss))"
+        )
+    CASES[f"exp11_truss_pieces_{_view}"] = Case(
+        lambda s, d, v=_view, p=_pair: _truss_summary(s, d, v).pieces(*p).groupBy("piece").agg(F.min("src").alias("first"), F.count("*").alias("n_arcs")), "first n_arcs", f"{_tsql} SELECT min(truss.src) AS first, count(*) AS n_arcs FROM truss JOIN lab ON lab.x = truss.src GROUP BY lab.comp"
+    )
+_GRID12 = {"kc": [(k, 4) for k in (0, 1, 2, 3, 4)], "kf": [(2, k) for k in (2, 4, 6, 8, 10)]}
+
+
+def _truss_sizes(spark: SparkSession, d: str, pairs: list[tuple[int, int]]) -> DataFrame:
+    """Arcs of the trusses of a parameter sweep, by the gamma test over the summary."""
+    ix = _truss_summary(spark, d, "d3").index
+    grid = spark.createDataFrame([(kc, kf, kc + 1, kf + 1) for kc, kf in pairs], "kc int, kf int, qa int, qb int")
+    rows = ix.members.where(F.col("vid").bitwiseAND(1) == 0).join(F.broadcast(grid), (F.col("alpha") >= F.col("qa")) & (F.col("beta") >= F.col("qb")))
+    return grid.select("kc", "kf").join(ix._taken(rows).groupBy("kc", "kf").agg(F.count("*").alias("n_arcs")), ["kc", "kf"], "left").fillna(0)
+
+
+for _key, _pairs in _GRID12.items():
+    CASES[f"exp12_truss_vary_{_key}_d3"] = Case(
+        lambda s, d, p=_pairs: _truss_sizes(s, d, p), "kc kf n_arcs",
+        S.with_(S.triangles(S.arcs("d3")), *[S.ditruss(kc, kf, f"t{kc}_{kf}") for kc, kf in _pairs]) + " " + " UNION ALL ".join(f"SELECT {kc} AS kc, {kf} AS kf, (SELECT count(*) FROM t{kc}_{kf}) AS n_arcs" for kc, kf in _pairs),
+    )
+CASES["exp12_truss_sizes_d3"] = Case(lambda s, d: _trusses(s, d, "d3").levels.groupBy("kc", "kf").agg(F.count("*").alias("n_arcs")), "kc kf n_arcs")
 
 # -- experiments ----------------------------------------------------------------------
 
@@ -378,9 +419,11 @@ CASES["exp3_community_g2"] = Case(lambda s, d: _batch(s, d, "g2", 5, 5, 100).gro
 
 
 def _vary_edges(spark: SparkSession, d: str) -> DataFrame:
+    """Core sizes on growing shares of the edges, through an index of each share."""
     out = None
     for tenths in (2, 4, 6, 8, 10):
-        core = peel.bicore(gr.sample_edges(edges(spark, d, "g2"), tenths), 2, 2)
+        ix = index(spark, d, "g2") if tenths == 10 else build_index(gr.sample_edges(edges(spark, d, "g2"), tenths))
+        core = peel.induced(ix.edges, ix.core_search(2, 2).select("side", "key"))
         row = core.agg(F.lit(tenths).alias("step"), (F.countDistinct("u") + F.countDistinct("v")).alias("vertices"), F.count("*").alias("edges"))
         out = row if out is None else out.unionByName(row)
     return out
@@ -390,9 +433,27 @@ CASES["exp6_vary_edges_g2"] = Case(
     _vary_edges, "step vertices edges",
     S.with_(*[S.core(f"SELECT * FROM ({S.edges('g2')}) WHERE (u * 7919 + v * 104729) % 10 < {t}", 2, 2, f"c{t}") for t in (2, 4, 6, 8, 10)]) + " " + " UNION ALL ".join(_COUNTS.format(i=t, c=f"c{t}") for t in (2, 4, 6, 8, 10)),
 )
-CASES["exp7_core_search_g4"] = Case(
-    lambda s, d: PlanarIndex.build(index(s, d, "g4")).core_search(2, 2).groupBy("comp").agg(F.count("*").alias("n")), "comp n", S.with_(S.core(S.edges("g4"), 2, 2), S.labelled("lab")) + " SELECT comp, count(*) AS n FROM lab GROUP BY comp"
-)
+#: Parameters of core search by view, near half of their maxima where the core is not empty.
+_HALF = {"g2": (5, 5), "g4": (2, 2), "g5": (2, 2), "g6": (30, 30), "g7": (3, 3), "g8": (3, 4)}
+
+
+def _planar(spark: SparkSession, d: str, view: str) -> PlanarIndex:
+    return kept(spark, ("planar", d, view), lambda: PlanarIndex.build(index(spark, d, view)))
+
+
+def _nested(spark: SparkSession, d: str, view: str) -> bl.NestedTreeIndex:
+    return kept(spark, ("base", d, "nestedtree") if view == "g4" else ("base", d, view, "nestedtree"), lambda: bl.NestedTreeIndex(edges(spark, d, view)))
+
+
+for _view, (_a, _b) in _HALF.items():
+    _parts = S.with_(S.core(S.edges(_view), _a, _b), S.labelled("lab")) + " SELECT comp, count(*) AS n FROM lab GROUP BY comp"
+    CASES[f"exp7_core_search_{_view}"] = Case(lambda s, d, v=_view, a=_a, b=_b: _planar(s, d, v).core_search(a, b).groupBy("comp").agg(F.count("*").alias("n")), "comp n", _parts)
+    CASES[f"exp7_nested_tree_{_view}"] = Case(lambda s, d, v=_view, a=_a, b=_b: _nested(s, d, v).core_search(a, b).groupBy("comp").agg(F.count("*").alias("n")), "comp n", _parts)
+    if _view not in ("g2", "g4"):
+        CASES[f"exp3_community_{_view}"] = Case(
+            lambda s, d, v=_view, a=_a, b=_b: _batch(s, d, v, a, b, 100).groupBy("qid").agg(F.count("*").alias("n")), "qid n",
+            S.with_(S.core(S.edges(_view), _a, _b), S.labelled("lab"), f"qs AS ({_SAMPLE.format(n=100)})") + " SELECT qid, count(*) AS n FROM qs JOIN lab USING (comp) GROUP BY qid",
+        )
 
 
 _SIZED = {"levellist": bl.LevelListIndex, "frontier": bl.FrontierIndex, "nestedtree": bl.NestedTreeIndex}

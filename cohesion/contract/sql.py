@@ -124,3 +124,44 @@ def index(view: str, mode: str = "bridged") -> str:
 
 
 SIDE = "CASE WHEN vid % 2 = 0 THEN 'U' ELSE 'V' END AS side, vid // 2 AS key"
+
+
+def dicore(source: str, k: int, l: int) -> str:
+    """CTEs ending in core(src, dst): arcs of the (k, l)-core of a directed graph."""
+    ends = "SELECT r, x, sum(o) AS o, sum(i) AS i FROM (SELECT r, src AS x, 1 AS o, 0 AS i FROM p UNION ALL SELECT r, dst, 0, 1 FROM p) GROUP BY r, x"
+    bad = f"CAST(s.o < {l} OR s.i < {k} OR t.o < {l} OR t.i < {k} AS INT)"
+    judged = f"SELECT *, max(bad) OVER (PARTITION BY r) AS worst FROM (SELECT p.r, p.src, p.dst, {bad} AS bad FROM p JOIN ({ends}) s ON s.r = p.r AND s.x = p.src JOIN ({ends}) t ON t.r = p.r AND t.x = p.dst)"
+    return f"""p AS (SELECT 0 AS r, src, dst FROM ({source}) UNION ALL SELECT r + 1, src, dst FROM ({judged}) WHERE bad = 0 AND worst = 1),
+    core AS (SELECT src, dst FROM ({judged}) WHERE worst = 0)"""
+
+
+def triangles(source: str) -> str:
+    """CTEs ending in tri: each 3-cycle (flow 0) and transitive triangle (flow 1) once, with its arcs."""
+    return f"""arc AS MATERIALIZED ({source}),
+    tri AS MATERIALIZED (
+      SELECT 0 AS flow, a.src AS s1, a.dst AS t1, b.src AS s2, b.dst AS t2, c.src AS s3, c.dst AS t3 FROM arc a JOIN arc b ON b.src = a.dst JOIN arc c ON c.src = b.dst AND c.dst = a.src WHERE a.src < b.src AND a.src < c.src
+      UNION ALL SELECT 1, a.src, a.dst, b.src, b.dst, c.src, c.dst FROM arc a JOIN arc b ON b.src = a.dst JOIN arc c ON c.src = a.src AND c.dst = b.dst)"""
+
+
+def ditruss(kc: int, kf: int, name: str = "truss") -> str:
+    """CTEs ending in ``name``(src, dst), after ``triangles``: the (kc, kf)-truss by rounds that drop all violators."""
+    alive = " ".join(f"JOIN {{p}} p{i} ON p{i}.src = t.s{i} AND p{i}.dst = t.t{i}" for i in (1, 2, 3))
+    sides = " UNION ALL ".join(f"SELECT flow, s{i} AS s, t{i} AS t FROM a" for i in (1, 2, 3))
+    judged = f"""SELECT *, max(bad) OVER () AS worst FROM (
+      WITH a AS (SELECT t.* FROM tri t {alive}), n AS (SELECT s, t, count(*) FILTER (flow = 0) AS c, count(*) FILTER (flow = 1) AS f FROM ({sides}) GROUP BY s, t)
+      SELECT p.r, p.src, p.dst, CAST(coalesce(n.c, 0) < {kc} OR coalesce(n.f, 0) < {kf} AS INT) AS bad FROM {{p}} p LEFT JOIN n ON n.s = p.src AND n.t = p.dst)"""
+    last = f"(SELECT * FROM {name}_p WHERE r = (SELECT max(r) FROM {name}_p))"
+    return f"""{name}_p AS (SELECT 0 AS r, src, dst FROM arc UNION ALL SELECT r + 1, src, dst FROM ({judged.format(p=f"{name}_p")}) WHERE bad = 0 AND worst = 1),
+    {name} AS (SELECT src, dst FROM ({judged.format(p=last)}) WHERE worst = 0)"""
+
+
+def weakly_labelled(name: str, source: str) -> str:
+    """CTEs ending in ``name``(x, comp): least vertex of the weak component of each end of the arcs of a CTE."""
+    return f"""
+    {name}_near AS (SELECT src AS x, dst AS y FROM {source} UNION ALL SELECT dst, src FROM {source}),
+    {name}_label(x, l) USING KEY (x) AS (
+      SELECT DISTINCT x, x FROM {name}_near
+      UNION
+      SELECT n.y, min(s.l) FROM {name}_label s JOIN {name}_near n ON s.x = n.x JOIN recurring.{name}_label c ON c.x = n.y WHERE s.l < c.l GROUP BY n.y
+    ),
+    {name} AS (SELECT x, l AS comp FROM {name}_label)"""

@@ -65,3 +65,15 @@ def group_counts(members: DataFrame, delta: int) -> DataFrame:
     """(node_id, alpha, beta, n_groups, bound): groups of each node under its bound."""
     counted = members.groupBy("node_id", "alpha", "beta").agg(F.countDistinct("gamma", "bar").alias("n_groups"))
     return counted.withColumn("bound", F.when(F.col("alpha") <= delta, F.col("alpha")).otherwise(F.col("beta")).cast("long"))
+
+
+def component_from_groups(members: DataFrame, labels: DataFrame, alpha: int, beta: int, mode: str = "bridged", delta: int = 0) -> DataFrame:
+    """(comp, vid): the components of a core put together from whole groups, each vertex once in the exact modes.
+
+    A group goes with the component around the vertex that its node is named by; labels
+    (vid, comp) has these, for all vertices or only those.
+    """
+    atoms = members.groupBy("node_id", "alpha", "beta", F.col("comp").alias("name"), "gamma", "bar").agg(F.collect_list("vid").alias("vids"))
+    taken = atoms.where((F.col("alpha") >= alpha) & (F.col("beta") >= beta) & takes_member(mode, alpha, beta, delta))
+    placed = taken.join(labels.select(F.col("vid").alias("name"), F.col("comp").alias("around")), "name")
+    return placed.select(F.col("around").alias("comp"), F.explode("vids").alias("vid"))

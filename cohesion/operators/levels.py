@@ -164,6 +164,21 @@ def degeneracy(edges: DataFrame) -> int:
     return low
 
 
+def beta_levels_peel(edges: DataFrame, alpha: int) -> DataFrame:
+    """(side, key, level) at one fixed alpha by exact distributed peeling, each core inside the one before."""
+    from cohesion.operators.peel import bicore
+
+    core, beta, rows = bicore(edges, alpha, 1), 1, None
+    while core.head(1):
+        upper, lower = (core.select(F.lit(side).alias("side"), F.col(c).alias("key")).distinct() for side, c in (("U", "u"), ("V", "v")))
+        part = upper.unionByName(lower).withColumn("level", F.lit(beta))
+        rows = part if rows is None else rows.unionByName(part)
+        beta += 1
+        core = bicore(core, alpha, beta)
+    rows = rows if rows is not None else edges.sparkSession.createDataFrame([], "side string, key long, level int")
+    return rows.groupBy("side", "key").agg(F.max("level").alias("level"))
+
+
 def core_levels(edges: DataFrame, method: str = "auto") -> tuple[DataFrame, DataFrame, int]:
     """(levels at fixed alpha, levels at fixed beta, delta), each level table for 1..delta."""
     simple = materialise(edges.select("u", "v").distinct(), "simple-edges")

@@ -2,10 +2,13 @@
 
 from __future__ import annotations
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from cohesion.functions.columns import node_name
+from cohesion.operators.components import connected_components
 from cohesion.operators.nodes import maximum_forest
 from cohesion.session import materialise
 from cohesion.sources.graphs import encode
@@ -45,11 +48,14 @@ def links_edges(edges: DataFrame, members: DataFrame) -> DataFrame:
     have the same least beta the one with the largest alpha stays.
     """
     _, coded = encode(edges)
-    stairs = members.groupBy("vid").agg(F.array_sort(F.collect_list(F.struct("alpha", "beta", "node_id"))).alias("stairs"))
-    stairs = materialise(stairs, "stairs")
-    joined = coded.join(stairs.select(F.col("vid").alias("u"), F.col("stairs").alias("x")), "u").join(stairs.select(F.col("vid").alias("v"), F.col("stairs").alias("y")), "v")
-    # Equal pairs of staircases give equal links; few of them differ, so they meet before the merge.
-    joined = joined.select("x", "y").distinct()
+    of_vertex = members.groupBy("vid").agg(F.array_sort(F.collect_list(F.struct("alpha", "beta", "comp"))).alias("stairs"))
+    of_vertex = materialise(of_vertex, "stairs")
+    # Vertices with equal staircases share a number, so edges carry two numbers and few distinct pairs are left.
+    numbers = materialise(of_vertex.select("stairs").distinct().select("stairs", F.monotonically_increasing_id().alias("stair")), "stair-numbers")
+    named = materialise(of_vertex.join(numbers, "stairs").select("vid", "stair"), "vertex-stairs")
+    joined = coded.join(named.select(F.col("vid").alias("u"), F.col("stair").alias("sx")), "u").join(named.select(F.col("vid").alias("v"), F.col("stair").alias("sy")), "v")
+    joined = joined.select("sx", "sy").distinct()
+    joined = joined.join(numbers.select(F.col("stair").alias("sx"), F.col("stairs").alias("x")), "sx").join(numbers.select(F.col("stair").alias("sy"), F.col("stairs").alias("y")), "sy").select("x", "y")
 
     def first_beyond(name: str, cut):
         return F.get(F.filter(F.col(name), lambda e: e["alpha"] >= cut), F.lit(0))
@@ -60,7 +66,9 @@ def links_edges(edges: DataFrame, members: DataFrame) -> DataFrame:
     staged = joined.select(full.alias("steps"))
     low_beta = lambda s: F.least(s["n"]["beta"], s["m"]["beta"])
     last = F.filter("steps", lambda s, i: (i == F.size("steps") - 1) | (low_beta(s) > low_beta(F.get("steps", i + 1))))
-    return _tagged(staged.select(F.explode(last).alias("s")).select("s.n", "s.m"), "edge")
+    steps = staged.select(F.explode(last).alias("s")).select("s.n", "s.m").distinct()
+    node = lambda c: F.struct(node_name(F.col(f"{c}.alpha"), F.col(f"{c}.beta"), F.col(f"{c}.comp")).alias("node_id"), F.col(f"{c}.alpha").alias("alpha"), F.col(f"{c}.beta").alias("beta"))
+    return _tagged(steps.select(node("n").alias("n"), node("m").alias("m")), "edge")
 
 
 def candidate_links(edges: DataFrame, members: DataFrame) -> DataFrame:
@@ -70,71 +78,98 @@ def candidate_links(edges: DataFrame, members: DataFrame) -> DataFrame:
 
 
 class _Union:
-    def __init__(self):
-        self.parent: dict[str, str] = {}
-
-    def root(self, x: str) -> str:
-        while (up := self.parent.setdefault(x, x)) != x:
-            self.parent[x] = self.parent.setdefault(up, up)
-            x = self.parent[x]
-        return x
-
-    def join(self, a: str, b: str) -> bool:
-        a, b = self.root(a), self.root(b)
-        self.parent[max(a, b)] = min(a, b)
+    def __init__(self, n: int):
+        self.parent = list(range(n))
+
+    def join(self, a: int, b: int) -> bool:
+        parent = self.parent
+        while parent[a] != a:
+            parent[a] = a = parent[parent[a]]
+        while parent[b] != b:
+            parent[b] = b = parent[parent[b]]
+        parent[max(a, b)] = min(a, b)
         return a != b
 
 
+def spanning_forest(n: int, src: np.ndarray, dst: np.ndarray, ordered: np.ndarray) -> np.ndarray:
+    """Of the links named by ``ordered``, best first, those that join components."""
+    sets = _Union(n)
+    return np.array([i for i, a, b in zip(ordered.tolist(), src[ordered].tolist(), dst[ordered].tolist()) if sets.join(a, b)], dtype=np.int64)
+
+
+def _coded(links: pd.DataFrame) -> tuple[int, np.ndarray, np.ndarray]:
+    names, ends = np.unique(np.concatenate([links["src"], links["dst"]]).astype(str), return_inverse=True)
+    return len(names), ends[: len(links)], ends[len(links) :]
+
+
 def _prune_global(links: pd.DataFrame) -> pd.DataFrame:
     """One pass over links in falling max query pair; only same-vertex links may go."""
-    ordered = links.sort_values(["mq_alpha", "mq_beta", "kind", "src", "dst"], ascending=[False, False, True, True, True])
-    sets = _Union()
-    ordered["kept"] = [sets.join(r.src, r.dst) or r.kind == "edge" for r in ordered.itertuples()]
-    return ordered
+    links = links.sort_values(["mq_alpha", "mq_beta", "src", "dst"], ascending=[False, False, True, True]).reset_index(drop=True)
+    kept = (links["kind"] == "edge").to_numpy().copy()
+    kept[spanning_forest(*_coded(links), np.arange(len(links)))] = True
+    return links.assign(kept=kept)
 
 
 def _prune_levels(links: pd.DataFrame, floor: int = 0) -> pd.DataFrame:
-    """For each alpha level a spanning forest of largest beta over the links that reach it; what is kept already comes first."""
+    """For each alpha level the spanning forest of largest beta over the links that reach it.
+
+    The forest of a level lies in that of the level above and the links new at the level,
+    so a link is looked at again only while it is in a forest.  Levels below ``floor`` are
+    left as they are: links that a column ``kept`` keeps stay.
+    """
     links = links.sort_values(["mq_beta", "mq_alpha", "src", "dst"], ascending=[False, False, True, True]).reset_index(drop=True)
-    kept = links["kept"].to_numpy(dtype=bool).copy() if "kept" in links else pd.Series(False, index=links.index).to_numpy().copy()
-    for level in sorted(set(links["mq_alpha"]), reverse=True):
+    kept = links["kept"].to_numpy(dtype=bool).copy() if "kept" in links and floor else np.zeros(len(links), dtype=bool)
+    n, src, dst = _coded(links)
+    alpha, forest = links["mq_alpha"].to_numpy(), np.zeros(0, dtype=np.int64)
+    for level in sorted(set(alpha.tolist()), reverse=True):
         if level < floor:
             break
-        part = links[links["mq_alpha"] >= level].assign(fresh=lambda x: ~kept[x.index])
-        sets = _Union()
-        for i, r in part.sort_values(["mq_beta", "fresh"], ascending=[False, True], kind="stable").iterrows():
-            if sets.join(r["src"], r["dst"]):
-                kept[i] = True
+        forest = spanning_forest(n, src, dst, np.sort(np.concatenate([forest, np.flatnonzero(alpha == level)])))
+        kept[forest] = True
     return links.assign(kept=kept)
 
 
-def prune(links: DataFrame, mode: str = "per_level") -> DataFrame:
+def prune(links: DataFrame, mode: str = "per_level", task_links: int = TASK_LINKS, floor: int = 0) -> DataFrame:
     """links with ``kept``: per_level keeps every component of every query connected.
 
     global is the single ordered pass; it can cut a query apart (an ablation), none keeps
-    all.  Beyond TASK_LINKS the per-level forests are computed by distributed rounds.
+    all.  Up to ``task_links`` links one task prunes in memory, beyond that distributed
+    forests do; links are ordered alike, so both keep the same ones.
     """
     if mode == "none":
         return links.withColumn("kept", F.lit(True))
     if mode not in ("global", "per_level"):
         raise ValueError(f"unknown prune mode {mode}")
     links = materialise(links, "links")
-    if links.count() <= TASK_LINKS:
-        task = _prune_global if mode == "global" else _prune_levels
-        columns = LINK_SCHEMA.split(", ")
-        names = [c.split()[0] for c in columns]
+    names = [c.split()[0] for c in LINK_SCHEMA.split(", ")]
+    if links.count() <= task_links:
+        task = _prune_global if mode == "global" else lambda pdf: _prune_levels(pdf, floor)
         return links.groupBy(F.lit(1).alias("one")).applyInPandas(lambda pdf: task(pdf)[names], LINK_SCHEMA)
+    return _prune_distributed(links, mode).select(*names)
+
+
+def _prune_distributed(links: DataFrame, mode: str) -> DataFrame:
+    """The same forests by rounds; for per_level over (level, node) vertices, a link in each level it reaches."""
+    plain = links.drop("kept")
     if mode == "global":
-        raise ValueError("global pruning is sequential; use per_level for a graph of this size")
-    return _prune_distributed(links)
-
-
-def _prune_distributed(links: DataFrame) -> DataFrame:
-    """Per-level forests by rounds over (level, node) vertices; links are replicated by level at most alpha times."""
-    levels = links.select(F.col("mq_alpha").alias("level_alpha")).distinct()
-    spread = links.join(levels, F.col("mq_alpha") >= F.col("level_alpha"))
-    name = lambda c: F.concat_ws("#", F.col("level_alpha").cast("string"), F.col(c))
-    forest = maximum_forest(spread.select(name("src").alias("a"), name("dst").alias("b"), F.col("mq_beta").alias("level")))
-    kept = forest.select(F.substring_index("a", "#", -1).alias("x"), F.substring_index("b", "#", -1).alias("y"), F.col("level").alias("mq_beta"))
-    kept = kept.select(F.least("x", "y").alias("src"), F.greatest("x", "y").alias("dst"), "mq_beta").distinct().withColumn("kept", F.lit(True))
-    return links.join(kept, ["src", "dst", "mq_beta"], "left").fillna(False, ["kept"]).select(*[c.split()[0] for c in LINK_SCHEMA.split(", ")])
+        forest = maximum_forest(plain.select(F.col("src").alias("a"), F.col("dst").alias("b"), F.col("mq_alpha").alias("level"), F.col("mq_beta").alias("tie")))
+        found = forest.select(F.col("a").alias("src"), F.col("b").alias("dst"), F.lit(True).alias("chosen"))
+        return plain.join(found, ["src", "dst"], "left").withColumn("kept", F.coalesce("chosen", F.lit(False)) | (F.col("kind") == "edge"))
+    levels = plain.select(F.col("mq_alpha").alias("at")).distinct()
+    spread = plain.withColumn("at", F.explode(F.sequence(F.lit(1), F.col("mq_alpha")))).join(levels, "at", "left_semi")
+    place = lambda c: F.struct("at", F.col(c).alias("node"))
+    forest = maximum_forest(spread.select(place("src").alias("a"), place("dst").alias("b"), F.col("mq_beta").alias("level"), F.col("mq_alpha").alias("tie")))
+    found = forest.select(F.col("a.node").alias("src"), F.col("b.node").alias("dst")).distinct().withColumn("chosen", F.lit(True))
+    return plain.join(found, ["src", "dst"], "left").withColumn("kept", F.coalesce("chosen", F.lit(False)))
+
+
+def is_redundant(links: DataFrame, src: str, dst: str) -> bool:
+    """Whether one link can go: its ends stay connected by other links whose max query pairs reach its own."""
+    low, high = min(src, dst), max(src, dst)
+    mine = (F.col("src") == low) & (F.col("dst") == high)
+    row = links.where(mine).select("mq_alpha", "mq_beta").head(1)
+    if not row:
+        raise ValueError("no such link")
+    part = links.where(~mine & (F.col("mq_alpha") >= row[0]["mq_alpha"]) & (F.col("mq_beta") >= row[0]["mq_beta"]))
+    labels = connected_components(part, "src", "dst").where(F.col("vertex").isin(low, high))
+    return labels.agg(F.count("*") == 2, F.countDistinct("component") == 1).first()[:] == (True, True)

@@ -53,30 +53,32 @@ def threshold_labels(u: np.ndarray, v: np.ndarray, level: np.ndarray, thresholds
 def maximum_forest(edges: DataFrame) -> DataFrame:
     """Edges (a, b, level) of a spanning forest of largest total level, by rounds of best outgoing edges.
 
-    Ties go to the least (a, b).  Components double in size each round.
+    Ties go to the largest ``tie`` (if there is such a column), then to the least (a, b).
+    Ends may be of any orderable type.  Components double in size each round.
     """
-    current = materialise(edges.select("a", "b", "level"), "forest-edges")
+    tie = F.col("tie") if "tie" in edges.columns else F.lit(0).alias("tie")
+    current = materialise(edges.select("a", "b", "level", tie), "forest-edges")
     labels, chosen = None, None
     for _ in range(MAX_ROUNDS):
         if labels is None:
-            open_edges = current.select("a", "b", "level", F.col("a").alias("ca"), F.col("b").alias("cb"))
+            open_edges = current.select("a", "b", "level", "tie", F.col("a").alias("ca"), F.col("b").alias("cb"))
         else:
             first = labels.select(F.col("vertex").alias("a"), F.col("component").alias("ca"))
             second = labels.select(F.col("vertex").alias("b"), F.col("component").alias("cb"))
             joined = current.join(first, "a", "left").join(second, "b", "left")
-            open_edges = joined.select("a", "b", "level", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
+            open_edges = joined.select("a", "b", "level", "tie", F.coalesce("ca", "a").alias("ca"), F.coalesce("cb", "b").alias("cb"))
         open_edges = materialise(open_edges.where("ca != cb"), "open")
         if not open_edges.head(1):
             break
-        ends = open_edges.select(F.explode(F.array("ca", "cb")).alias("c"), F.struct((-F.col("level")).alias("n"), "a", "b").alias("e"))
+        ends = open_edges.select(F.explode(F.array("ca", "cb")).alias("c"), F.struct((-F.col("level")).alias("n"), (-F.col("tie")).alias("t"), "a", "b").alias("e"))
         best = ends.groupBy("c").agg(F.min("e").alias("e")).select("e.a", "e.b", (-F.col("e.n")).alias("level")).distinct()
         chosen = materialise(best if chosen is None else chosen.unionByName(best).distinct(), "chosen")
         labels = materialise(connected_components(chosen), "forest-labels")
-        current = open_edges.select("a", "b", "level")
-    return chosen if chosen is not None else current
+        current = open_edges.select("a", "b", "level", "tie")
+    return chosen if chosen is not None else current.select("a", "b", "level")
 
 
-def _fixed_edges(edges: DataFrame, levels: DataFrame, used: DataFrame) -> DataFrame:
+def fixed_edges(edges: DataFrame, levels: DataFrame, used: DataFrame) -> DataFrame:
     """(k, a, b, level) of the edges inside the cores of each used k; level is the least of the ends'."""
     _, coded = encode(edges)
     vid = F.when(F.col("side") == "U", F.col("key") * 2).otherwise(F.col("key") * 2 + 1)
@@ -86,14 +88,37 @@ def _fixed_edges(edges: DataFrame, levels: DataFrame, used: DataFrame) -> DataFr
     return both.select("k", F.col("u").alias("a"), F.col("v").alias("b"), F.least("lu", "lv").alias("level"))
 
 
-_WIDE = 1 << 40
+def reduced(fixed: DataFrame) -> DataFrame:
+    """Replace the edges of every k by a maximum forest: same components at every threshold."""
+    place = lambda c: F.struct("k", F.col(c).alias("vid"))
+    forest = maximum_forest(fixed.select(place("a").alias("a"), place("b").alias("b"), "level"))
+    return forest.select(F.col("a.k").alias("k"), F.col("a.vid").alias("a"), F.col("b.vid").alias("b"), "level")
 
 
-def _reduced(fixed: DataFrame) -> DataFrame:
-    """Replace the edges of every k by a maximum forest: same components at every threshold."""
-    coded = fixed.select((F.col("k") * _WIDE + F.col("a")).alias("a"), (F.col("k") * _WIDE + F.col("b")).alias("b"), "level")
-    forest = maximum_forest(coded)
-    return forest.select(F.floor(F.col("a") / _WIDE).cast("int").alias("k"), F.pmod("a", F.lit(_WIDE)).alias("a"), F.pmod("b", F.lit(_WIDE)).alias("b"), "level")
+def labels_by_rounds(fixed: DataFrame, wanted: DataFrame) -> DataFrame:
+    """(k, vid, level, comp) for the wanted (k, vid, level), all k at once, by falling levels.
+
+    The labels of one level are the vertices of the next, so each edge is joined once, and
+    no task holds the graph of a fixed parameter.
+    """
+    spark = fixed.sparkSession
+    bands = sorted((r["level"] for r in fixed.select("level").union(wanted.select("level")).distinct().collect()), reverse=True)
+    labels = spark.createDataFrame([], fixed.select("k", F.col("a").alias("vid"), F.col("a").alias("comp")).schema)
+    out = spark.createDataFrame([], "k int, vid long, level int, comp long")
+    asked = {r["level"] for r in wanted.select("level").distinct().collect()}
+    for band in bands:
+        new = fixed.where(F.col("level") == band)
+        near = lambda c: labels.select("k", F.col("vid").alias(c), F.col("comp").alias(f"c{c}"))  # noqa: B023, E731
+        moved = new.join(near("a"), ["k", "a"], "left").join(near("b"), ["k", "b"], "left")
+        moved = materialise(moved.select("k", "a", "b", F.coalesce("ca", "a").alias("x"), F.coalesce("cb", "b").alias("y")), "band")
+        joined = connected_components(moved.select(F.struct("k", F.col("x").alias("vid")).alias("x"), F.struct("k", F.col("y").alias("vid")).alias("y")), "x", "y")
+        joined = joined.select(F.col("vertex.k").alias("k"), F.col("vertex.vid").alias("comp"), F.col("component.vid").alias("root"))
+        fresh = moved.select("k", F.explode(F.array("a", "b")).alias("vid")).distinct().join(labels, ["k", "vid"], "left_anti").withColumn("comp", F.col("vid"))
+        every = labels.unionByName(fresh.select("k", "vid", "comp"))
+        labels = materialise(every.join(joined, ["k", "comp"], "left").select("k", "vid", F.coalesce("root", "comp").alias("comp")), "band-labels")
+        if band in asked:
+            out = out.unionByName(wanted.where(F.col("level") == band).join(labels, ["k", "vid"]).select("k", "vid", "level", "comp"))
+    return out
 
 
 def _label_task(part: pd.DataFrame, wanted: pd.DataFrame) -> pd.DataFrame:
@@ -109,26 +134,30 @@ def _label_task(part: pd.DataFrame, wanted: pd.DataFrame) -> pd.DataFrame:
     return pd.concat(out) if out else pd.DataFrame({"k": np.array([], "int32"), "vid": np.array([], "int64"), "level": np.array([], "int32"), "comp": np.array([], "int64")})
 
 
-def _components_at(edges: DataFrame, levels: DataFrame, wanted: DataFrame, reduce: bool) -> DataFrame:
+def _components_at(edges: DataFrame, levels: DataFrame, wanted: DataFrame, reduce: bool, task_edges: int) -> DataFrame:
     """(k, vid, level, comp) for the wanted (k, vid, level)."""
-    fixed = _fixed_edges(edges, levels, wanted.select("k").distinct())
+    fixed = fixed_edges(edges, levels, wanted.select("k").distinct())
     if reduce:
-        fixed = _reduced(fixed)
+        fixed = materialise(reduced(fixed), "forests")
+        largest = fixed.groupBy("k").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 0
+        if largest > task_edges:
+            return labels_by_rounds(fixed, wanted)
     return fixed.groupBy("k").cogroup(wanted.groupBy("k")).applyInPandas(_label_task, "k int, vid long, level int, comp long")
 
 
-def assign_nodes(edges: DataFrame, pairs: DataFrame, by_alpha: DataFrame, by_beta: DataFrame, delta: int, reduce: bool | None = None) -> DataFrame:
+def assign_nodes(edges: DataFrame, pairs: DataFrame, by_alpha: DataFrame, by_beta: DataFrame, delta: int, reduce: bool | None = None, task_edges: int = TASK_EDGES) -> DataFrame:
     """(vid, alpha, beta, pos, comp, node_id): frontier entries with the component they stand for.
 
     comp is the least vid of the whole component.  Entries up to delta are labelled in the
     graph of their alpha, the others in that of their beta.  A fixed parameter whose
-    edges are too many for a task is reduced to a maximum spanning forest first.
+    edges are too many for a task is reduced to a maximum spanning forest first; one whose
+    forest is too large as well is labelled by rounds.
     """
     if reduce is None:
-        reduce = edges.count() > TASK_EDGES
+        reduce = edges.count() > task_edges
     low = pairs.where(F.col("alpha") <= delta).select(F.col("alpha").alias("k"), "vid", F.col("beta").alias("level"))
     high = pairs.where(F.col("alpha") > delta).select(F.col("beta").alias("k"), "vid", F.col("alpha").alias("level"))
-    first = _components_at(edges, by_alpha, low, reduce).select("vid", F.col("k").alias("alpha"), F.col("level").alias("beta"), "comp")
-    second = _components_at(edges, by_beta, high, reduce).select("vid", F.col("level").alias("alpha"), F.col("k").alias("beta"), "comp")
+    first = _components_at(edges, by_alpha, low, reduce, task_edges).select("vid", F.col("k").alias("alpha"), F.col("level").alias("beta"), "comp")
+    second = _components_at(edges, by_beta, high, reduce, task_edges).select("vid", F.col("level").alias("alpha"), F.col("k").alias("beta"), "comp")
     found = pairs.join(first.unionByName(second), ["vid", "alpha", "beta"])
     return found.withColumn("node_id", node_name(F.col("alpha"), F.col("beta"), F.col("comp")))

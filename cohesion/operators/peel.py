@@ -41,6 +41,15 @@ def bicomponents(edges: DataFrame, alpha: int, beta: int) -> DataFrame:
     return decode(component_labels(bicore(edges, alpha, beta))).select("comp", "vid", "side", "key")
 
 
+def core_search_online(edges: DataFrame, alpha: int, beta: int) -> DataFrame:
+    """(comp, n_u, n_v, n_edges) of every component of the bi-core, nothing stored before."""
+    core = bicore(edges, alpha, beta)
+    labels = materialise(component_labels(core), "online-labels")
+    sizes = decode(labels).groupBy("comp").agg(F.count_if(F.col("side") == "U").alias("n_u"), F.count_if(F.col("side") == "V").alias("n_v"))
+    inner = core.join(decode(labels).where("side = 'U'").select(F.col("key").alias("u"), "comp"), "u").groupBy("comp").agg(F.count("*").alias("n_edges"))
+    return sizes.join(inner, "comp").select("comp", "n_u", "n_v", "n_edges")
+
+
 def community_online(edges: DataFrame, q: int, alpha: int, beta: int) -> DataFrame:
     """(vid, side, key) of the component of the bi-core that holds vertex q; empty if none does."""
     labels = bicomponents(edges, alpha, beta)

@@ -6,11 +6,20 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
+def _unused(name: str, *frames: DataFrame) -> str:
+    """A column name that none of the frames has."""
+    taken = {c.lower() for frame in frames for c in frame.columns}
+    while name in taken:
+        name += "_"
+    return name
+
+
 def salted_join(left: DataFrame, right: DataFrame, on: list[str], salts: int = 8) -> DataFrame:
     """Inner join with the rows of a hot left key dealt over ``salts`` partitions; right rows are repeated as often."""
+    name = _unused("salt", left, right)
     salt = F.pmod(F.xxhash64(*left.columns), F.lit(salts)).cast("int")
-    spread = right.withColumn("__salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
-    return left.withColumn("__salt", salt).join(spread, [*on, "__salt"]).drop("__salt")
+    spread = right.withColumn(name, F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    return left.withColumn(name, salt).join(spread, [*on, name]).drop(name)
 
 
 def asof_join(events: DataFrame, history: DataFrame, key: str, at: str, value: str) -> DataFrame:
@@ -18,12 +27,13 @@ def asof_join(events: DataFrame, history: DataFrame, key: str, at: str, value: s
 
     One union and one window; no range join.
     """
+    kind = _unused("kind", events, history)
     out = [c for c in events.columns if c != value]
-    rows = events.select(*out, F.lit(None).cast(history.schema[value].dataType).alias(value), F.lit(1).alias("__kind"))
+    rows = events.select(*out, F.lit(None).cast(history.schema[value].dataType).alias(value), F.lit(1).alias(kind))
     filler = [F.col(c) if c in (key, at) else F.lit(None).cast(events.schema[c].dataType).alias(c) for c in out]
-    past = history.select(*filler, value, F.lit(0).alias("__kind"))
-    upto = Window.partitionBy(key).orderBy(at, "__kind").rowsBetween(Window.unboundedPreceding, 0)
-    return past.unionByName(rows).withColumn(value, F.last(value, ignorenulls=True).over(upto)).where("__kind = 1").select(*out, value)
+    past = history.select(*filler, value, F.lit(0).alias(kind))
+    upto = Window.partitionBy(key).orderBy(at, kind).rowsBetween(Window.unboundedPreceding, 0)
+    return past.unionByName(rows).withColumn(value, F.last(value, ignorenulls=True).over(upto)).where(F.col(kind) == 1).select(*out, value)
 
 
 def interval_join(left: DataFrame, right: DataFrame, key: str, at: str, seconds: int) -> DataFrame:

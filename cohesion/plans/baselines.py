@@ -6,18 +6,19 @@ vid, side, key), ``stored()`` (vertex entries) and ``fetched(q, alpha, beta)``.
 
 from __future__ import annotations
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import core_levels
-from cohesion.operators.nodes import assign_nodes
+from cohesion.operators.nodes import TASK_EDGES, fixed_edges, reduced, threshold_labels
 from cohesion.operators.peel import component_labels
 from cohesion.session import materialise
 from cohesion.sources.graphs import check_positive, decode
 
 
-
 def _vid():
     return F.when(F.col("side") == "U", F.col("key") * 2).otherwise(F.col("key") * 2 + 1)
 
@@ -75,56 +76,105 @@ def _inner_edges(edges: DataFrame, answer: DataFrame) -> int:
     return edges.join(upper, "u", "left_semi").join(lower, "v", "left_semi").count()
 
 
+_TREE = "k int, vid long, level int, comp long, pre int, post int, up_level int"
+
+
+def _tree_task(part: pd.DataFrame, wanted: pd.DataFrame) -> pd.DataFrame:
+    """The tree of components of one fixed parameter: each vertex with the node of its own level.
+
+    A node is a component at a level that some vertex has as its own; its parent is the
+    component of the next lower such level around it.  pre numbers nodes parents first, post
+    is the last number below a node.
+    """
+    if not len(part) or not len(wanted):
+        return pd.DataFrame({c.split()[0]: pd.Series(dtype="int64") for c in _TREE.split(", ")})
+    by_level = dict(iter(wanted.groupby("level")["vid"]))
+    nodes, children, owners, tops = [], [], [], {}
+    for level, vertices, comp in threshold_labels(part["a"].to_numpy(), part["b"].to_numpy(), part["level"].to_numpy(), wanted["level"].to_numpy()):
+        vids = by_level[level].to_numpy()
+        own = comp[np.searchsorted(vertices, vids)]
+        merged: dict[int, list[int]] = {}
+        for least, held in tops.items():
+            merged.setdefault(int(comp[np.searchsorted(vertices, least)]), []).extend(held)
+        first = len(nodes)
+        found, number = np.unique(own, return_inverse=True)
+        for c in found.tolist():
+            children.append(merged.get(c, []))
+            merged[c] = [len(nodes)]
+            nodes.append((level, c))
+        owners.append((vids, first + number))
+        tops = merged
+    pre, post, up = np.zeros(len(nodes), int), np.zeros(len(nodes), int), np.zeros(len(nodes), int)
+    stack, at = [(n, 0) for held in tops.values() for n in held], 0
+    while stack:
+        node, over = stack.pop()
+        if node < 0:
+            post[~node] = at - 1
+            continue
+        pre[node], up[node], at = at, over, at + 1
+        stack.append((~node, 0))
+        stack += [(n, nodes[node][0]) for n in children[node]]
+    vids, of = (np.concatenate([o[i] for o in owners]) for i in (0, 1))
+    level, comp = np.array(nodes, dtype=np.int64).T
+    return pd.DataFrame({"k": int(wanted["k"].iloc[0]), "vid": vids, "level": level[of], "comp": comp[of], "pre": pre[of], "post": post[of], "up_level": up[of]})
+
+
 class LevelTreeIndex(_Searcher):
-    """For each fixed parameter a tree of components by falling level.
+    """For each fixed parameter up to delta a tree of components by falling level.
 
-    nodes has each vertex once a tree, at the component of its own level; parents links
-    components of different levels that meet.  A search takes the part of one tree above
-    its threshold and joins it along those links.
+    members has each vertex once a tree, at the component of its own level.  nodes has the
+    components with their interval of pre-order numbers and the level of their parent (0: none).
+    A search climbs from the vertex's node to the last ancestor above the threshold, and the
+    answer is one interval of members.
     """
 
-    def __init__(self, edges: DataFrame):
+    def __init__(self, edges: DataFrame, task_edges: int = TASK_EDGES):
         self.edges = materialise(edges.select("u", "v").distinct(), "edges")
         by_alpha, by_beta, self.delta = core_levels(self.edges)
-        tables = []
+        reduce, tables = self.edges.count() > task_edges, []
         for dim, levels in (("alpha", by_alpha), ("beta", by_beta)):
-            own = levels.select(_vid().alias("vid"), "k", "level")
-            pairs = own.select("vid", F.col("k").alias("alpha"), F.col("level").alias("beta"), F.lit(1).alias("pos")) if dim == "alpha" else own.select("vid", F.col("level").alias("alpha"), F.col("k").alias("beta"), F.lit(1).alias("pos"))
-            split = self.delta if dim == "alpha" else 0
-            placed = assign_nodes(self.edges, pairs, by_alpha, by_beta, split)
-            fixed, free = ("alpha", "beta") if dim == "alpha" else ("beta", "alpha")
-            tables.append(placed.select(F.lit(dim).alias("dim"), F.col(fixed).alias("k"), F.col(free).alias("level"), "vid", "comp"))
-        self.nodes = materialise(tables[0].unionByName(tables[1]), "level-trees")
-        self.parents = materialise(self._parents(), "tree-links")
-
-    def _parents(self) -> DataFrame:
-        """(dim, k, level, comp, up_level, up_comp): tree edges, from edges of the graph and consecutive levels of their ends."""
-        ends = self.nodes.select("dim", "k", "vid", "level", "comp")
-        coded = self.edges.select((F.col("u") * 2).alias("x"), (F.col("v") * 2 + 1).alias("y"))
-        one = coded.join(ends.select("dim", "k", F.col("vid").alias("x"), F.col("level").alias("lx"), F.col("comp").alias("cx")), "x")
-        both = one.join(ends.select("dim", "k", F.col("vid").alias("y"), F.col("level").alias("ly"), F.col("comp").alias("cy")), ["dim", "k", "y"])
-        high = F.when(F.col("lx") >= F.col("ly"), F.struct(F.col("lx").alias("level"), F.col("cx").alias("comp"))).otherwise(F.struct(F.col("ly").alias("level"), F.col("cy").alias("comp")))
-        low = F.when(F.col("lx") >= F.col("ly"), F.struct(F.col("ly").alias("level"), F.col("cy").alias("comp"))).otherwise(F.struct(F.col("lx").alias("level"), F.col("cx").alias("comp")))
-        pairs = both.select("dim", "k", high.alias("h"), low.alias("l")).where("h != l").distinct()
-        return pairs.select("dim", "k", F.col("h.level").alias("level"), F.col("h.comp").alias("comp"), F.col("l.level").alias("up_level"), F.col("l.comp").alias("up_comp"))
+            own = levels.select("k", _vid().alias("vid"), "level")
+            fixed = materialise(fixed_edges(self.edges, levels, levels.select("k").distinct()), "tree-edges")
+            fixed = reduced(fixed) if reduce else fixed
+            own = materialise(own, "tree-levels")
+            tables.append(fixed.groupBy("k").cogroup(own.groupBy("k")).applyInPandas(_tree_task, _TREE).withColumn("dim", F.lit(dim)))
+        rows = tables[0].unionByName(tables[1])
+        self.members = materialise(rows.repartitionByRange("dim", "k", "pre").sortWithinPartitions("dim", "k", "pre"), "level-trees")
+        self.nodes = materialise(self.members.select("dim", "k", "pre", "post", "level", "comp", "up_level").distinct(), "tree-nodes")
+
+    def _tree(self, rows: DataFrame, alpha: int, beta: int) -> tuple[DataFrame, int]:
+        """Rows of the tree that a query reads, and its threshold."""
+        dim, k, least = ("alpha", alpha, beta) if alpha <= self.delta else ("beta", beta, alpha)
+        return rows.where((F.col("dim") == dim) & (F.col("k") == k) & (F.col("level") >= least)), least
 
     def components(self, alpha: int, beta: int) -> DataFrame:
-        dim, k, level = ("alpha", alpha, beta) if alpha <= self.delta else ("beta", beta, alpha)
-        part = self.nodes.where((F.col("dim") == dim) & (F.col("k") == k) & (F.col("level") >= level))
-        name = lambda x, y: F.concat_ws("|", F.col(x).cast("string"), F.col(y).cast("string"))
-        inside = self.parents.where((F.col("dim") == dim) & (F.col("k") == k) & (F.col("level") >= level) & (F.col("up_level") >= level)).select(name("level", "comp").alias("a"), name("up_level", "up_comp").alias("b"))
-        from cohesion.operators.components import connected_components
-
-        labels = connected_components(inside)
-        rows = part.select("vid", name("level", "comp").alias("node")).join(labels, F.col("node") == F.col("vertex"), "left").select("vid", F.coalesce("component", "node").alias("label"))
-        rows = materialise(rows, "subtree")
-        return rows.join(rows.groupBy("label").agg(F.min("vid").alias("comp")), "label").select("vid", "comp")
+        nodes, least = self._tree(self.nodes, alpha, beta)
+        tops = nodes.where(F.col("up_level") < least).select("comp", F.explode(F.sequence("pre", "post")).alias("pre"))
+        return self._tree(self.members, alpha, beta)[0].select("vid", "pre").join(tops, "pre").select("vid", "comp")
+
+    def _subtree(self, q: int, alpha: int, beta: int) -> tuple[DataFrame, int] | None:
+        """(members of the component of q, how many nodes of the way up were read)."""
+        members, least = self._tree(self.members, alpha, beta)
+        row = members.where(F.col("vid") == q).select("pre").head(1)
+        if not row:
+            return None
+        way = self._tree(self.nodes, alpha, beta)[0].where((F.col("pre") <= row[0]["pre"]) & (F.col("post") >= row[0]["pre"]))
+        path = way.select("pre", "post", "up_level").collect()
+        top = next(r for r in path if r["up_level"] < least)
+        return members.where(F.col("pre").between(top["pre"], top["post"])), len(path)
+
+    def community(self, q: int, alpha: int, beta: int) -> DataFrame:
+        check_positive(alpha=alpha, beta=beta)
+        found = self._subtree(q, alpha, beta)
+        return decode((found[0] if found else self.members.limit(0)).select("vid"))
 
     def stored(self) -> int:
-        return self.nodes.count()
+        return self.members.count()
 
     def fetched(self, q: int, alpha: int, beta: int) -> int:
-        return self.community(q, alpha, beta).count()
+        """Members of the interval and nodes of the way up to its top."""
+        found = self._subtree(q, alpha, beta)
+        return found[0].count() + found[1] if found else 0
 
 
 class FrontierIndex(_Searcher):
@@ -153,7 +203,11 @@ class FrontierIndex(_Searcher):
 
 
 class NestedTreeIndex(_Searcher):
-    """A vertex once for each maximal component; a search unites all dominating nodes, with repeats."""
+    """A vertex once for each maximal component, without gamma; a search unites all nodes of the region, with repeats.
+
+    The nodes hang together by the unpruned links of the summary, which hold the nesting of
+    components in both parameters; no separate tree is stored.
+    """
 
     def __init__(self, edges: DataFrame):
         from cohesion.plans.index import build_index

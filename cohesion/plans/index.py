@@ -5,6 +5,7 @@ from __future__ import annotations
 import json
 from collections import defaultdict, deque
 from dataclasses import dataclass, field
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,17 +14,21 @@ from cohesion.functions.columns import takes_member
 from cohesion.operators.components import connected_components
 from cohesion.operators.frontier import frontier, groups, predecessors
 from cohesion.operators.levels import core_levels
-from cohesion.operators.links import TASK_LINKS, candidate_links, prune
+from cohesion.operators.links import candidate_links, prune
 from cohesion.operators.nodes import assign_nodes
 from cohesion.session import materialise
 from cohesion.sources.graphs import check_positive, decode
 
+#: Links a driver walks over; beyond that searches label frames.
+DRIVER_LINKS = 100_000
+#: Distinct parameter pairs of a batch that travel to every task at once.
+BATCH_PAIRS = 1000
 ANSWER = "vid long, side string, key long"
 
 
 @dataclass
 class CohesionIndex:
-    """Tables of an index.  members is the locator and, grouped by node, the node contents."""
+    """Tables of an index.  members has the node contents; locator the same rows by vertex, if they are stored so."""
 
     members: DataFrame
     links: DataFrame
@@ -31,8 +36,13 @@ class CohesionIndex:
     gamma_mode: str
     edges: DataFrame
     levels: tuple[DataFrame, DataFrame] | None = None
+    locator: DataFrame | None = None
     _adjacency: list | None = field(default=None, repr=False)
 
+    def entries(self, q: int) -> DataFrame:
+        """Entries of one vertex, from the table in which they lie together."""
+        return (self.members if self.locator is None else self.locator).where(F.col("vid") == q)
+
     @property
     def spark(self) -> SparkSession:
         return self.members.sparkSession
@@ -48,18 +58,18 @@ class CohesionIndex:
 
     def _seed(self, q: int, alpha: int, beta: int) -> str | None:
         """A node of q inside the query region: any will do, as the component is connected."""
-        row = self.members.where((F.col("vid") == q) & (F.col("alpha") >= alpha) & (F.col("beta") >= beta)).select("node_id").head(1)
+        row = self.entries(q).where((F.col("alpha") >= alpha) & (F.col("beta") >= beta)).select("node_id").head(1)
         return row[0]["node_id"] if row else None
 
     def _kept_links(self) -> DataFrame:
         return self.links.where("kept")
 
     def adjacency(self) -> list | None:
-        """Kept links on the driver, once per index, if there are at most TASK_LINKS."""
+        """Kept links on the driver, once per index, if there are at most DRIVER_LINKS."""
         if self._adjacency is None:
-            kept = self._kept_links().select("src", "dst", "mq_alpha", "mq_beta").limit(TASK_LINKS + 1)
+            kept = self._kept_links().select("src", "dst", "mq_alpha", "mq_beta").limit(DRIVER_LINKS + 1)
             rows = [tuple(r) for r in kept.collect()]
-            if len(rows) > TASK_LINKS:
+            if len(rows) > DRIVER_LINKS:
                 return None
             self._adjacency = rows
         return self._adjacency
@@ -121,6 +131,12 @@ class CohesionIndex:
         component through the locator, and answers are shared by queries of a component.
         """
         pairs = queries.select(F.col("alpha").alias("qa"), F.col("beta").alias("qb")).distinct()
+        n = pairs.count()
+        if n > BATCH_PAIRS:  # the pairs of a plan are broadcast, so many of them are taken in parts
+            parts = -(-n // BATCH_PAIRS) * 2
+            part = F.pmod(F.xxhash64("alpha", "beta"), F.lit(parts))
+            answers = [self.communities(queries.where(part == i)) for i in range(parts)]
+            return reduce(DataFrame.unionByName, answers)
         region, labels = self._region(pairs)
         located = queries.join(region.select("qa", "qb", "vid", "label"), (F.col("qa") == F.col("alpha")) & (F.col("qb") == F.col("beta")) & (F.col("vid") == F.col("q"))).select("qid", "qa", "qb", "label").distinct()
         taken = self._taken(region).select("qa", "qb", "label", "vid").distinct()
@@ -152,7 +168,7 @@ class CohesionIndex:
 
     def profile(self, q: int) -> DataFrame:
         """(alpha, beta, gamma, bar) of the entries of q."""
-        return self.members.where(F.col("vid") == q).select("alpha", "beta", "gamma", "bar")
+        return self.entries(q).select("alpha", "beta", "gamma", "bar")
 
     # -- figures and storage ------------------------------------------------------
 
@@ -176,8 +192,8 @@ class CohesionIndex:
     @staticmethod
     def load(spark: SparkSession, path: str) -> "CohesionIndex":
         meta = json.loads(spark.read.text(f"{path}/meta").first()["value"])
-        tables = [spark.read.parquet(f"{path}/{name}") for name in ("members", "links", "edges")]
-        return CohesionIndex(tables[0], tables[1], meta["delta"], meta["gamma_mode"], tables[2])
+        tables = [spark.read.parquet(f"{path}/{name}") for name in ("members", "links", "edges", "locator")]
+        return CohesionIndex(tables[0], tables[1], meta["delta"], meta["gamma_mode"], tables[2], locator=tables[3])
 
 
 def build_index(edges: DataFrame, gamma_mode: str = "bridged", prune_mode: str = "per_level", method: str = "auto") -> CohesionIndex:

@@ -75,7 +75,7 @@ def maintain(index: CohesionIndex, inserts: DataFrame | None = None, deletes: Da
         return Change(index, 0, index.members.limit(0).select("vid", F.col("node_id").alias("from_node"), F.col("node_id").alias("to_node")))
     edges = materialise(apply_edges(index.edges, inserts, deletes), "new-edges")
     region = materialise(affected(index.edges, edges, _touched(inserts, deletes)), "region")
-    inner = materialise(edges.join(region.where("vid % 2 = 0").select(F.floor(F.col("vid") / 2).cast("long").alias("u")), "u", "left_semi").select("u", "v"), "region-edges")
+    inner = materialise(edges.join(region.where("vid % 2 = 0").select(F.shiftright("vid", 1).alias("u")), "u", "left_semi").select("u", "v"), "region-edges")
     fresh = build_index(inner, index.gamma_mode, prune_mode)
 
     columns = ["vid", "alpha", "beta", "pos", "comp", "node_id"]

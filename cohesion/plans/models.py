@@ -15,7 +15,11 @@ from cohesion.functions.columns import node_name, takes_member
 from cohesion.operators.components import connected_components
 from cohesion.operators.frontier import frontier, predecessors
 from cohesion.operators.levels import LOCAL_EDGES, Adjacency
+from cohesion.operators.links import candidate_links, prune
+from cohesion.operators.nodes import assign_nodes
+from cohesion.plans.index import CohesionIndex
 from cohesion.session import materialise
+from cohesion.sources.graphs import decode, dense_ids
 
 
 def triangles(arcs: DataFrame) -> DataFrame:
@@ -79,55 +83,80 @@ class TwoParamModel:
 
 @dataclass
 class ModelIndex:
-    """Frontier, gamma and adjacency (no nodes or links) of the items of a two-parameter model."""
+    """The summary index of the items of a model: nodes, groups, links and locator.
 
-    members: DataFrame
-    adjacency: DataFrame
-    delta: int
-    gamma_mode: str
+    The index is built over the bipartite graph of items and joints.  A joint belongs to a
+    core as soon as one of its items does, so it has a frontier, nodes and links like an
+    item, and items that share a joint are connected through it.
+    """
+
+    index: CohesionIndex
+    names: DataFrame
+
+    @property
+    def members(self) -> DataFrame:
+        """Entries (vid = item, alpha, beta, gamma, bar, node_id) of the items."""
+        rows = self.index.members.where(F.col("vid").bitwiseAND(1) == 0)
+        return rows.withColumn("number", F.shiftright("vid", 1)).drop("vid").join(self.names, "number").drop("number").withColumnRenamed("item", "vid")
+
+    def _named(self, answer: DataFrame) -> DataFrame:
+        return answer.where("side = 'U'").select(F.col("key").alias("number")).join(self.names, "number").select("item")
 
     def core(self, a: int, b: int) -> DataFrame:
         """Items of a core, by the gamma test alone."""
-        rows = self.members.where((F.col("alpha") >= a) & (F.col("beta") >= b) & takes_member(self.gamma_mode, a, b, self.delta))
-        return rows.select(F.col("vid").alias("item")).distinct()
+        taken = self.index.members.where((F.col("alpha") >= a) & (F.col("beta") >= b) & takes_member(self.index.gamma_mode, a, b, self.index.delta))
+        return self._named(decode(taken.select("vid").distinct()))
 
     def community(self, q: int, a: int, b: int) -> DataFrame:
-        """Items connected to item q inside the core; empty if q is not in it."""
-        core = materialise(self.core(a, b), "model-core")
-        inside = self.adjacency.join(core, "item", "left_semi").select((F.col("item") * 2).alias("x"), (F.col("joint") * 2 + 1).alias("y"))
-        labels = connected_components(inside, "x", "y")
-        named = core.join(labels, F.col("item") * 2 == F.col("vertex"), "left").select("item", F.coalesce(F.col("component"), F.col("item") * 2).alias("comp"))
-        named = materialise(named, "model-labels")
-        return named.join(named.where(F.col("item") == q).select("comp"), "comp", "left_semi").select("item")
+        """Items connected to item q inside the core, by a walk over the summary; empty if q is not in it."""
+        row = self.names.where(F.col("item") == q).head(1)
+        return self._named(self.index.community(2 * row[0]["number"] if row else -2, a, b))
 
 
-def build_model_index(model: TwoParamModel, gamma_mode: str = "bridged") -> ModelIndex:
-    """Decompose a model by its nested cores, row by row, and derive frontier and gamma.
+def index_of_levels(pairs: DataFrame, levels: DataFrame, gamma_mode: str = "bridged", prune_mode: str = "per_level") -> CohesionIndex:
+    """Summary index of (item, joint) pairs and the levels (k, item, level) of items at every first parameter k.
 
-    Cores of growing b are computed inside the core before, so each row of the grid costs
-    one shrinking sequence.
+    The table has all k, so nodes are found in the graphs of fixed k alone.
+    """
+    edges = materialise(pairs.select(F.col("item").alias("u"), F.col("joint").alias("v")).distinct(), "model-edges")
+    upper = levels.select("k", F.lit("U").alias("side"), F.col("item").alias("key"), "level")
+    reach = levels.join(edges, F.col("item") == F.col("u")).groupBy("k", "v").agg(F.max("level").alias("level"))
+    by_alpha = materialise(upper.unionByName(reach.select("k", F.lit("V").alias("side"), F.col("v").alias("key"), "level")), "model-levels")
+    none = by_alpha.limit(0)
+    entries = materialise(frontier(by_alpha, none), "model-frontier")
+    delta = entries.agg(F.max(F.least("alpha", "beta"))).first()[0] or 0
+    top = entries.agg(F.max("alpha")).first()[0] or 0
+    placed = materialise(assign_nodes(edges, entries, by_alpha, none, top), "model-placed")
+    members = materialise(predecessors(placed, gamma_mode, delta), "model-members")
+    links = materialise(prune(candidate_links(edges, members), prune_mode), "model-links")
+    return CohesionIndex(members, links, delta, gamma_mode, edges)
+
+
+def build_model_index(model: TwoParamModel, gamma_mode: str = "bridged", prune_mode: str = "per_level") -> ModelIndex:
+    """Decompose a model by its nested cores, row by row, and build the summary index of its items.
+
+    Items and joints get dense numbers, whatever integers they are.
     """
-    rows, a = None, 1
     spark = model.adjacency.sparkSession
+    names = materialise(dense_ids(model.adjacency.select("item"), "number"), "items")
+    joints = materialise(dense_ids(model.adjacency.select("joint"), "joint_number"), "joints")
+    pairs = materialise(model.adjacency.join(names, "item").join(joints, "joint").select(F.col("number").alias("item"), F.col("joint_number").alias("joint")), "model-pairs")
+    rows, a = spark.createDataFrame([], "k int, item long, level int"), 1
     while True:
         b, level = 1, None
         while True:
             found = materialise(model.core(a, b), "model-row")
             if not found.head(1):
                 break
-            part = found.select(F.col("item").alias("key"), F.lit(a).alias("k"), F.lit(b).alias("level"))
+            part = found.select("item", F.lit(a).alias("k"), F.lit(b).alias("level"))
             level = part if level is None else level.unionByName(part)
             b += 1
         if level is None:
             break
-        best = materialise(level.groupBy("k", "key").agg(F.max("level").alias("level")), "model-levels")
-        rows = best if rows is None else rows.unionByName(best)
+        best = level.groupBy("k", "item").agg(F.max("level").alias("level")).join(names, "item").select("k", F.col("number").alias("item"), "level")
+        rows = rows.unionByName(materialise(best, "model-levels"))
         a += 1
-    empty = spark.createDataFrame([], "k int, key long, level int")
-    rows = (rows if rows is not None else empty).select("k", F.lit("U").alias("side"), "key", "level")
-    pairs = materialise(frontier(rows, rows.limit(0)).withColumn("vid", F.floor(F.col("vid") / 2).cast("long")), "model-frontier")
-    delta = pairs.agg(F.max(F.least("alpha", "beta"))).first()[0] or 0
-    return ModelIndex(materialise(predecessors(pairs, gamma_mode, delta), "model-members"), model.adjacency, delta, gamma_mode)
+    return ModelIndex(index_of_levels(pairs, rows, gamma_mode, prune_mode), names)
 
 
 def arc_adjacency(arcs: DataFrame) -> DataFrame:
@@ -136,8 +165,8 @@ def arc_adjacency(arcs: DataFrame) -> DataFrame:
 
 
 def numbered_arcs(arcs: DataFrame) -> DataFrame:
-    """arcs with a stable id ``arc`` from both ends (ends below 2**31)."""
-    return arcs.select("src", "dst", (F.col("src") * (1 << 31) + F.col("dst")).alias("arc"))
+    """(src, dst, arc): distinct arcs with dense numbers in the order of their ends."""
+    return dense_ids(arcs.select("src", "dst"), "arc")
 
 
 def peel_truss(corners: np.ndarray, cyclic: np.ndarray, n: int, kc: int) -> np.ndarray:
@@ -167,9 +196,16 @@ def peel_truss(corners: np.ndarray, cyclic: np.ndarray, n: int, kc: int) -> np.n
 def local_truss_levels(arcs: DataFrame, listed: DataFrame) -> DataFrame:
     """(arc, kc, kf): the largest kf of each arc at every kc, by tasks of one kc each."""
     spark = arcs.sparkSession
-    ids = np.sort(arcs.select("arc").toArrow()["arc"].to_numpy())
-    found = listed.select((F.col("kind") == "cyclic").alias("cyclic"), *[F.expr(f"parts[{i}].src * {1 << 31} + parts[{i}].dst").alias(f"p{i}") for i in range(3)]).toArrow()
-    corners = np.stack([np.searchsorted(ids, found[f"p{i}"].to_numpy()) for i in range(3)], axis=1)
+    known = arcs.select("src", "dst", "arc").toPandas()
+    ids = known["arc"].to_numpy()
+    vertices = np.unique(known[["src", "dst"]].to_numpy())
+    pair = lambda src, dst: np.searchsorted(vertices, src) * len(vertices) + np.searchsorted(vertices, dst)
+    key = pair(known["src"].to_numpy(), known["dst"].to_numpy())
+    order = np.argsort(key)
+    ids, key = ids[order], key[order]
+    ends = [F.expr(f"parts[{i}].{end}").alias(f"{end}{i}") for i in range(3) for end in ("src", "dst")]
+    found = listed.select((F.col("kind") == "cyclic").alias("cyclic"), *ends).toPandas()
+    corners = np.stack([np.searchsorted(key, pair(found[f"src{i}"].to_numpy(), found[f"dst{i}"].to_numpy())) for i in range(3)], axis=1)
     cyclic = found["cyclic"].to_numpy().astype(bool)
     top = int(peel_truss(corners, ~cyclic, len(ids), 0).max(initial=-1))
     shared = spark.sparkContext.broadcast((ids, corners, cyclic))
@@ -189,14 +225,14 @@ def local_truss_levels(arcs: DataFrame, listed: DataFrame) -> DataFrame:
 def fixpoint_truss_levels(arcs: DataFrame) -> DataFrame:
     """The same table by distributed peeling inside the truss before; a value of kf that drops no arc is passed over."""
     spark = arcs.sparkSession
-    rows, kc, outer = spark.createDataFrame([], "arc long, kc int, kf int"), 0, arcs
+    rows, kc, outer = spark.createDataFrame([], "arc long, kc int, kf int"), 0, arcs.select("src", "dst")
     while True:
         outer = core = ditruss(outer, kc, 0)
         if not core.head(1):
             return rows.groupBy("arc", "kc").agg(F.max("kf").alias("kf"))
         while core.head(1):
             kf = arc_support(core).agg(F.min("flow")).first()[0]
-            rows = rows.unionByName(numbered_arcs(core).select("arc", F.lit(kc).alias("kc"), F.lit(kf).cast("int").alias("kf")))
+            rows = rows.unionByName(core.join(arcs, ["src", "dst"]).select("arc", F.lit(kc).alias("kc"), F.lit(kf).cast("int").alias("kf")))
             core = ditruss(core, kc, kf + 1)
         kc += 1
 
@@ -270,28 +306,41 @@ class ArcClassIndex:
         inside = materialise(self.touch.join(member, "class", "left_semi"), "touch")
         labels = materialise(connected_components(inside.select((F.col("class") * 2).alias("x"), (F.col("n") * 2 + 1).alias("y")), "x", "y"), "labels")
         home = labels.where(F.col("vertex") == 2 * vertex + 1).select("component")
-        found = labels.join(home, "component", "left_semi").where("vertex % 2 = 0").select(F.floor(F.col("vertex") / 2).cast("long").alias("class"))
+        found = labels.join(home, "component", "left_semi").where("vertex % 2 = 0").select(F.shiftright("vertex", 1).alias("class"))
         return self.members.join(found, "class", "left_semi").select("src", "dst")
 
 
-def truss_index(frontiers: ArcFrontierIndex, gamma_mode: str = "bridged") -> ModelIndex:
-    """Gamma index of the truss with items = arcs: frontier over (kc, kf), both shifted by one so that 0 is a parameter."""
-    levels = frontiers.levels.select((F.col("kc") + 1).alias("k"), F.lit("U").alias("side"), F.col("arc").alias("key"), (F.col("kf") + 1).alias("level"))
-    pairs = materialise(frontier(levels, levels.limit(0)).withColumn("vid", F.floor(F.col("vid") / 2).cast("long")), "truss-frontier")
-    delta = pairs.agg(F.max(F.least("alpha", "beta"))).first()[0] or 0
-    return ModelIndex(materialise(predecessors(pairs, gamma_mode, delta), "truss-members"), arc_adjacency(frontiers.arcs), delta, gamma_mode)
+@dataclass
+class TrussIndex:
+    """Summary index of the directed truss: items are arcs, joints the vertices they meet at."""
+
+    arcs: DataFrame
+    index: CohesionIndex
+
+    def community(self, vertex: int, kc: int, kf: int) -> DataFrame:
+        """(src, dst) of the weakly connected piece of the (kc, kf)-truss at a vertex, by a walk over the summary."""
+        if vertex < 0:
+            return self.arcs.select("src", "dst").limit(0)
+        found = self.index.community(2 * vertex + 1, kc + 1, kf + 1)
+        return self.arcs.join(found.where("side = 'U'").select(F.col("key").alias("arc")), "arc", "left_semi").select("src", "dst")
+
+    def pieces(self, kc: int, kf: int) -> DataFrame:
+        """(piece, src, dst) of all pieces of a truss; piece is the least arc number of each."""
+        found = self.index.core_search(kc + 1, kf + 1).where("side = 'U'")
+        least = found.groupBy("comp").agg(F.min("key").alias("piece"))
+        return found.join(least, "comp").join(self.arcs, F.col("key") == F.col("arc")).select("piece", "src", "dst")
+
+
+def truss_index(frontiers: ArcFrontierIndex, gamma_mode: str = "bridged", prune_mode: str = "per_level") -> TrussIndex:
+    """The summary index over (kc, kf), both shifted by one so that 0 is a parameter."""
+    levels = frontiers.levels.select((F.col("kc") + 1).alias("k"), F.col("arc").alias("item"), (F.col("kf") + 1).alias("level"))
+    return TrussIndex(frontiers.arcs, index_of_levels(arc_adjacency(frontiers.arcs), levels, gamma_mode, prune_mode))
 
 
-def truss_community(index: ModelIndex, frontiers: ArcFrontierIndex, vertex: int, kc: int, kf: int) -> DataFrame:
-    """(src, dst) of the piece of the (kc, kf)-truss at a vertex: gamma test, then labels of the core."""
+def truss_community(index: TrussIndex, frontiers: ArcFrontierIndex, vertex: int, kc: int, kf: int) -> DataFrame:
+    """(src, dst) of the piece of the (kc, kf)-truss at a vertex, through the summary."""
     frontiers.check(kc, kf)
-    core = index.core(kc + 1, kf + 1)
-    arcs = frontiers.arcs.join(core.select(F.col("item").alias("arc")), "arc", "left_semi")
-    start = arcs.where((F.col("src") == vertex) | (F.col("dst") == vertex)).select("arc").head(1)
-    if not start:
-        return arcs.select("src", "dst").limit(0)
-    found = index.community(start[0]["arc"], kc + 1, kf + 1)
-    return frontiers.arcs.join(found.select(F.col("item").alias("arc")), "arc", "left_semi").select("src", "dst")
+    return index.community(vertex, kc, kf)
 
 
 def undirected_core_model(edges: DataFrame) -> TwoParamModel:
@@ -314,8 +363,8 @@ def undirected_core_model(edges: DataFrame) -> TwoParamModel:
                 break
         return current.select(F.explode(F.array("x", "y")).alias("item")).distinct()
 
-    edge = F.col("x") * (1 << 31) + F.col("y")
-    return TwoParamModel(core, both.select(F.explode(F.array("x", "y")).alias("item"), edge.alias("joint")))
+    edges_numbered = dense_ids(both, "joint")
+    return TwoParamModel(core, edges_numbered.select(F.explode(F.array("x", "y")).alias("item"), "joint"))
 
 
-__all__ = ["triangles", "arc_support", "ditruss", "truss_levels", "TwoParamModel", "ModelIndex", "build_model_index", "ArcFrontierIndex", "ArcClassIndex", "truss_index", "truss_community", "undirected_core_model", "node_name"]
+__all__ = ["triangles", "arc_support", "ditruss", "truss_levels", "TwoParamModel", "ModelIndex", "build_model_index", "ArcFrontierIndex", "ArcClassIndex", "TrussIndex", "truss_index", "truss_community", "undirected_core_model", "node_name"]

@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from cohesion.session import materialise
 from cohesion.sources.tables import read_table
 
 EDGE_SCHEMA = "u long, v long"
@@ -36,18 +37,25 @@ def _hour_number(ts) -> F.Column:
     return (F.datediff(F.to_date(ts), F.lit("1970-01-01").cast("date")) * 24 + F.hour(ts)).cast("long")
 
 
-def string_dictionary(pairs: DataFrame) -> DataFrame:
-    """(key, id) of the distinct strings of column ``key``, dense in string order.
+def dense_ids(rows: DataFrame, name: str = "id") -> DataFrame:
+    """The distinct rows with a number from 0 on, dense in their order.
 
-    Distinct keys are range-partitioned by key, counted by partition, and numbered inside
-    each; only the counts meet, so no task holds all keys.
+    Rows are range-partitioned, written with their partition, counted by partition, and
+    numbered inside each; only the counts meet, one row a partition, so no task holds all.
     """
-    keys = pairs.select("key").where("key IS NOT NULL").distinct().repartitionByRange("key")
-    placed = keys.select("key", F.spark_partition_id().alias("part"))
+    columns = rows.columns
+    placed = rows.distinct().repartitionByRange(*columns).select(*columns, F.spark_partition_id().alias("part"))
+    placed = materialise(placed, "placed-keys")
     counts = placed.groupBy("part").agg(F.count("*").alias("n"))
     before = counts.select("part", F.coalesce(F.sum("n").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).alias("base"))
-    in_part = Window.partitionBy("part").orderBy("key")
-    return placed.withColumn("rank", F.row_number().over(in_part)).join(F.broadcast(before), "part").select("key", (F.col("base") + F.col("rank") - 1).cast("long").alias("id"))
+    in_part = Window.partitionBy("part").orderBy(*columns)
+    numbered = placed.withColumn("rank", F.row_number().over(in_part)).join(F.broadcast(before), "part")
+    return numbered.select(*columns, (F.col("base") + F.col("rank") - 1).cast("long").alias(name))
+
+
+def string_dictionary(pairs: DataFrame) -> DataFrame:
+    """(key, id) of the distinct strings of column ``key``, dense in string order."""
+    return dense_ids(pairs.select("key").where("key IS NOT NULL"))
 
 
 def page_links(spark: SparkSession, d: str) -> DataFrame:
@@ -107,7 +115,7 @@ def encode(edges: DataFrame) -> tuple[DataFrame, DataFrame]:
 
 def decode(df: DataFrame) -> DataFrame:
     """df with side and key of its column vid added; narrow arithmetic."""
-    return df.withColumn("side", F.when(F.col("vid") % 2 == 0, "U").otherwise("V")).withColumn("key", F.floor(F.col("vid") / 2).cast("long"))
+    return df.withColumn("side", F.when(F.col("vid").bitwiseAND(1) == 0, "U").otherwise("V")).withColumn("key", F.shiftright("vid", 1))
 
 
 def degrees(edges: DataFrame) -> DataFrame:

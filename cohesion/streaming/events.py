@@ -44,7 +44,7 @@ def first_arrivals(edges: DataFrame, watermark: str = "1 day") -> DataFrame:
 
 def with_locator(edges: DataFrame, members: DataFrame) -> DataFrame:
     """Stream-static join: edges of users that an index knows, with their number of entries."""
-    known = members.where("vid % 2 = 0").groupBy(F.floor(F.col("vid") / 2).cast("long").alias("u")).agg(F.count("*").alias("entries"))
+    known = members.where(F.col("vid").bitwiseAND(1) == 0).groupBy(F.shiftright("vid", 1).alias("u")).agg(F.count("*").alias("entries"))
     return edges.join(known, "u")
 
 

@@ -34,8 +34,9 @@ def frame(spark, arcs=ARCS):
 def test_levels_grow_until_the_truss_is_empty(spark, arcs, method):
     expected = grid(arcs)
     assert arcs == SMALL or max(kc for kc, _, _ in expected) > 2 and max(expected.values()) > 4
-    levels = md.truss_levels(md.numbered_arcs(frame(spark, arcs)), method)
-    assert {(r.kc, r.arc >> 31, r.arc % (1 << 31)): r.kf for r in levels.collect()} == expected
+    numbered = md.numbered_arcs(frame(spark, arcs))
+    levels = md.truss_levels(numbered, method).join(numbered, "arc")
+    assert {(r.kc, r.src, r.dst): r.kf for r in levels.collect()} == expected
 
 
 def test_communities_beyond_two_and_four(spark):
@@ -53,3 +54,18 @@ def test_a_bounded_index_refuses_what_it_does_not_hold(spark):
     for kc, kf in ((3, 0), (0, 5)):
         with pytest.raises(ValueError):
             base.community(0, kc, kf)
+
+
+def test_summary_of_the_truss_has_nodes_and_links(spark):
+    """Every piece of every truss, through the pruned summary."""
+    arcs = [(x + 10 * b, y + 10 * b) for b in range(2) for x, y in digraph(9 + b, 6, 0.7)] + [(0, 10), (10, 20), (20, 0)]
+    index = md.truss_index(md.ArcFrontierIndex(frame(spark, arcs)))
+    assert index.index.links.where("kept").count() and index.index.nodes().count() > 3
+    for kc, kf in ((0, 0), (0, 2), (1, 0), (1, 2), (2, 3)):
+        core = truss(arcs, kc, kf)
+        found = {}
+        for r in index.pieces(kc, kf).collect():
+            found.setdefault(r.piece, set()).add((r.src, r.dst))
+        assert set().union(*found.values()) == core if core else not found
+        ends = [{x for arc in piece for x in arc} for piece in found.values()]
+        assert sum(map(len, ends)) == len(set().union(*ends))
