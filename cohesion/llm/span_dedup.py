@@ -209,18 +209,23 @@ def count_wrong(factors: DataFrame, texts: DataFrame) -> int:
     return arrow_map(texts.join(claims, "first").select("text", "claims"), run, "wrong long").agg(F.sum("wrong")).first()[0] or 0
 
 
-def _parse(texts: DataFrame, salt: int) -> tuple[DataFrame, int]:
-    """(factors of the texts that hold repeated windows, how many are wrong)."""
+def _parse(texts: DataFrame, salt: int) -> tuple[DataFrame, DataFrame, int]:
+    """(factors of the texts that hold repeated windows, the texts that may, how many factors are wrong).
+
+    The files of ``texts`` go as soon as the texts with common anchors are written.
+    """
     spark = texts.sparkSession
     anchors = _anchor_rows(texts, salt)
     common = anchors.groupBy("anchor").agg(F.min("place").alias("lo"), F.max("place").alias("hi")).where("lo != hi").select("anchor")
     common = materialise(common, "anchors")
+    release(spark)
     at = (F.col("place") - F.shiftleft(F.col("first"), BLOCK_BITS)).cast("int")
     places = materialise(anchors.join(common, "anchor").groupBy("first").agg(F.collect_list(at).alias("anchors")), "anchor-places")
+    discard(common)
     release(spark)
 
     held = materialise(texts.join(places, "first"), "anchored-texts")
-    discard(common, places)
+    discard(places, texts)
     release(spark)
     windows = _window_rows(held, salt)
     index = windows.groupBy("print_a", "print_b").agg(F.min("place").alias("lo"), F.max("place").alias("hi")).where("lo != hi")
@@ -233,19 +238,22 @@ def _parse(texts: DataFrame, salt: int) -> tuple[DataFrame, int]:
     release(spark)
     factors = materialise(_factor_rows(held.join(runs, "first")), "factors")
     discard(runs)
-    wrong = count_wrong(factors, held)
-    discard(held)
     release(spark)
-    return factors, wrong
+    return factors, held, count_wrong(factors, held)
+
 
+def factorise(rows: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """(factors, texts): the factors of the texts that hold repeated windows, each equal to the words at its source.
 
-def factorise(texts: DataFrame) -> DataFrame:
-    """Factors of the texts of ``reference`` that hold repeated windows, each equal to the words at its source."""
+    rows: (key, text); texts: (key, first, n_blocks, text) of all texts that factors are in or point to.
+    """
     for salt in range(SALTS):
-        factors, wrong = _parse(texts, salt)
+        texts = materialise(reference(rows), "reference")
+        release(rows.sparkSession)
+        factors, held, wrong = _parse(texts, salt)
         if not wrong:
-            return factors
-        discard(factors)
+            return factors, held
+        discard(factors, held)
     raise RuntimeError(f"fingerprints collided under {SALTS} salts")
 
 
@@ -271,10 +279,8 @@ def repeated_spans(docs: DataFrame, text_col: str = "text") -> DataFrame:
     sources[i] of the reference on.  What a text repeats only because it has copies is not
     listed; a key with several rows is such a text.
     """
-    texts = materialise(reference(_rows(docs, text_col)), "reference")
-    release(docs.sparkSession)
-    factors = factorise(texts).drop("digests")
-    return texts.join(factors, "first").select("key", "text", "begins", "lengths", "sources")
+    factors, texts = factorise(_rows(docs, text_col))
+    return texts.join(factors.drop("digests"), "first").select("key", "text", "begins", "lengths", "sources")
 
 
 def remove_repeated(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -9,7 +9,6 @@ import pyarrow as pa
 from pyspark.sql import functions as F
 
 from cohesion.llm import minhash, span_dedup, wordhash
-from cohesion.session import materialise
 from tests.llm import brute
 
 
@@ -49,8 +48,7 @@ def corpus(rng: random.Random) -> list[tuple[int, str]]:
 def test_factors_are_the_words_at_their_sources(spark):
     rows = corpus(random.Random(4))
     docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
-    texts = materialise(span_dedup.reference(span_dedup._rows(docs, "text")), "reference")
-    factors = span_dedup.factorise(texts)
+    factors, texts = span_dedup.factorise(span_dedup._rows(docs, "text"))
     at = {r["first"]: r["text"].split() for r in texts.collect()}
     found = factors.collect()
     assert found
