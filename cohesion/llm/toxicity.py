@@ -1,16 +1,20 @@
 """Toxicity by a bidirectional gated recurrent network with attention pooling.
 
-Inputs of a step are word inputs and character inputs: how far the word, and the
-character n-grams inside it (their mean and their largest), lean to the toxic label in
-the training texts (hashed tables learned from them), and the length of the word.  The network reads overlapping
-windows of ``WINDOW`` words in both directions, an attention layer pools the states, and
-a text's score is that of its worst window.  Whole texts are scored.
+A step of the network reads one word through word inputs and character inputs.  Word
+inputs are a learned embedding of the word and how far it leans to the toxic label in the
+training texts.  Character inputs are the mean of learned embeddings of the byte n-grams
+inside the word, and the mean and the largest of the leans of these n-grams; so a word
+never seen is still read by its letters.  Words and n-grams are looked up in hashed tables.
+The network reads overlapping windows of ``WINDOW`` words in both directions, an attention
+layer pools the states, and a text's score is that of its worst window.  Whole texts are
+scored.
 
 Training is plain numpy on at most ``TRAIN_TEXTS`` labelled texts a label, chosen by a
-hash of the identifier; both figures are parameters of the fit.  The inputs of a
-training text come from tables learned without it (two halves cross over), and since
-labels mark texts, not windows, the network is trained on the worst windows of toxic texts
-and on worst and random windows of clean ones.
+hash of the identifier; both figures are parameters of the fit.  Embeddings and network
+learn together by backpropagation through time.  The leans a training text sees come from
+tables learned without it (two halves cross over).  Labels mark texts, not windows: of a
+toxic text all windows are kept and the one that looks worst so far counts as toxic; of a
+clean text the worst and some random ones count as clean.
 """
 
 from __future__ import annotations
@@ -30,13 +34,20 @@ from cohesion.llm.language_id import fold
 WINDOW, STRIDE = 32, 16
 HIDDEN = 8
 NGRAMS = (3, 4, 5)
-INPUTS = 2 + 2 * len(NGRAMS)
+#: Width of the learned embeddings of words and of character n-grams, and bits of their tables.
+EMBED = 4
+EMBED_BITS = 15
+LEANS = 2 + 2 * len(NGRAMS)
+INPUTS = LEANS + 2 * EMBED
 WORD_BITS, GRAM_BITS = 19, 18
 #: Buckets within so many deviations of no lean are taken for chance.
 NOISE = 4.0
 TRAIN_TEXTS = 1500
 TRAIN_CHARS = 12_000_000
 EPOCHS = 40
+#: Embeddings learn in the first epochs only, in small steps; the network goes on with them fixed.
+EMBED_EPOCHS = 3
+EMBED_RATE, DECAY = 0.02, 0.1
 THRESHOLD = 0.3
 
 
@@ -49,9 +60,10 @@ class Model:
 
 @dataclass
 class _Text:
-    """Word and n-gram buckets of a chunk; n-grams with the word they lie in."""
+    """Distinct words of a chunk: buckets, n-grams with the word they lie in, and which word stands where."""
 
     bounds: np.ndarray
+    place: np.ndarray
     length: np.ndarray
     word: np.ndarray
     gram: list[np.ndarray]
@@ -59,24 +71,25 @@ class _Text:
 
 
 def _buckets(words: wordhash.Words) -> _Text:
-    """Buckets of the words of a chunk and of the byte n-grams inside them."""
-    word = (words.hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32)
-    size = words.end - words.begin
+    """Buckets of the distinct words of a chunk and of the byte n-grams inside them."""
+    hashes, first, place = np.unique(words.hashes, return_index=True, return_inverse=True)
+    begin = words.begin[first]
+    size = words.end[first] - begin
     by_eight = wordhash.lanes(words.folded)
     grams, homes = [], []
     for n in NGRAMS:
         count = np.maximum(size - n + 1, 0)
         home = np.repeat(np.arange(len(size), dtype=np.int32), count)
-        start = words.begin[home] + np.arange(len(home)) - np.repeat(np.cumsum(count) - count, count)
+        start = begin[home] + np.arange(len(home)) - np.repeat(np.cumsum(count) - count, count)
         raw = ((by_eight[start] & wordhash.LANE_MASK[n]) + np.uint64(n << 56)) * np.uint64(0xD6E8FEB86659FD93)
         grams.append(((raw ^ (raw >> np.uint64(29))) * np.uint64(0x9FB21C651E98DF25) >> np.uint64(64 - GRAM_BITS)).astype(np.int32))
         homes.append(home)
-    return _Text(words.bounds, size, word, grams, homes)
+    return _Text(words.bounds, place, size, (hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32), grams, homes)
 
 
-def _features(text: _Text, word_table: np.ndarray, gram_table: np.ndarray) -> np.ndarray:
-    """INPUTS features of each word."""
-    out = np.zeros((len(text.word), INPUTS), dtype=np.float32)
+def _leans(text: _Text, word_table: np.ndarray, gram_table: np.ndarray) -> np.ndarray:
+    """LEANS features of each distinct word."""
+    out = np.zeros((len(text.word), LEANS), dtype=np.float32)
     out[:, 0] = word_table[text.word]
     for j, (gram, home) in enumerate(zip(text.gram, text.home)):
         if len(gram):
@@ -88,6 +101,26 @@ def _features(text: _Text, word_table: np.ndarray, gram_table: np.ndarray) -> np
     return out
 
 
+def _embedding_rows(text: _Text) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(row of each distinct word in the word table, rows of its n-grams in the n-gram table, the word of each of these)."""
+    return text.word >> (WORD_BITS - EMBED_BITS), np.concatenate(text.gram) >> (GRAM_BITS - EMBED_BITS), np.concatenate(text.home)
+
+
+def _embedded(word: np.ndarray, gram: np.ndarray, home: np.ndarray, weights: dict[str, np.ndarray]) -> np.ndarray:
+    """Learned inputs of each distinct word: its embedding and the mean of those of its n-grams."""
+    out = np.zeros((len(word), 2 * EMBED), dtype=weights["E"].dtype)
+    out[:, :EMBED] = weights["E"][word]
+    count = np.maximum(1, np.bincount(home, minlength=len(word)))
+    for i in range(EMBED):
+        out[:, EMBED + i] = np.bincount(home, weights["G"][gram, i], minlength=len(word)) / count
+    return out
+
+
+def _features(text: _Text, word_table: np.ndarray, gram_table: np.ndarray, weights: dict[str, np.ndarray]) -> np.ndarray:
+    """INPUTS features of each word, in order."""
+    return np.concatenate([_leans(text, word_table, gram_table), _embedded(*_embedding_rows(text), weights)], axis=1)[text.place]
+
+
 def _lean(present: list[np.ndarray], labels: np.ndarray, bits: int) -> np.ndarray:
     """How strongly each bucket leans to a label: the z value of its document shares beyond NOISE, bounded."""
     hit = np.zeros((2, 1 << bits))
@@ -162,7 +195,7 @@ def _forward(x: np.ndarray, mask: np.ndarray, w: dict[str, np.ndarray], traces:
 
 
 def _gradients(x, mask, y, weight, w) -> dict[str, np.ndarray]:
-    """Gradients of the weighted logistic loss by backpropagation through time."""
+    """Gradients of the weighted logistic loss by backpropagation through time; "x" is that of the inputs."""
     traces: dict[str, list] = {}
     logit, h, attention, pooled = _forward(x, mask, w, traces)
     d_logit = ((_sigmoid(logit) - y) * weight / weight.sum()).astype(np.float32)
@@ -172,6 +205,7 @@ def _gradients(x, mask, y, weight, w) -> dict[str, np.ndarray]:
     d_score = attention * (d_att - (attention * d_att).sum(axis=0))
     grad["a"] = np.einsum("tn,tnh->h", d_score, h)
     d_h = attention[:, :, None] * d_pooled[None] + d_score[:, :, None] * w["a"]
+    grad["x"] = np.zeros_like(x)
     for at, side in enumerate("fb"):
         U, dU, d_state = w[f"U{side}"], np.zeros_like(w[f"U{side}"]), np.zeros_like(pooled[:, :HIDDEN])
         d_proj = np.zeros(x.shape[:2] + (3 * HIDDEN,), dtype=np.float32)
@@ -185,10 +219,72 @@ def _gradients(x, mask, y, weight, w) -> dict[str, np.ndarray]:
             dU += before.T @ d_s
             d_state = d_new * (1 - m * z) + d_s @ U.T
         grad[f"U{side}"], grad[f"c{side}"] = dU, d_proj.sum(axis=(0, 1))
-        grad[f"W{side}"] = np.einsum("tni,tng->ig", x, d_proj)
+        grad[f"W{side}"] = np.tensordot(x, d_proj, axes=((0, 1), (0, 1)))
+        grad["x"] += d_proj @ w[f"W{side}"].T
     return grad
 
 
+@dataclass
+class _Corpus:
+    """Training texts laid end to end: distinct words with their leans and table rows, and windows by their starts."""
+
+    leans: np.ndarray
+    word: np.ndarray
+    gram: np.ndarray
+    home: np.ndarray
+    first_gram: np.ndarray
+    place: np.ndarray
+    start: np.ndarray
+    end: np.ndarray
+    owner: np.ndarray
+    fixed: np.ndarray | None = None
+
+    def freeze(self, w: dict[str, np.ndarray]) -> None:
+        """Keep the inputs of every distinct word; embeddings do not change from now on."""
+        self.fixed = np.concatenate([self.leans, _embedded(self.word, self.gram, self.home, w)], axis=1).astype(np.float32)
+
+    def inputs(self, windows: np.ndarray, w: dict[str, np.ndarray]):
+        """(x, mask, and what ``scatter`` needs) of some windows."""
+        at = np.arange(WINDOW)[:, None] + self.start[windows][None, :]
+        mask = (at < self.end[windows][None, :]).astype(np.float32)
+        if self.fixed is not None:
+            return self.fixed[self.place[np.minimum(at, len(self.place) - 1)]] * mask[:, :, None], mask, None
+        words, which = np.unique(self.place[np.minimum(at, len(self.place) - 1)], return_inverse=True)
+        n = self.first_gram[words + 1] - self.first_gram[words]
+        home = np.repeat(np.arange(len(words)), n)
+        gram = self.gram[self.first_gram[words][home] + np.arange(len(home)) - np.repeat(np.cumsum(n) - n, n)]
+        features = np.concatenate([self.leans[words], _embedded(self.word[words], gram, home, w)], axis=1)
+        which = which.reshape(at.shape)
+        return (features[which] * mask[:, :, None]).astype(np.float32), mask, (words, which, gram, home, n)
+
+    def scatter(self, grad_x: np.ndarray, mask: np.ndarray, told) -> dict[str, np.ndarray]:
+        """Gradients of the embedding tables from those of the inputs."""
+        words, which, gram, home, n = told
+        flat = (grad_x[:, :, LEANS:] * mask[:, :, None]).reshape(-1, 2 * EMBED)
+        each = np.stack([np.bincount(which.ravel(), flat[:, i], minlength=len(words)) for i in range(2 * EMBED)], axis=1)
+        out = {}
+        for name, rows, values in (("E", self.word[words], each[:, :EMBED]), ("G", gram, (each[:, EMBED:] / np.maximum(1, n)[:, None])[home])):
+            out[name] = np.stack([np.bincount(rows, values[:, i], minlength=1 << EMBED_BITS) for i in range(EMBED)], axis=1).astype(np.float32)
+        return out
+
+
+def _corpus(docs: list[_Text], leans: dict[int, np.ndarray], picked: dict[int, np.ndarray]) -> _Corpus:
+    """The texts of ``leans`` with the chosen window starts of each."""
+    parts = [_embedding_rows(docs[i]) for i in leans]
+    sizes = np.array([len(docs[i].word) for i in leans])
+    words = np.cumsum(sizes) - sizes
+    lengths = np.array([len(docs[i].place) for i in leans])
+    base = np.cumsum(lengths) - lengths
+    home = np.concatenate([h + w for (_, _, h), w in zip(parts, words)])
+    order = np.argsort(home, kind="stable")
+    home = home[order]
+    return _Corpus(
+        np.concatenate(list(leans.values())), np.concatenate([w for w, _, _ in parts]), np.concatenate([g for _, g, _ in parts])[order], home, np.searchsorted(home, np.arange(sizes.sum() + 1)),
+        np.concatenate([docs[i].place + w for i, w in zip(leans, words)]), np.concatenate([picked[i] + b for i, b in zip(leans, base)]),
+        np.concatenate([np.full(len(picked[i]), b + n) for i, b, n in zip(leans, base, lengths)]), np.concatenate([np.full(len(picked[i]), i) for i in leans]),
+    )
+
+
 def _windows(features: np.ndarray, starts: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Inputs [step, window, input] and mask of windows of the words of ``features``."""
     at = np.arange(WINDOW)[:, None] + starts[None, :]
@@ -205,58 +301,73 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
         parts = [_buckets(w) for w in wordhash.chunks(pa.array([text]), wordhash.ALNUM, fold=True)]
         docs.append(parts[0])
     words, grams = _tables(docs, labels) if len(docs) else (np.zeros(1 << WORD_BITS, np.float32), np.zeros(1 << GRAM_BITS, np.float32))
-    weights = _fresh_weights(rng)
+    weights = _fresh_weights(rng) | {name: np.zeros((1 << EMBED_BITS, EMBED), dtype=np.float32) for name in "EG"}
     if len(np.unique(labels)) < 2:
         return Model(words, grams, weights | {"v": weights["v"] * 0, "o": np.array([-6.0], np.float32) if not labels.any() else np.array([6.0], np.float32)})
     half = np.zeros(len(docs), dtype=int)
     for label in (0, 1):
         own = np.flatnonzero(labels == label)
         half[own[1::2]] = 1
-    xs, masks, owner, whole = [], [], [], []
+    leans, picked = {}, {}
     for side in (0, 1):
         others = np.flatnonzero(half != side)
         tables = _tables([docs[i] for i in others], labels[others])
-        for i in np.flatnonzero(half == side):
-            if not len(docs[i].word):
+        for i in np.flatnonzero(half == side).tolist():
+            if not len(docs[i].place):
                 continue
-            features = _features(docs[i], *tables)
-            whole.append((i, features))
-            starts = window_starts(len(features))
-            x, mask = _windows(features, starts, np.full(len(starts), len(features)))
-            worst = np.argsort(-np.sort(x[:, :, :-1].sum(axis=2), axis=0)[-3:].sum(axis=0), kind="stable")[: 8 if labels[i] == 0 else 2]
-            if labels[i] == 0:  # clean texts are clean throughout: plain windows of theirs count as well
-                worst = np.union1d(worst, rng.choice(len(starts), min(6, len(starts)), replace=False))
-            xs.append(x[:, worst])
-            masks.append(mask[:, worst])
-            owner += [i] * len(worst)
-    x, mask, owner = np.concatenate(xs, axis=1), np.concatenate(masks, axis=1), np.array(owner)
+            leans[i] = _leans(docs[i], *tables)
+            starts = window_starts(len(docs[i].place))
+            if labels[i] == 0:  # clean texts are clean throughout: their worst windows and plain ones
+                sums = leans[i][docs[i].place][:, :-1].sum(axis=1)
+                at = np.minimum(starts[:, None] + np.arange(WINDOW)[None, :], len(sums) - 1)
+                worst = np.argsort(-np.sort(sums[at], axis=1)[:, -3:].sum(axis=1), kind="stable")[:8]
+                starts = starts[np.union1d(worst, rng.choice(len(starts), min(6, len(starts)), replace=False))]
+            picked[i] = starts
+    corpus = _corpus(docs, leans, picked)
+    owner = corpus.owner
     y = labels[owner]
-    balance = np.where(y == 1, 1.0 / max(1, (y == 1).sum()), 1.0 / max(1, (y == 0).sum())).astype(np.float32)
     first, second = ({k: np.zeros_like(v) for k, v in weights.items()} for _ in range(2))
     step = 0
-    epochs = max(EPOCHS, min(8 * EPOCHS, 400_000 // max(1, len(owner))))
+    clean, toxic = np.flatnonzero(y == 0), np.flatnonzero(y == 1)
+    epochs = max(EPOCHS, min(8 * EPOCHS, 200_000 // max(1, len(clean) + len(np.unique(owner[toxic])))))
+    worst_first = np.concatenate([leans[i][:, :-1].sum(axis=1) for i in leans])[corpus.place]
+    look = np.array([np.sort(worst_first[s : min(s + WINDOW, e)])[-3:].sum() for s, e in zip(corpus.start.tolist(), corpus.end.tolist())])
     for epoch in range(epochs):
-        if epoch >= 3:  # of a toxic text only the windows that look worst so far are positive
-            logit = _forward(x, mask, weights)[0]
-            best = np.full(len(labels), -np.inf)
-            np.maximum.at(best, owner, logit)
-            use = np.flatnonzero((y == 0) | (logit >= best[owner]))
-        else:
-            use = np.arange(len(owner))
+        if epoch == EMBED_EPOCHS:
+            corpus.freeze(weights)
+        if epoch >= 3 and epoch % 4 == 3:  # what each window of a toxic text looks like by now
+            look[toxic] = _logits(corpus, toxic, weights)
+        best = np.full(len(labels), -np.inf)
+        np.maximum.at(best, owner[toxic], look[toxic])
+        use = np.concatenate([clean, toxic[look[toxic] >= best[owner[toxic]]]])
+        balance = np.where(y == 1, 1.0 / max(1, (y[use] == 1).sum()), 1.0 / max(1, len(clean))).astype(np.float32)
         for part in np.array_split(rng.permutation(use), max(1, len(use) // 512)):
             step += 1
-            for k, g in _gradients(x[:, part], mask[:, part], y[part], balance[part], weights).items():
+            x, mask, told = corpus.inputs(part, weights)
+            grads = _gradients(x, mask, y[part], balance[part], weights)
+            grad_x = grads.pop("x")
+            if told is not None:
+                grads |= corpus.scatter(grad_x, mask, told)
+            rate = 0.02 * (0.1 if epoch > 0.8 * epochs else 1)
+            for k, g in grads.items():
                 g = np.clip(g, -1, 1)
                 first[k] = 0.9 * first[k] + 0.1 * g
                 second[k] = 0.99 * second[k] + 0.01 * g * g
-                rate = 0.02 * (0.1 if epoch > 0.8 * epochs else 1)
-                weights[k] = (weights[k] - rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.99**step)) + 1e-6)).astype(np.float32)
-    worst = np.array([_worst(features, weights) for _, features in whole])
-    scale, shift = _calibration(worst, labels[[i for i, _ in whole]])
+                change = rate * (first[k] / (1 - 0.9**step)) / (np.sqrt(second[k] / (1 - 0.99**step)) + 1e-6)
+                if k in "EG":  # rare rows have few examples: small steps, and unused ones fade
+                    weights[k] = (weights[k] * (1 - DECAY * rate) - EMBED_RATE * change).astype(np.float32)
+                else:
+                    weights[k] = (weights[k] - change).astype(np.float32)
+    worst = np.array([_worst(np.concatenate([leans[i], _embedded(*_embedding_rows(docs[i]), weights)], axis=1)[docs[i].place], weights) for i in leans])
+    scale, shift = _calibration(worst, labels[list(leans)])
     weights |= {"v": (weights["v"] * scale).astype(np.float32), "o": (weights["o"] * scale + shift).astype(np.float32)}
     return Model(words, grams, weights)
 
 
+def _logits(corpus: _Corpus, windows: np.ndarray, weights: dict[str, np.ndarray]) -> np.ndarray:
+    return np.concatenate([_forward(*corpus.inputs(part, weights)[:2], weights)[0] for part in np.array_split(windows, -(-len(windows) // 4096))])
+
+
 def _worst(features: np.ndarray, weights: dict[str, np.ndarray]) -> float:
     starts = window_starts(len(features))
     return max(float(_forward(*_windows(features, part, np.full(len(part), len(features))), weights)[0].max()) for part in np.array_split(starts, -(-len(starts) // 4096)))
@@ -287,7 +398,7 @@ def score_column(column: pa.Array, model: Model) -> np.ndarray:
     for words in wordhash.chunks(column, wordhash.ALNUM, fold=True):
         if not len(words.hashes):
             continue
-        features = _features(_buckets(words), model.words, model.grams)
+        features = _features(_buckets(words), model.words, model.grams, w)
         low, n = words.bounds[:-1], np.diff(words.bounds)
         starts = [window_starts(k) for k in n.tolist()]
         doc = np.repeat(np.arange(len(n)), [len(s) for s in starts])
