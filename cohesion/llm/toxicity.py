@@ -63,6 +63,7 @@ class _Text:
     """Distinct words of a chunk: buckets, n-grams with the word they lie in, and which word stands where."""
 
     bounds: np.ndarray
+    hashes: np.ndarray
     place: np.ndarray
     length: np.ndarray
     word: np.ndarray
@@ -84,7 +85,7 @@ def _buckets(words: wordhash.Words) -> _Text:
         raw = ((by_eight[start] & wordhash.LANE_MASK[n]) + np.uint64(n << 56)) * np.uint64(0xD6E8FEB86659FD93)
         grams.append(((raw ^ (raw >> np.uint64(29))) * np.uint64(0x9FB21C651E98DF25) >> np.uint64(64 - GRAM_BITS)).astype(np.int32))
         homes.append(home)
-    return _Text(words.bounds, place, size, (hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32), grams, homes)
+    return _Text(words.bounds, hashes, place.astype(np.int32), size, (hashes >> np.uint64(64 - WORD_BITS)).astype(np.int32), grams, homes)
 
 
 def _leans(text: _Text, word_table: np.ndarray, gram_table: np.ndarray) -> np.ndarray:
@@ -237,6 +238,7 @@ class _Corpus:
     start: np.ndarray
     end: np.ndarray
     owner: np.ndarray
+    texts: list[tuple[int, int, int]]
     fixed: np.ndarray | None = None
 
     def freeze(self, w: dict[str, np.ndarray]) -> None:
@@ -268,20 +270,32 @@ class _Corpus:
         return out
 
 
-def _corpus(docs: list[_Text], leans: dict[int, np.ndarray], picked: dict[int, np.ndarray]) -> _Corpus:
-    """The texts of ``leans`` with the chosen window starts of each."""
-    parts = [_embedding_rows(docs[i]) for i in leans]
+def _corpus(docs: list[_Text], leans: dict[int, np.ndarray], picked: dict[int, np.ndarray], half: np.ndarray) -> _Corpus:
+    """The texts of ``leans`` with the chosen window starts of each; a word is held once for each half of the texts."""
     sizes = np.array([len(docs[i].word) for i in leans])
     words = np.cumsum(sizes) - sizes
     lengths = np.array([len(docs[i].place) for i in leans])
     base = np.cumsum(lengths) - lengths
-    home = np.concatenate([h + w for (_, _, h), w in zip(parts, words)])
+    keys = np.concatenate([docs[i].hashes << np.uint64(1) | np.uint64(half[i]) for i in leans])
+    _, first, number = np.unique(keys, return_index=True, return_inverse=True)
+    number = number.astype(np.int32)
+    chosen = np.zeros(len(keys), dtype=bool)
+    chosen[first] = True
+    grams, homes, word, seen = [], [], np.zeros(len(first), dtype=np.int32), np.zeros((len(first), LEANS), dtype=np.float32)
+    for i, low, size in zip(leans, words.tolist(), sizes.tolist()):
+        own, named = np.flatnonzero(chosen[low : low + size]), number[low : low + size]
+        rows, gram, home = _embedding_rows(docs[i])
+        mine = chosen[low : low + size][home]
+        grams.append(gram[mine])
+        homes.append(named[home[mine]])
+        word[named[own]], seen[named[own]] = rows[own], leans[i][own]
+    home = np.concatenate(homes)
     order = np.argsort(home, kind="stable")
     home = home[order]
     return _Corpus(
-        np.concatenate(list(leans.values())), np.concatenate([w for w, _, _ in parts]), np.concatenate([g for _, g, _ in parts])[order], home, np.searchsorted(home, np.arange(sizes.sum() + 1)),
-        np.concatenate([docs[i].place + w for i, w in zip(leans, words)]), np.concatenate([picked[i] + b for i, b in zip(leans, base)]),
-        np.concatenate([np.full(len(picked[i]), b + n) for i, b, n in zip(leans, base, lengths)]), np.concatenate([np.full(len(picked[i]), i) for i in leans]),
+        seen, word, np.concatenate(grams)[order], home, np.searchsorted(home, np.arange(len(first) + 1)),
+        np.concatenate([number[w : w + n][docs[i].place] for i, w, n in zip(leans, words.tolist(), sizes.tolist())]), np.concatenate([picked[i] + b for i, b in zip(leans, base)]),
+        np.concatenate([np.full(len(picked[i]), b + n) for i, b, n in zip(leans, base, lengths)]), np.concatenate([np.full(len(picked[i]), i) for i in leans]), list(zip(leans, base.tolist(), lengths.tolist())),
     )
 
 
@@ -323,14 +337,16 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
                 worst = np.argsort(-np.sort(sums[at], axis=1)[:, -3:].sum(axis=1), kind="stable")[:8]
                 starts = starts[np.union1d(worst, rng.choice(len(starts), min(6, len(starts)), replace=False))]
             picked[i] = starts
-    corpus = _corpus(docs, leans, picked)
+    corpus = _corpus(docs, leans, picked, half)
     owner = corpus.owner
     y = labels[owner]
     first, second = ({k: np.zeros_like(v) for k, v in weights.items()} for _ in range(2))
     step = 0
     clean, toxic = np.flatnonzero(y == 0), np.flatnonzero(y == 1)
     epochs = max(EPOCHS, min(8 * EPOCHS, 200_000 // max(1, len(clean) + len(np.unique(owner[toxic])))))
-    worst_first = np.concatenate([leans[i][:, :-1].sum(axis=1) for i in leans])[corpus.place]
+    kept = list(leans)
+    del docs, leans, picked
+    worst_first = corpus.leans[:, :-1].sum(axis=1)[corpus.place]
     look = np.array([np.sort(worst_first[s : min(s + WINDOW, e)])[-3:].sum() for s, e in zip(corpus.start.tolist(), corpus.end.tolist())])
     for epoch in range(epochs):
         if epoch == EMBED_EPOCHS:
@@ -358,8 +374,9 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
                     weights[k] = (weights[k] * (1 - DECAY * rate) - EMBED_RATE * change).astype(np.float32)
                 else:
                     weights[k] = (weights[k] - change).astype(np.float32)
-    worst = np.array([_worst(np.concatenate([leans[i], _embedded(*_embedding_rows(docs[i]), weights)], axis=1)[docs[i].place], weights) for i in leans])
-    scale, shift = _calibration(worst, labels[list(leans)])
+    corpus.freeze(weights)
+    worst = np.array([_worst(corpus.fixed[corpus.place[low : low + n]], weights) for _, low, n in corpus.texts])
+    scale, shift = _calibration(worst, labels[kept])
     weights |= {"v": (weights["v"] * scale).astype(np.float32), "o": (weights["o"] * scale + shift).astype(np.float32)}
     return Model(words, grams, weights)
 

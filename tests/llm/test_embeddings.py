@@ -69,7 +69,7 @@ def test_embedding_gradients():
     rng = np.random.default_rng(2)
     docs = [toxicity._buckets(next(iter(wordhash.chunks(pa.array([t]), wordhash.ALNUM, fold=True)))) for t in ("some words are here again some words", "other words stand there and more")]
     tables = (np.zeros(1 << toxicity.WORD_BITS, np.float32), np.zeros(1 << toxicity.GRAM_BITS, np.float32))
-    corpus = toxicity._corpus(docs, {i: toxicity._leans(d, *tables) for i, d in enumerate(docs)}, {0: np.array([0, 2]), 1: np.array([0])})
+    corpus = toxicity._corpus(docs, {i: toxicity._leans(d, *tables) for i, d in enumerate(docs)}, {0: np.array([0, 2]), 1: np.array([0])}, np.array([0, 0]))
     w = {k: v.astype(np.float64) for k, v in toxicity._fresh_weights(rng).items()} | {k: rng.normal(0, 0.5, (1 << toxicity.EMBED_BITS, toxicity.EMBED)) for k in "EG"}
     y, weight, windows = np.array([1, 1, 0]), np.ones(3), np.arange(3)
 
