@@ -73,16 +73,43 @@ def headline(spark: SparkSession, clock: Clock) -> tuple[CohesionIndex, tuple[in
     return index, pair, sample
 
 
+def stored_bytes(spark: SparkSession, *frames: DataFrame) -> int:
+    """Bytes of frames as files, read from the written copies of them."""
+    total = 0
+    for frame in frames:
+        place = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(materialise(frame, "sized")._written_path)
+        total += place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getContentSummary(place).getLength()
+    return total
+
+
 def report(spark: SparkSession, index: CohesionIndex, pair: tuple[int, int], sample: list[int]) -> None:
+    """Build time, size, access and mean query time of every index, and the maintenance series, to standard error."""
     say = lambda *x: print(*x, file=sys.stderr, flush=True)
     say("stats", index.stats().first().asDict(), "pair", pair)
     for mode in ("alpha", "threshold", "bridged"):
         say(mode, build_index(index.edges, mode).access(sample[0], *pair))
-    for kind in (bl.LevelListIndex, bl.FrontierIndex, bl.NestedTreeIndex):
+    clock = Clock()
+    for i, q in enumerate(sample[:10]):
+        clock.run(f"q{i}", lambda q=q: index.community(q, *pair))
+    say("summary", "bytes", stored_bytes(spark, index.members, index.links), "mean seconds of single queries", round(sum(clock.seconds.values()) / max(1, len(clock.seconds)), 3))
+    for kind in (bl.LevelListIndex, bl.LevelTreeIndex, bl.FrontierIndex, bl.NestedTreeIndex):
         clock = Clock()
         other = clock.run("build", lambda k=kind: k(index.edges))
         clock.run("core_search", lambda: other.core_search(*pair))
-        say(kind.__name__, clock.seconds, "stored", other.stored(), "fetched", other.fetched(sample[0], *pair))
+        clock.run("community", lambda: other.community(sample[0], *pair))
+        tables = [getattr(other, name) for name in ("lists", "members", "nodes", "pairs") if isinstance(getattr(other, name, None), DataFrame)] or [other.index.members, other.index.links]
+        say(kind.__name__, clock.seconds, "stored", other.stored(), "bytes", stored_bytes(spark, *tables), "fetched", other.fetched(sample[0], *pair))
+    edges = materialise(graph_view(spark, SF_DIR, "g4"), "g4")
+    small = build_index(edges)
+    hashed = F.xxhash64("u", "v")
+    absent = edges.select("u").distinct().withColumn("v", F.pmod(F.xxhash64("u"), F.lit(1000))).join(edges, ["u", "v"], "left_anti")
+    for n in (1, 32, 1024):
+        clock = Clock()
+        gone, new = materialise(edges.orderBy(hashed, "u", "v").limit(n), "gone"), materialise(absent.orderBy(hashed, "u", "v").limit(n), "new")
+        clock.run("insert", lambda: mt.maintain(small, inserts=new).index.members)
+        clock.run("delete", lambda: mt.maintain(small, deletes=gone).index.members)
+        clock.run("rebuild", lambda: mt.rebuild(edges, inserts=new).members)
+        say("maintain", n, clock.seconds)
 
 
 def main() -> None:
