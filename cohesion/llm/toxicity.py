@@ -19,7 +19,7 @@ clean text the worst and some random ones count as clean.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
@@ -49,6 +49,8 @@ EPOCHS = 40
 EMBED_EPOCHS = 3
 EMBED_RATE, DECAY = 0.02, 0.1
 THRESHOLD = 0.3
+#: Windows scored at once.
+BATCH = 1024
 
 
 @dataclass
@@ -149,7 +151,10 @@ def window_starts(n_words: int) -> np.ndarray:
 
 
 def _sigmoid(x: np.ndarray) -> np.ndarray:
-    return 0.5 * (np.tanh(0.5 * x) + 1)
+    out = np.tanh(0.5 * x)
+    out += 1
+    out *= 0.5
+    return out
 
 
 def _fresh_weights(rng: np.random.Generator) -> dict[str, np.ndarray]:
@@ -162,66 +167,79 @@ def _fresh_weights(rng: np.random.Generator) -> dict[str, np.ndarray]:
     return {k: v.astype(np.float32) for k, v in weights.items()}
 
 
-def _gru(projected: np.ndarray, mask: np.ndarray, U: np.ndarray, backward: bool, trace: list | None = None) -> np.ndarray:
-    """States [step, window, unit] of one direction; projected is [step, window, 3 * unit]."""
-    steps, n, _ = projected.shape
-    h = np.zeros((n, HIDDEN), dtype=np.float32)
-    out = np.empty((steps, n, HIDDEN), dtype=np.float32)
-    for t in range(steps - 1, -1, -1) if backward else range(steps):
-        x, m = projected[t], mask[t][:, None]
-        s = h @ U
-        gates = _sigmoid(x[:, : 2 * HIDDEN] + s[:, : 2 * HIDDEN])
-        z, r = gates[:, :HIDDEN], gates[:, HIDDEN:]
-        part = s[:, 2 * HIDDEN :]
-        candidate = np.tanh(x[:, 2 * HIDDEN :] + r * part)
-        new = h + m * z * (candidate - h)
+def _both(array: np.ndarray) -> np.ndarray:
+    """[step, 2, ...]: what each direction reads at its step, the backward one from the end."""
+    return np.stack([array, array[::-1]], axis=1)
+
+
+def _states(x: np.ndarray, mask: np.ndarray, w: dict[str, np.ndarray], trace: list | None = None) -> np.ndarray:
+    """States [step, 2 * unit, window] of the two directions, which advance together.
+
+    Windows lie along the last axis, so that gates are whole rows of memory.
+    """
+    steps, n, width = x.shape
+    W, c = np.concatenate([w["Wf"], w["Wb"]], axis=1).T, np.concatenate([w["cf"], w["cb"]])
+    flat = (W @ x.reshape(-1, width).T + c[:, None]).reshape(2, 3 * HIDDEN, steps, n)
+    projected = np.empty((steps, 2, 3 * HIDDEN, n), dtype=flat.dtype)
+    projected[:, 0], projected[:, 1] = flat[0].transpose(1, 0, 2), flat[1, :, ::-1].transpose(1, 0, 2)
+    U = np.stack([w["Uf"].T, w["Ub"].T])
+    masks = _both(mask[:, None, :])
+    h = np.zeros((2, HIDDEN, n), dtype=projected.dtype)
+    out = np.empty((steps, 2 * HIDDEN, n), dtype=projected.dtype)
+    for i in range(steps):
+        read, s = projected[i], U @ h
+        gates = _sigmoid(read[:, : 2 * HIDDEN] + s[:, : 2 * HIDDEN])
+        z, r, part, m = gates[:, :HIDDEN], gates[:, HIDDEN:], s[:, 2 * HIDDEN :], masks[i]
+        candidate = np.tanh(read[:, 2 * HIDDEN :] + r * part)
         if trace is not None:
-            trace.append((t, h, z, r, part, candidate, m))
-        h = out[t] = new
+            trace.append((h, z, r, part, candidate, m))
+        h = h + m * z * (candidate - h)
+        out[i, :HIDDEN], out[steps - 1 - i, HIDDEN:] = h
     return out
 
 
-def _forward(x: np.ndarray, mask: np.ndarray, w: dict[str, np.ndarray], traces: dict | None = None):
+def _forward(x: np.ndarray, mask: np.ndarray, w: dict[str, np.ndarray], trace: list | None = None):
     """Logits of windows; x is [step, window, input], mask [step, window]."""
-    states = []
-    for side in "fb":
-        trace = None if traces is None else traces.setdefault(side, [])
-        states.append(_gru(x @ w[f"W{side}"] + w[f"c{side}"], mask, w[f"U{side}"], side == "b", trace))
-    h = np.concatenate(states, axis=2)
-    attention = np.where(mask > 0, h @ w["a"], -1e9)
+    h = _states(x, mask, w, trace)
+    attention = np.where(mask > 0, w["a"] @ h, h.dtype.type(-1e9))
     attention = np.exp(attention - attention.max(axis=0))
     attention /= attention.sum(axis=0)
-    pooled = np.einsum("tn,tnh->nh", attention, h)
-    return pooled @ w["v"] + w["o"][0], h, attention, pooled
-
-
-def _gradients(x, mask, y, weight, w) -> dict[str, np.ndarray]:
-    """Gradients of the weighted logistic loss by backpropagation through time; "x" is that of the inputs."""
-    traces: dict[str, list] = {}
-    logit, h, attention, pooled = _forward(x, mask, w, traces)
-    d_logit = ((_sigmoid(logit) - y) * weight / weight.sum()).astype(np.float32)
-    grad = {"v": pooled.T @ d_logit, "o": d_logit.sum(keepdims=True)}
-    d_pooled = d_logit[:, None] * w["v"]
-    d_att = np.einsum("nh,tnh->tn", d_pooled, h)
+    pooled = np.einsum("tn,thn->hn", attention, h)
+    return w["v"] @ pooled + w["o"][0], h, attention, pooled
+
+
+def _gradients(x, mask, y, weight, w, inputs: bool = True) -> dict[str, np.ndarray]:
+    """Gradients of the weighted logistic loss by backpropagation through time; "x" (if ``inputs``) is that of the inputs."""
+    trace: list = []
+    steps, n, width = x.shape
+    logit, h, attention, pooled = _forward(x, mask, w, trace)
+    d_logit = ((_sigmoid(logit) - y) * weight / weight.sum()).astype(h.dtype)
+    grad = {"v": pooled @ d_logit, "o": d_logit.sum(keepdims=True)}
+    d_pooled = w["v"][:, None] * d_logit
+    d_att = np.einsum("hn,thn->tn", d_pooled, h)
     d_score = attention * (d_att - (attention * d_att).sum(axis=0))
-    grad["a"] = np.einsum("tn,tnh->h", d_score, h)
-    d_h = attention[:, :, None] * d_pooled[None] + d_score[:, :, None] * w["a"]
-    grad["x"] = np.zeros_like(x)
+    grad["a"] = np.einsum("tn,thn->h", d_score, h)
+    d_h = attention[:, None] * d_pooled + d_score[:, None] * w["a"][:, None]
+    U = np.stack([w["Uf"], w["Ub"]])
+    dU, d_state = np.zeros_like(U), np.zeros((2, HIDDEN, n), dtype=h.dtype)
+    d_s, d_read = np.empty((2, 3 * HIDDEN, n), dtype=h.dtype), np.empty((steps, 2, 3 * HIDDEN, n), dtype=h.dtype)
+    for i, (before, z, r, part, candidate, m) in zip(range(steps - 1, -1, -1), reversed(trace)):
+        d_new = d_state + np.stack([d_h[i, :HIDDEN], d_h[steps - 1 - i, HIDDEN:]])
+        d_seen = d_new * m
+        d_c = d_seen * z * (1 - candidate * candidate)
+        d_s[:, :HIDDEN] = d_seen * (candidate - before) * z * (1 - z)
+        d_s[:, HIDDEN : 2 * HIDDEN] = d_c * part * r * (1 - r)
+        d_read[i, :, : 2 * HIDDEN], d_read[i, :, 2 * HIDDEN :] = d_s[:, : 2 * HIDDEN], d_c
+        d_s[:, 2 * HIDDEN :] = d_c * r
+        dU += before @ d_s.transpose(0, 2, 1)
+        d_state = d_new * (1 - m * z) + U @ d_s
+    d_proj = np.concatenate([d_read[:, 0].transpose(1, 0, 2), d_read[::-1, 1].transpose(1, 0, 2)]).reshape(6 * HIDDEN, steps * n)
+    dW, dc = (d_proj @ x.reshape(-1, width)).T, d_proj.sum(axis=1)
     for at, side in enumerate("fb"):
-        U, dU, d_state = w[f"U{side}"], np.zeros_like(w[f"U{side}"]), np.zeros_like(pooled[:, :HIDDEN])
-        d_proj = np.zeros(x.shape[:2] + (3 * HIDDEN,), dtype=np.float32)
-        for t, before, z, r, part, candidate, m in reversed(traces[side]):
-            d_new = d_state + d_h[t][:, at * HIDDEN : (at + 1) * HIDDEN]
-            d_z = d_new * m * (candidate - before) * z * (1 - z)
-            d_c = d_new * m * z * (1 - candidate**2)
-            d_r = d_c * part * r * (1 - r)
-            d_s = np.concatenate([d_z, d_r, d_c * r], axis=1)
-            d_proj[t] = np.concatenate([d_z, d_r, d_c], axis=1)
-            dU += before.T @ d_s
-            d_state = d_new * (1 - m * z) + d_s @ U.T
-        grad[f"U{side}"], grad[f"c{side}"] = dU, d_proj.sum(axis=(0, 1))
-        grad[f"W{side}"] = np.tensordot(x, d_proj, axes=((0, 1), (0, 1)))
-        grad["x"] += d_proj @ w[f"W{side}"].T
+        own = slice(at * 3 * HIDDEN, (at + 1) * 3 * HIDDEN)
+        grad[f"U{side}"], grad[f"W{side}"], grad[f"c{side}"] = dU[at], dW[:, own], dc[own]
+    if inputs:
+        grad["x"] = (d_proj.T @ np.concatenate([w["Wf"], w["Wb"]], axis=1).T).reshape(x.shape)
     return grad
 
 
@@ -360,10 +378,9 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
         for part in np.array_split(rng.permutation(use), max(1, len(use) // 512)):
             step += 1
             x, mask, told = corpus.inputs(part, weights)
-            grads = _gradients(x, mask, y[part], balance[part], weights)
-            grad_x = grads.pop("x")
+            grads = _gradients(x, mask, y[part], balance[part], weights, inputs=told is not None)
             if told is not None:
-                grads |= corpus.scatter(grad_x, mask, told)
+                grads |= corpus.scatter(grads.pop("x"), mask, told)
             rate = 0.02 * (0.1 if epoch > 0.8 * epochs else 1)
             for k, g in grads.items():
                 g = np.clip(g, -1, 1)
@@ -375,19 +392,25 @@ def train(texts: list[str], labels: list[int], seed: int = 5) -> Model:
                 else:
                     weights[k] = (weights[k] - change).astype(np.float32)
     corpus.freeze(weights)
-    worst = np.array([_worst(corpus.fixed[corpus.place[low : low + n]], weights) for _, low, n in corpus.texts])
+    worst = _worst(corpus, weights)
     scale, shift = _calibration(worst, labels[kept])
     weights |= {"v": (weights["v"] * scale).astype(np.float32), "o": (weights["o"] * scale + shift).astype(np.float32)}
     return Model(words, grams, weights)
 
 
 def _logits(corpus: _Corpus, windows: np.ndarray, weights: dict[str, np.ndarray]) -> np.ndarray:
-    return np.concatenate([_forward(*corpus.inputs(part, weights)[:2], weights)[0] for part in np.array_split(windows, -(-len(windows) // 4096))])
+    return np.concatenate([_forward(*corpus.inputs(part, weights)[:2], weights)[0] for part in np.array_split(windows, -(-len(windows) // BATCH))])
 
 
-def _worst(features: np.ndarray, weights: dict[str, np.ndarray]) -> float:
-    starts = window_starts(len(features))
-    return max(float(_forward(*_windows(features, part, np.full(len(part), len(features))), weights)[0].max()) for part in np.array_split(starts, -(-len(starts) // 4096)))
+def _worst(corpus: _Corpus, weights: dict[str, np.ndarray]) -> np.ndarray:
+    """Largest logit among all windows of each text of the corpus."""
+    starts = [window_starts(n) for _, _, n in corpus.texts]
+    text = np.repeat(np.arange(len(starts)), [len(s) for s in starts])
+    low = np.array([low for _, low, _ in corpus.texts])
+    every = replace(corpus, start=np.concatenate(starts) + low[text], end=(low + [n for _, _, n in corpus.texts])[text])
+    worst = np.full(len(starts), -np.inf)
+    np.maximum.at(worst, text, _logits(every, np.arange(len(text)), weights))
+    return worst
 
 
 def _calibration(worst: np.ndarray, labels: np.ndarray, odds: float = 20.0) -> tuple[float, float]:
@@ -422,9 +445,9 @@ def score_column(column: pa.Array, model: Model) -> np.ndarray:
         start = np.concatenate(starts) + low[doc]
         end = low[doc] + n[doc]
         worst = np.full(len(n), -np.inf, dtype=np.float32)
-        for at in range(0, len(start), 4096):
-            x, mask = _windows(features, start[at : at + 4096], end[at : at + 4096])
-            np.maximum.at(worst, doc[at : at + 4096], _forward(x, mask, w)[0])
+        for at in range(0, len(start), BATCH):
+            x, mask = _windows(features, start[at : at + BATCH], end[at : at + BATCH])
+            np.maximum.at(worst, doc[at : at + BATCH], _forward(x, mask, w)[0])
         out[words.first_row : words.first_row + len(n)] = np.where(n > 0, _sigmoid(worst.astype(float)), 0.0)
     return np.clip(np.nan_to_num(out), 0, 1)
 
