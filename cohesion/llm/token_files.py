@@ -7,7 +7,8 @@ nonterminals, a batch of pairs in each round, until no pair occurs ``LEAST_COUNT
 
     part, shard   position in ascending identifier order
     doc_ids, lengths   the shard's documents and how many ids each has
-    rules         pairs of symbols (32-bit), rule i defines symbol 65536 + i
+    base          the first symbol that is no id: the largest id of the shard and one
+    rules         pairs of symbols (32-bit), rule i defines symbol base + i
     expansions    how many ids rule i stands for (32-bit)
     rounds        number of rules after each round
     symbols       the compressed sequence (32-bit; the file format compresses pages further)
@@ -33,10 +34,9 @@ END_ID = 1
 SHARD_TOKENS = 1 << 18
 PAIRS_A_ROUND = 512
 LEAST_COUNT = 16
-FIRST_RULE = 1 << 16
 _BUCKET_BITS = 16
 
-FILE_SCHEMA = "part int, shard int, doc_ids array<long>, lengths array<int>, n_tokens long, rules binary, expansions binary, rounds array<int>, symbols binary"
+FILE_SCHEMA = "part int, shard int, doc_ids array<long>, lengths array<int>, n_tokens long, base long, rules binary, expansions binary, rounds array<int>, symbols binary"
 
 
 def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -65,9 +65,12 @@ def _frequent_pairs(seq: np.ndarray, end_id: int) -> tuple[np.ndarray, np.ndarra
     return found[chosen], places[which >= 0], which[which >= 0]
 
 
-def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndarray, list[int], np.ndarray]:
-    """(rules as pairs, expansion lengths, rules after each round, symbols)."""
+def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[int, np.ndarray, np.ndarray, list[int], np.ndarray]:
+    """(base, rules as pairs, expansion lengths, rules after each round, symbols)."""
     seq = ids.astype(np.uint32)
+    base = int(ids.max()) + 1 if len(ids) else 0
+    if base + len(ids) >= 1 << 32:
+        raise ValueError("ids leave no room for nonterminals in 32 bits")
     rules, rounds = np.zeros((0, 2), dtype=np.uint32), []
     lengths = np.zeros(0, dtype=np.uint32)
     while len(seq) > 1:
@@ -79,34 +82,34 @@ def compress(ids: np.ndarray, end_id: int = END_ID) -> tuple[np.ndarray, np.ndar
         first = places[breaks][np.repeat(np.arange(len(breaks)), np.diff(np.append(breaks, len(places))))]
         even = (places - first) % 2 == 0
         places, which = places[even], which[even]
-        seq[places] = FIRST_RULE + len(rules) + which
+        seq[places] = base + len(rules) + which
         stays = np.ones(len(seq), dtype=bool)
         stays[places + 1] = False
         seq = seq[stays]
         new = np.stack([pairs >> np.uint64(32), pairs & np.uint64(0xFFFFFFFF)], axis=1).astype(np.uint32)
         rules = np.concatenate([rules, new])
-        lengths = np.concatenate([lengths, symbol_lengths(new, lengths).sum(axis=1, dtype=np.uint32)])
+        lengths = np.concatenate([lengths, symbol_lengths(new, lengths, base).sum(axis=1, dtype=np.uint32)])
         rounds.append(len(rules))
-    return rules, lengths, rounds, seq
+    return base, rules, lengths, rounds, seq
 
 
-def symbol_lengths(symbols: np.ndarray, expansions: np.ndarray) -> np.ndarray:
+def symbol_lengths(symbols: np.ndarray, expansions: np.ndarray, base: int) -> np.ndarray:
     """How many ids each symbol stands for."""
     out = np.ones(symbols.shape, dtype=np.int64)
-    rule = symbols >= FIRST_RULE
-    out[rule] = expansions[symbols[rule] - FIRST_RULE]
+    rule = symbols >= base
+    out[rule] = expansions[symbols[rule] - base]
     return out
 
 
-def expand(symbols: np.ndarray, rules: np.ndarray, rounds: list[int]) -> np.ndarray:
+def expand(symbols: np.ndarray, rules: np.ndarray, rounds: list[int], base: int) -> np.ndarray:
     """Ids of a run of symbols; rules of the last round are undone first."""
     seq = symbols
     for low in [*rounds[:-1][::-1], 0] if rounds else []:
-        wide = seq >= FIRST_RULE + low
+        wide = seq >= base + low
         size = 1 + wide
         out = np.repeat(seq, size)
         at = (np.cumsum(size) - size)[wide]
-        used = rules[seq[wide] - FIRST_RULE]
+        used = rules[seq[wide] - base]
         out[at], out[at + 1] = used[:, 0], used[:, 1]
         seq = out
     return seq
@@ -119,9 +122,9 @@ class Shard:
         self.doc_ids, self.lengths = row["doc_ids"], np.array(row["lengths"], dtype=np.int64)
         self.rules = np.frombuffer(row["rules"], dtype="<u4").reshape(-1, 2)
         self.expansions = np.frombuffer(row["expansions"], dtype="<u4")
-        self.rounds = list(row["rounds"])
+        self.rounds, self.base = list(row["rounds"]), row["base"]
         self.symbols = np.frombuffer(row["symbols"], dtype="<u4")
-        self.ends = np.cumsum(symbol_lengths(self.symbols, self.expansions))
+        self.ends = np.cumsum(symbol_lengths(self.symbols, self.expansions, self.base))
 
     def slice(self, begin: int, end: int) -> np.ndarray:
         """Ids from position ``begin`` to ``end`` of the shard."""
@@ -130,7 +133,7 @@ class Shard:
         low = int(np.searchsorted(self.ends, begin, side="right"))
         high = int(np.searchsorted(self.ends, end - 1, side="right")) + 1
         skip = begin - (int(self.ends[low - 1]) if low else 0)
-        return expand(self.symbols[low:high], self.rules, self.rounds)[skip : skip + end - begin]
+        return expand(self.symbols[low:high], self.rules, self.rounds, self.base)[skip : skip + end - begin]
 
     def document(self, index: int) -> np.ndarray:
         begin = int(self.lengths[:index].sum())
@@ -139,12 +142,12 @@ class Shard:
 
 def _shard_batch(part: int, shard: int, doc_ids: list, encoded: list[bytes]) -> pa.RecordBatch:
     ids = np.frombuffer(b"".join(encoded), dtype="<u4")
-    rules, expansions, rounds, symbols = compress(ids)
+    base, rules, expansions, rounds, symbols = compress(ids)
     row = {
-        "part": part, "shard": shard, "doc_ids": doc_ids, "lengths": [len(e) // 4 for e in encoded], "n_tokens": len(ids), "rules": rules.astype("<u4").tobytes(),
+        "part": part, "shard": shard, "doc_ids": doc_ids, "lengths": [len(e) // 4 for e in encoded], "n_tokens": len(ids), "base": base, "rules": rules.astype("<u4").tobytes(),
         "expansions": expansions.astype("<u4").tobytes(), "rounds": rounds, "symbols": symbols.astype("<u4").tobytes(),
     }
-    types = [pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.binary()]
+    types = [pa.int32(), pa.int32(), pa.list_(pa.int64()), pa.list_(pa.int32()), pa.int64(), pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int32()), pa.binary()]
     return pa.RecordBatch.from_arrays([pa.array([v], type=t) for v, t in zip(row.values(), types)], names=list(row))
 
 
@@ -197,7 +200,7 @@ def read_token_files(spark, path: str) -> DataFrame:
         for batch in batches:
             for row in (batch.slice(i, 1).to_pylist()[0] for i in range(batch.num_rows)):
                 shard = Shard(row)
-                ids = expand(shard.symbols, shard.rules, shard.rounds).astype("<u4").tobytes()
+                ids = expand(shard.symbols, shard.rules, shard.rounds, shard.base).astype("<u4").tobytes()
                 ends = np.cumsum(shard.lengths)
                 crcs = [zlib.crc32(ids[4 * (e - n) : 4 * e]) for e, n in zip(ends.tolist(), shard.lengths.tolist())]
                 n = len(ends)

@@ -227,9 +227,9 @@ def test_grammar_and_random_access():
     docs = [np.concatenate([np.concatenate([phrase, rng.integers(2, 60, rng.integers(1, 40))]) for _ in range(20)] + [[1]]) for _ in range(30)]
     docs.append(np.array([5] * 101 + [1]))
     ids = np.concatenate(docs).astype(np.uint32)
-    rules, expansions, rounds, symbols = token_files.compress(ids)
+    base, rules, expansions, rounds, symbols = token_files.compress(ids)
     assert len(rounds) >= 2 and len(symbols) < 0.8 * len(ids)
-    assert (token_files.expand(symbols, rules, rounds) == ids).all()
+    assert (token_files.expand(symbols, rules, rounds, base) == ids).all()
     batch = token_files._shard_batch(0, 0, list(range(len(docs))), [d.astype("<u4").tobytes() for d in docs])
     shard = token_files.Shard(batch.to_pylist()[0])
     for i, d in enumerate(docs):
