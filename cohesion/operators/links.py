@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -40,12 +43,46 @@ def links_same_vertex(members: DataFrame) -> DataFrame:
     return _tagged(members.select(_node(), F.lead(F.struct("node_id", "alpha", "beta")).over(following).alias("m")).where("m IS NOT NULL"), "same_vertex")
 
 
+_ENTRY = ("alpha", "beta", "comp")
+_STEP = [f"{end}_{c}" for end in "nm" for c in _ENTRY]
+
+
+def _undominated(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Pairs of entries (n, m) of two staircases (x, y) that no other such pair dominates; each once a batch.
+
+    For every alpha at which one of the two staircases steps, the first entry beyond it on
+    both sides gives a pair; where several have the same least beta the one with the largest
+    alpha stays.  All rows of a batch are searched at once, by (row, alpha).
+    """
+    for batch in batches:
+        entries, rows = [], []
+        for column in batch.columns:
+            entries.append([c.to_numpy() for c in column.flatten().flatten()])
+            rows.append(np.repeat(np.arange(len(column)), column.value_lengths().to_numpy()))
+        width = 1 + max((int(e[0].max()) for e in entries if len(e[0])), default=0)
+        keys = [row * width + entry[0] for row, entry in zip(rows, entries)]
+        both = []
+        for here, there in ((0, 1), (1, 0)):
+            at = np.searchsorted(keys[there], keys[here])
+            beyond = np.flatnonzero(at < len(keys[there]))
+            beyond = beyond[rows[there][at[beyond]] == rows[here][beyond]]
+            pair = (beyond, at[beyond])
+            both.append((keys[here][beyond], pair[here], pair[there]))
+        cut, i, j = (np.concatenate(parts) for parts in zip(*both))
+        order = np.argsort(cut, kind="stable")
+        i, j = i[order], j[order]
+        low, row = np.minimum(entries[0][1][i], entries[1][1][j]), rows[0][i]
+        last = np.ones(len(i), dtype=bool)
+        last[:-1] = (row[1:] != row[:-1]) | (low[:-1] > low[1:])
+        found = pd.DataFrame(dict(zip(_STEP, [c[i[last]] for c in entries[0]] + [c[j[last]] for c in entries[1]]))).drop_duplicates()
+        yield pa.RecordBatch.from_pandas(found, preserve_index=False)
+
+
 def links_edges(edges: DataFrame, members: DataFrame) -> DataFrame:
     """Links between nodes of the ends of an edge whose common pair no other such pair dominates.
 
-    Each vertex carries its frontier as an array.  For every alpha at which one of the two
-    staircases steps, the first entry beyond it on both sides gives a pair; where several
-    have the same least beta the one with the largest alpha stays.
+    Each vertex carries its frontier as an array, and each distinct pair of arrays that an
+    edge joins is compared once (``_undominated``).
     """
     _, coded = encode(edges)
     of_vertex = members.groupBy("vid").agg(F.array_sort(F.collect_list(F.struct("alpha", "beta", "comp"))).alias("stairs"))
@@ -57,16 +94,8 @@ def links_edges(edges: DataFrame, members: DataFrame) -> DataFrame:
     joined = joined.select("sx", "sy").distinct()
     joined = joined.join(numbers.select(F.col("stair").alias("sx"), F.col("stairs").alias("x")), "sx").join(numbers.select(F.col("stair").alias("sy"), F.col("stairs").alias("y")), "sy").select("x", "y")
 
-    def first_beyond(name: str, cut):
-        return F.get(F.filter(F.col(name), lambda e: e["alpha"] >= cut), F.lit(0))
-
-    cuts = F.array_sort(F.array_union(F.transform("x", lambda e: e["alpha"]), F.transform("y", lambda e: e["alpha"])))
-    steps = F.transform(cuts, lambda c: F.struct(first_beyond("x", c).alias("n"), first_beyond("y", c).alias("m")))
-    full = F.filter(steps, lambda s: s["n"].isNotNull() & s["m"].isNotNull())
-    staged = joined.select(full.alias("steps"))
-    low_beta = lambda s: F.least(s["n"]["beta"], s["m"]["beta"])
-    last = F.filter("steps", lambda s, i: (i == F.size("steps") - 1) | (low_beta(s) > low_beta(F.get("steps", i + 1))))
-    steps = staged.select(F.explode(last).alias("s")).select("s.n", "s.m").distinct()
+    found = joined.mapInArrow(_undominated, ", ".join(f"{c} {t}" for c, t in zip(_STEP, ("int", "int", "long") * 2))).distinct()
+    steps = found.select(F.struct(*[F.col(f"n_{c}").alias(c) for c in _ENTRY]).alias("n"), F.struct(*[F.col(f"m_{c}").alias(c) for c in _ENTRY]).alias("m"))
     node = lambda c: F.struct(node_name(F.col(f"{c}.alpha"), F.col(f"{c}.beta"), F.col(f"{c}.comp")).alias("node_id"), F.col(f"{c}.alpha").alias("alpha"), F.col(f"{c}.beta").alias("beta"))
     return _tagged(steps.select(node("n").alias("n"), node("m").alias("m")), "edge")
 
