@@ -41,6 +41,15 @@ class Adjacency:
         n = start[vertices + 1] - start[vertices]
         return order[np.repeat(start[vertices], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
 
+    def cut(self, alive: np.ndarray, gone_u: np.ndarray, gone_v: np.ndarray) -> np.ndarray:
+        """Live edges at the given vertices, each once; they are no longer marked in ``alive``."""
+        parts = []
+        for order, start, gone in ((self.order_u, self.start_u, gone_u), (self.order_v, self.start_v, gone_v)):
+            part = self.edges_of(order, start, gone)
+            parts.append(part[alive[part]])
+            alive[parts[-1]] = False
+        return np.concatenate(parts)
+
 
 def peel_levels(graph: Adjacency, k: int) -> tuple[np.ndarray, np.ndarray]:
     """(level of each upper, of each lower vertex) at upper parameter k; 0: in no core."""
@@ -58,22 +67,29 @@ def peel_levels(graph: Adjacency, k: int) -> tuple[np.ndarray, np.ndarray]:
             beta = max(beta, int(rest.min())) + 1
             continue
         level_u[gone_u] = level_v[gone_v] = beta - 1
-        cut = np.unique(np.concatenate([graph.edges_of(graph.order_u, graph.start_u, gone_u), graph.edges_of(graph.order_v, graph.start_v, gone_v)]))
-        cut = cut[alive[cut]]
-        alive[cut] = False
+        cut = graph.cut(alive, gone_u, gone_v)
         degree_u = degree_u - np.bincount(graph.u[cut], minlength=len(degree_u))
         degree_v = degree_v - np.bincount(graph.v[cut], minlength=len(degree_v))
 
 
 def array_delta(graph: Adjacency) -> int:
-    """Largest d whose (d, d)-core is not empty."""
-    low, high = 0, 1
-    while (peel_levels(graph, high)[1] >= high).any():
-        low, high = high, 2 * high
-    while high - low > 1:
-        mid = (low + high) // 2
-        low, high = (mid, high) if (peel_levels(graph, mid)[1] >= mid).any() else (low, mid)
-    return low
+    """Largest d whose (d, d)-core is not empty, by one peel of both sides under a rising bound."""
+    degree_u, degree_v = np.diff(graph.start_u), np.diff(graph.start_v)
+    left_u, left_v = np.ones(len(degree_u), dtype=bool), np.ones(len(degree_v), dtype=bool)
+    alive = np.ones(len(graph.u), dtype=bool)
+    delta = 0
+    while True:
+        gone_u, gone_v = np.flatnonzero(left_u & (degree_u <= delta)), np.flatnonzero(left_v & (degree_v <= delta))
+        if not len(gone_u) and not len(gone_v):
+            rest = np.concatenate([degree_u[left_u], degree_v[left_v]])
+            if not len(rest):
+                return delta
+            delta = int(rest.min())
+            continue
+        left_u[gone_u] = left_v[gone_v] = False
+        cut = graph.cut(alive, gone_u, gone_v)
+        degree_u = degree_u - np.bincount(graph.u[cut], minlength=len(degree_u))
+        degree_v = degree_v - np.bincount(graph.v[cut], minlength=len(degree_v))
 
 
 def local_levels(edges: DataFrame, upto: int | None = None) -> tuple[DataFrame, int]:
