@@ -89,12 +89,14 @@ def exact_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
 def distinct_documents(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", keep: str = "max") -> DataFrame:
     """The rows that ``exact_dedup`` keeps, with all their columns.
 
-    The last round of the merge with whole rows as its load: every partition's run is
-    merged before it travels, so texts cross one exchange, each at most once a partition.
-    Of rows that repeat both identifier and text one stays, whichever the merge meets.
+    The merge of digest runs names the row that stays of each text; whole rows are looked up
+    by text and identifier, so copies of a text do not meet, and texts cross one exchange.
+    Of rows that repeat both identifier and text one stays, whichever is met first.
     """
-    pick = {"max": F.max_by, "min": F.min_by}[keep]
+    name = [F.col("doc_id").isNotNull().alias("known"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")).alias("name")]
+    place = [*KEY, "known", "name"]
+    stays = merge_runs(_digested(docs, id_col, text_col), keep).select(*KEY, F.col("keep_id").alias("doc_id")).select(*KEY, *name)
     whole = F.struct(*[F.col(f"`{c}`").alias(f"c{i}") for i, c in enumerate(docs.columns)])
-    rows = docs.select(*_key_columns(text_col), _rank(F.col(f"`{id_col}`"), keep).alias("rank"), whole.alias("row"))
-    kept = rows.groupBy(*KEY).agg(pick("row", "rank").alias("row"))
+    rows = docs.select(*_key_columns(text_col), F.col(f"`{id_col}`").alias("doc_id"), whole.alias("row")).select(*KEY, *name, "row")
+    kept = rows.groupBy(*place).agg(F.first("row").alias("row")).join(stays, place, "left_semi")
     return kept.select(*[F.col(f"row.c{i}").alias(c) for i, c in enumerate(docs.columns)])

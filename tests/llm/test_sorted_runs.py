@@ -24,3 +24,11 @@ def test_kept_rows_are_whole(spark):
     smallest = exact_dedup.distinct_documents(docs, keep="min")
     assert {r.doc_id for r in smallest.collect()} == {1, None, 3}
     assert exact_dedup.distinct_documents(docs.limit(0)).count() == 0
+
+
+def test_kept_rows_come_from_the_merge_of_runs(spark):
+    docs = spark.createDataFrame([(i, f"t{i % 7}") for i in range(100)], "doc_id long, text string").repartition(6)
+    left = exact_dedup.distinct_documents(docs)
+    plan = left._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning(run") >= 3 and "HashAggregate" not in plan
+    assert sorted(r.doc_id for r in left.collect()) == [r for r in range(93, 100)]
