@@ -7,6 +7,7 @@ import random
 import numpy as np
 import pytest
 
+from cohesion.contract import graph_cases as cases
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_levels
 from cohesion.operators.nodes import graph_labels, threshold_labels
@@ -68,3 +69,14 @@ def test_indexes_of_one_edge_table_share_levels_nodes_and_links(spark):
 def test_levels_at_fixed_beta_add_nothing_up_to_delta(spark):
     by_alpha, by_beta, delta = core_levels(spark.createDataFrame(some_edges(5), gr.EDGE_SCHEMA))
     assert sorted(frontier(by_alpha, by_beta).collect()) == sorted(frontier(by_alpha, by_beta, delta).collect())
+
+
+def test_inserted_pairs_meet_by_residue(spark, monkeypatch):
+    edges = spark.createDataFrame([(u, v) for u in range(1, 160) for v in range(90) if (u + v) % 5 == 0], gr.EDGE_SCHEMA)
+    monkeypatch.setattr(cases, "edges", lambda *_: edges)
+    found = cases._inserts(spark, "")
+    present = {tuple(r) for r in edges.collect()}
+    wanted = {(u, v) for u, _ in present for _, v in present if (u * 13 + v * 7) % 389 == 11} - present
+    assert wanted and sorted(map(tuple, found.collect())) == sorted(wanted)
+    plan = found._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join Cross" not in plan and "rest#" in plan
