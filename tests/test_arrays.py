@@ -10,9 +10,10 @@ import pytest
 from cohesion.contract import graph_cases as cases
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_levels
-from cohesion.operators.nodes import graph_labels, threshold_labels
+from cohesion.operators.links import array_links, candidate_links
+from cohesion.operators.nodes import array_entries, assign_nodes, graph_labels, placed_entries, threshold_labels
 from cohesion.plans.index import build_index
-from cohesion.session import simple_edges
+from cohesion.session import materialise, simple_edges
 from cohesion.sources import graphs as gr
 
 
@@ -80,3 +81,30 @@ def test_inserted_pairs_meet_by_residue(spark, monkeypatch):
     assert wanted and sorted(map(tuple, found.collect())) == sorted(wanted)
     plan = found._jdf.queryExecution().optimizedPlan().toString()
     assert "Join Cross" not in plan and "rest#" in plan
+
+
+@pytest.mark.parametrize("seed", [6, 7])
+def test_entries_and_links_of_arrays_are_those_of_the_tables(spark, seed):
+    edges = simple_edges(spark.createDataFrame(some_edges(seed) + [(1000 + i, 1000) for i in range(9)], gr.EDGE_SCHEMA))
+    found, delta = array_entries(edges)
+    found = materialise(found, "entries")
+    by_alpha, by_beta, _ = core_levels(edges)
+    placed = assign_nodes(edges, materialise(frontier(by_alpha, by_beta, delta), "pairs"), by_alpha, by_beta, delta, reduce=True)
+    placed = materialise(placed, "placed")
+    columns = ["vid", "alpha", "beta", "pos", "comp", "node_id"]
+    assert sorted(map(tuple, placed_entries(found).select(*columns).collect())) == sorted(map(tuple, placed.select(*columns).collect()))
+    links = ["src", "dst", "mq_alpha", "mq_beta", "relation", "kind"]
+    here, there = array_links(edges, found), candidate_links(edges, placed)
+    assert here.count() and sorted(map(tuple, here.select(*links).collect())) == sorted(map(tuple, there.select(*links).collect()))
+
+
+def test_links_are_made_at_their_first_use(spark):
+    edges = simple_edges(spark.createDataFrame(some_edges(8), gr.EDGE_SCHEMA))
+    index = build_index(edges)
+    assert index.members.count() and not [key for key in edges._derived if key[0] in ("links", "kept", "levels")]
+    assert index.links.where("kept").count() and ("kept", "local", "per_level") in edges._derived
+
+
+def test_no_edges_give_an_empty_index(spark):
+    index = build_index(spark.createDataFrame([], gr.EDGE_SCHEMA))
+    assert index.members.count() == index.links.count() == index.delta == 0
