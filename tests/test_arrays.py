@@ -11,7 +11,7 @@ from cohesion.contract import graph_cases as cases
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_levels
 from cohesion.operators.links import array_links, candidate_links
-from cohesion.operators.nodes import array_entries, assign_nodes, graph_labels, placed_entries, threshold_labels
+from cohesion.operators.nodes import array_entries, assign_nodes, graph_labels, threshold_labels
 from cohesion.plans.index import build_index
 from cohesion.session import materialise, simple_edges
 from cohesion.sources import graphs as gr
@@ -91,8 +91,8 @@ def test_entries_and_links_of_arrays_are_those_of_the_tables(spark, seed):
     by_alpha, by_beta, _ = core_levels(edges)
     placed = assign_nodes(edges, materialise(frontier(by_alpha, by_beta, delta), "pairs"), by_alpha, by_beta, delta, reduce=True)
     placed = materialise(placed, "placed")
-    columns = ["vid", "alpha", "beta", "pos", "comp", "node_id"]
-    assert sorted(map(tuple, placed_entries(found).select(*columns).collect())) == sorted(map(tuple, placed.select(*columns).collect()))
+    columns = ["vid", "alpha", "beta", "comp"]
+    assert sorted(map(tuple, found.select(*columns).collect())) == sorted(map(tuple, placed.select(*columns).collect()))
     links = ["src", "dst", "mq_alpha", "mq_beta", "relation", "kind"]
     here, there = array_links(edges, found), candidate_links(edges, placed)
     assert here.count() and sorted(map(tuple, here.select(*links).collect())) == sorted(map(tuple, there.select(*links).collect()))
@@ -105,6 +105,15 @@ def test_links_are_made_at_their_first_use(spark):
     assert index.links.where("kept").count() and ("kept", "local", "per_level") in edges._derived
 
 
+def test_core_of_an_index_is_the_peeled_core(spark):
+    edges = simple_edges(spark.createDataFrame(some_edges(9), gr.EDGE_SCHEMA))
+    for mode in ("alpha", "threshold", "bridged"):
+        index = build_index(edges, mode)
+        for a, b in ((1, 1), (2, 3), (4, 2), (9, 9)):
+            left = core(some_edges(9), a, b)
+            assert sorted(r.vid for r in index.core(a, b).collect()) == sorted({2 * u for u, _ in left} | {2 * v + 1 for _, v in left})
+
+
 def test_no_edges_give_an_empty_index(spark):
     index = build_index(spark.createDataFrame([], gr.EDGE_SCHEMA))
     assert index.members.count() == index.links.count() == index.delta == 0
