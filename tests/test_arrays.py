@@ -11,7 +11,8 @@ from cohesion.contract import graph_cases as cases
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_levels
 from cohesion.operators.links import array_links, candidate_links
-from cohesion.operators.nodes import array_entries, assign_nodes, graph_labels, threshold_labels
+from cohesion.operators.nodes import TASK_EDGES, array_entries, assign_nodes, entries_at, graph_labels, threshold_labels
+from cohesion.plans.baselines import LevelTreeIndex
 from cohesion.plans.index import build_index
 from cohesion.session import materialise, simple_edges
 from cohesion.sources import graphs as gr
@@ -117,3 +118,29 @@ def test_core_of_an_index_is_the_peeled_core(spark):
 def test_no_edges_give_an_empty_index(spark):
     index = build_index(spark.createDataFrame([], gr.EDGE_SCHEMA))
     assert index.members.count() == index.links.count() == index.delta == 0
+
+
+def test_level_trees_of_arrays_are_those_of_the_tables(spark):
+    edges = simple_edges(spark.createDataFrame(some_edges(10), gr.EDGE_SCHEMA))
+    here, there = LevelTreeIndex(edges), LevelTreeIndex(edges, TASK_EDGES - 1)
+    columns = ["dim", "k", "vid", "level", "comp", "up_level"]
+    assert sorted(map(tuple, here.members.select(*columns).collect())) == sorted(map(tuple, there.members.select(*columns).collect()))
+
+
+def test_labels_walked_on_the_driver_are_those_of_frames(spark, monkeypatch):
+    index = build_index(simple_edges(spark.createDataFrame(some_edges(11), gr.EDGE_SCHEMA)))
+    pairs = spark.createDataFrame([(1, 1), (3, 2), (4, 4)], "qa int, qb int")
+    columns = ["qa", "qb", "vid", "alpha", "label"]
+    walked = sorted(map(tuple, index._region(pairs)[0].select(*columns).collect()))
+    monkeypatch.setattr(type(index), "_walked", lambda *_: None)
+    assert walked and walked == sorted(map(tuple, index._region(pairs)[0].select(*columns).collect()))
+
+
+def test_runs_of_parameters_give_the_entries_of_single_ones():
+    graph = Adjacency(*np.array(some_edges(12)).T)
+    delta = array_delta(graph)
+    for turn in (False, True):
+        together = list(entries_at(graph, range(1, delta + 1), delta, turn))
+        for k, *found in together:
+            ((_, *single),) = entries_at(graph, range(k, k + 1), delta, turn)
+            assert all((x == y).all() for x, y in zip(found, single))
