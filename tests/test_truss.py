@@ -69,3 +69,32 @@ def test_summary_of_the_truss_has_nodes_and_links(spark):
         assert set().union(*found.values()) == core if core else not found
         ends = [{x for arc in piece for x in arc} for piece in found.values()]
         assert sum(map(len, ends)) == len(set().union(*ends))
+
+
+PATH = [(x, x + 1) for x in range(50, 60)]
+
+
+@pytest.mark.parametrize("arcs", [ARCS, ARCS + PATH + [(51, 53), (9, 50)], PATH, []])
+def test_trusses_of_arrays_are_those_of_the_tables(spark, arcs):
+    """Levels, entries with gamma, and pruned links, arcs in no triangle among them."""
+    here, there = (md.ArcFrontierIndex(frame(spark, arcs * n), method=m) for m, n in (("auto", 2), ("tables", 1)))
+    assert here.tables and not there.tables
+    rows = lambda df, *columns: sorted(map(tuple, df.select(*columns).collect()))
+    assert rows(here.arcs, "src", "dst", "arc") == rows(there.arcs, "src", "dst", "arc")
+    assert rows(here.levels, "arc", "kc", "kf") == rows(there.levels, "arc", "kc", "kf")
+    if not arcs:
+        return
+    one, two = md.truss_index(here), md.truss_index(there)
+    columns = ["vid", "alpha", "beta", "pos", "comp", "node_id", "gamma", "bar"]
+    assert one.index.delta == two.index.delta
+    assert rows(one.index.members, *columns) == rows(two.index.members, *columns)
+    links = ["src", "dst", "mq_alpha", "mq_beta", "kind", "relation", "kept"]
+    assert rows(one.index.links, *links) == rows(two.index.links, *links)
+
+
+def test_more_arcs_than_triangles_may_be_listed(spark, monkeypatch):
+    """A graph is not peeled by rounds because of arcs that lie in no triangle."""
+    monkeypatch.setattr(md, "LOCAL_TRIANGLES", 5)
+    monkeypatch.setattr(md, "ditruss", None)
+    base = md.ArcFrontierIndex(frame(spark, PATH + [(1, 2), (2, 3), (3, 1)]))
+    assert {tuple(r) for r in md.truss_index(base).community(1, 1, 0).collect()} == {(1, 2), (2, 3), (3, 1)}
