@@ -13,7 +13,7 @@ from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_
 from cohesion.operators.links import array_links, candidate_links
 from cohesion.operators.nodes import TASK_EDGES, array_entries, assign_nodes, entries_at, graph_labels, threshold_labels
 from cohesion.plans.baselines import LevelTreeIndex
-from cohesion.plans.index import build_index
+from cohesion.plans.index import build_index, membership
 from cohesion.session import materialise, simple_edges
 from cohesion.sources import graphs as gr
 
@@ -144,3 +144,25 @@ def test_runs_of_parameters_give_the_entries_of_single_ones():
         for k, *found in together:
             ((_, *single),) = entries_at(graph, range(k, k + 1), delta, turn)
             assert all((x == y).all() for x, y in zip(found, single))
+
+
+def test_sweeps_take_entries_without_components(spark, monkeypatch):
+    """Sizes along a sweep are those of the peeled cores, and no index is built for them."""
+    edges = simple_edges(spark.createDataFrame(some_edges(13), gr.EDGE_SCHEMA))
+    monkeypatch.setattr(cases, "edges", lambda *_: edges)
+    pairs = [(1, 1), (2, 3), (4, 2), (9, 9)]
+    rows = lambda: sorted(tuple(r) for r in cases._sweep("g", pairs)(spark, "").select("step", "vertices", "edges").collect())
+    left = [core(some_edges(13), *p) for p in pairs]
+    expected = [(i, len({u for u, _ in c}) + len({v for _, v in c}), len(c)) for i, c in enumerate(left)]
+    assert rows() == expected and ("placed", "local") not in edges._derived
+    build_index(edges)
+    edges._derived.pop("membership")
+    assert rows() == expected and "membership" not in edges._derived
+
+
+def test_frontiers_without_components_are_those_of_the_index(spark):
+    edges = simple_edges(spark.createDataFrame(some_edges(14), gr.EDGE_SCHEMA))
+    columns = ["vid", "alpha", "beta", "pos", "gamma", "bar"]
+    found, delta = membership(edges)
+    index = build_index(edges)
+    assert delta == index.delta and sorted(map(tuple, found.select(*columns).collect())) == sorted(map(tuple, index.members.select(*columns).collect()))
