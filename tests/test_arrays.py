@@ -6,13 +6,15 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from cohesion.contract import graph_cases as cases
 from cohesion.operators.frontier import frontier
 from cohesion.operators.levels import Adjacency, array_delta, core_levels, peel_levels
 from cohesion.operators.links import array_links, candidate_links
 from cohesion.operators.nodes import TASK_EDGES, array_entries, assign_nodes, entries_at, graph_labels, threshold_labels
-from cohesion.plans.baselines import LevelTreeIndex
+from cohesion.plans import baselines
+from cohesion.plans.baselines import FrontierIndex, LevelListIndex, LevelTreeIndex
 from cohesion.plans.index import build_index, membership
 from cohesion.session import materialise, simple_edges
 from cohesion.sources import graphs as gr
@@ -166,3 +168,20 @@ def test_frontiers_without_components_are_those_of_the_index(spark):
     found, delta = membership(edges)
     index = build_index(edges)
     assert delta == index.delta and sorted(map(tuple, found.select(*columns).collect())) == sorted(map(tuple, index.members.select(*columns).collect()))
+
+
+def test_lists_and_trees_are_written_in_order_by_their_tasks(spark, monkeypatch):
+    """No level table and no shuffle of the lists and trees; rows are those of the level tables."""
+    edges = simple_edges(spark.createDataFrame(some_edges(15), gr.EDGE_SCHEMA))
+    tables = LevelListIndex(edges, arrays=False)
+    monkeypatch.setattr(baselines, "core_levels", None)
+    lists, trees, fronts = LevelListIndex(edges), LevelTreeIndex(edges), FrontierIndex(edges)
+    rows = lambda df: sorted(map(tuple, df.select("dim", "k", "vid", "level").collect()))
+    assert rows(lists.lists) == rows(tables.lists) == rows(trees.members) and lists.delta == tables.delta
+    assert fronts.stored() == build_index(edges).members.count()
+    for rows_of, column, sign in ((lists.lists, "level", -1), (trees.members, "pre", 1)):
+        for (part,) in rows_of.select(F.spark_partition_id()).distinct().collect():
+            inside = [tuple(r) for r in rows_of.where(F.spark_partition_id() == part).select("dim", "k", column).collect()]
+            for dim, k in {r[:2] for r in inside}:
+                own = [sign * r[2] for r in inside if r[:2] == (dim, k)]
+                assert own == sorted(own)
