@@ -73,6 +73,17 @@ def test_clusters_hold_every_entry(worked):
     assert sum(r.n for r in clusters(pred).collect()) == 33
 
 
+def test_clusters_name_their_members(worked):
+    by_alpha, by_beta, _ = lv.core_levels(worked)
+    found = {(r.alpha, r.beta, r.gamma): r for r in clusters(predecessors(frontier(by_alpha, by_beta), "alpha")).collect()}
+    expected = {}
+    for vs, (pairs, before) in FRONTIERS.items():
+        for pair, gamma in zip(pairs, before):
+            expected.setdefault((*pair, gamma), []).extend(map(vid, vs.split()))
+    assert {key: r.members for key, r in found.items()} == {key: sorted(vids) for key, vids in expected.items()}
+    assert all(r.n == len(r.members) for r in found.values())
+
+
 @pytest.mark.parametrize("make, seed", [(graphs.blocks, 1), (graphs.blocks, 2), (graphs.sparse, 3), (graphs.sparse, 4)])
 def test_levels_agree_with_peeling(spark, make, seed):
     edges = make(seed)
