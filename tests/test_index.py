@@ -101,6 +101,17 @@ def test_levels_agree_with_peeling(spark, make, seed):
         assert {(r.k, r.side, r.key): r.level for r in levels.collect()} == expected
 
 
+@pytest.mark.parametrize("make, seed, bound", [(graphs.blocks, 1, 0), (graphs.sparse, 3, lv.LOCAL_EDGES)])
+def test_catalog_counts_components(spark, make, seed, bound, monkeypatch):
+    from cohesion.operators import nodes
+
+    edges = make(seed)
+    expected = {pair: (len({u for u, _ in part}), len({v for _, v in part}), len(set(graphs.components(part).values()))) for pair, part in graphs.all_pairs(edges).items()}
+    df = lv.simple_edges(frame(spark, edges))
+    monkeypatch.setattr(nodes, "LOCAL_EDGES", bound)
+    assert {(r.alpha, r.beta): (r.n_u, r.n_v, r.n_comp) for r in lv.core_catalog(*lv.core_levels(df), df).collect()} == expected
+
+
 def check_everything(index: CohesionIndex, edges, exact: bool = True):
     """Every component of every core comes back from any of its vertices, each vertex once."""
     members = index.members.collect()
