@@ -185,3 +185,40 @@ def test_lists_and_trees_are_written_in_order_by_their_tasks(spark, monkeypatch)
             for dim, k in {r[:2] for r in inside}:
                 own = [sign * r[2] for r in inside if r[:2] == (dim, k)]
                 assert own == sorted(own)
+
+
+def test_arrays_in_files_are_those_of_the_driver(spark, monkeypatch):
+    """Beyond ``DRIVER_EDGES`` the driver collects neither edges nor entries."""
+    from cohesion.operators import array_files, levels, links
+    from cohesion.operators.levels import shared_graph
+
+    edges = simple_edges(spark.createDataFrame(some_edges(16) + [(1000 + i, 1000) for i in range(9)], gr.EDGE_SCHEMA))
+    whole, delta = shared_graph(edges)
+    entries = materialise(array_entries(edges)[0], "entries")
+    columns = ["src", "dst", "mq_alpha", "mq_beta", "relation", "kind"]
+    expected = sorted(map(tuple, array_links(edges, entries).select(*columns).collect()))
+    monkeypatch.setattr(levels, "DRIVER_EDGES", 0)
+    for module in (levels, links):
+        monkeypatch.setattr(module, "PART_ROWS", 40)
+    monkeypatch.setattr(array_files, "PACK_ROWS", 30)
+    edges._derived.pop("graph")
+    mapped, found = shared_graph(edges)
+    assert isinstance(mapped, array_files.Shared) and found == delta
+    for name in ("keys_u", "keys_v", "start_u", "start_v", "place_u", "place_v", "vids"):
+        assert (getattr(mapped.value, name) == getattr(whole.value, name)).all()
+    for start, near in (("start_u", "near_u"), ("start_v", "near_v")):
+        for a, b in zip(getattr(whole.value, start)[:-1], getattr(whole.value, start)[1:]):
+            assert sorted(getattr(whole.value, near)[a:b]) == getattr(mapped.value, near)[a:b].tolist()
+    monkeypatch.setattr(links, "Staircases", type("Mapped", (links.Staircases,), {"__init__": None}))
+    assert expected == sorted(map(tuple, array_links(edges, entries).select(*columns).collect()))
+
+
+def test_peels_in_batches_are_those_at_once(monkeypatch):
+    from cohesion.operators import levels
+
+    graph = Adjacency(*np.array(some_edges(17)).T)
+    whole = [peel_levels(graph, k) for k in (1, 2, 4)]
+    monkeypatch.setattr(levels, "PEEL_BATCH", 5)
+    for k, (up, low) in zip((1, 2, 4), whole):
+        again = peel_levels(graph, k)
+        assert (again[0] == up).all() and (again[1] == low).all()
